@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from gridknn import _tokenizer_assets
 
-from gridknn.llm import fingerprint, html_extract, mixing, piece_codec, token_counts, toxicity
+from gridknn.llm import fingerprint, html_extract, mixing, piece_codec, token_counts, top_k, toxicity
 from gridknn.llm.common import table
 
 
@@ -29,6 +29,13 @@ def op5_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return counted.select("doc_id", "n_bytes", "n_tokens", (F.col("n_tokens") > 1024).alias("over_limit"), F.col("fit_1024").alias("chars_within_limit"))
 
 
+def op6_exact_top_k(spark: SparkSession, sf_dir: str) -> DataFrame:
+    vectors = table(spark, sf_dir, "embeddings").select("vec_id", F.transform("embedding", lambda x: F.floor(256 * x.cast("double"))).alias("vec"), F.col("embedding").alias("raw"))
+    vectors = vectors.where(top_k.usable(F.col("raw"))).select("vec_id", "vec")
+    found = top_k.exact_top_k(vectors.where(F.col("vec_id") % 50 == 0), vectors, 5, "vec_id", "vec")
+    return found.select("query_id", "rank", "vec_id", F.col("score").cast("bigint").alias("score"))
+
+
 def op7_document_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
     return fingerprint.fingerprint_edits(table(spark, sf_dir, "documents"))
 
@@ -52,7 +59,7 @@ def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op3_source_mix, op4_html_text, op5_token_counts, op7_document_fingerprints, op8_piece_codec, op10_toxicity)}
+    return {f.__name__: f for f in (op3_source_mix, op4_html_text, op5_token_counts, op6_exact_top_k, op7_document_fingerprints, op8_piece_codec, op10_toxicity)}
 
 
 _OP3 = r"""
@@ -111,5 +118,15 @@ FROM docs d JOIN own a ON a.i = d.i JOIN changed e ON e.i = d.i JOIN own x ON x.
 """
 
 
+_OP6 = """
+WITH v AS (SELECT vec_id, [floor(256 * x::DOUBLE)::BIGINT for x in embedding] AS vec FROM embeddings
+           WHERE embedding IS NOT NULL AND len(list_filter(embedding, lambda x: x IS NULL OR NOT isfinite(x))) = 0),
+scored AS (SELECT q.vec_id AS query_id, c.vec_id, list_sum([q.vec[i] * c.vec[i] for i in range(1, len(q.vec) + 1)])::BIGINT AS score
+           FROM v q JOIN v c ON q.vec_id <> c.vec_id WHERE q.vec_id % 50 = 0)
+SELECT query_id, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id)::INTEGER AS rank, vec_id, score
+FROM scored QUALIFY rank <= 5
+"""
+
+
 def oracle_sql() -> dict[str, str]:
-    return {"op3_source_mix": _OP3, "op7_document_fingerprints": _OP7}
+    return {"op6_exact_top_k": _OP6, "op3_source_mix": _OP3, "op7_document_fingerprints": _OP7}
