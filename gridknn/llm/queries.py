@@ -9,10 +9,14 @@ from pyspark.sql import functions as F
 
 from gridknn import _tokenizer_assets
 
-from gridknn.llm import fingerprint, html_extract, mixing, piece_codec, token_counts, top_k, toxicity
+from gridknn.llm import fingerprint, html_extract, mixing, piece_codec, shingle_join, token_counts, top_k, toxicity
 from gridknn.llm.common import table
 
 
+def op1_shingle_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return shingle_join.near_duplicates(table(spark, sf_dir, "documents"))
+
+
 def op3_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     mixed = mixing.mix(table(spark, sf_dir, "documents"))
     return mixed.select("doc_id", "size", "source_size", "target", (F.col("copies") * F.col("size")).alias("taken"), "copies")
@@ -59,8 +63,23 @@ def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op3_source_mix, op4_html_text, op5_token_counts, op6_exact_top_k, op7_document_fingerprints, op8_piece_codec, op10_toxicity)}
-
+    return {f.__name__: f for f in (op1_shingle_join, op3_source_mix, op4_html_text, op5_token_counts, op6_exact_top_k, op7_document_fingerprints, op8_piece_codec, op10_toxicity)}
+
+
+_OP1 = r"""
+WITH RECURSIVE words AS (
+  SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS w FROM documents),
+grams AS (
+  SELECT DISTINCT doc_id, array_to_string(w[i:i + 4], ' ') AS g
+  FROM (SELECT doc_id, w, unnest(range(1, greatest(len(w) - 4, 1) + 1)) AS i FROM words WHERE len(w) > 0)),
+sizes AS (SELECT doc_id, count(*) AS n FROM grams GROUP BY doc_id),
+pairs AS (SELECT a.doc_id AS a, b.doc_id AS b, count(*) AS common FROM grams a JOIN grams b ON a.g = b.g AND a.doc_id < b.doc_id GROUP BY 1, 2),
+links AS (SELECT a, b FROM pairs JOIN sizes x ON x.doc_id = a JOIN sizes y ON y.doc_id = b WHERE 100 * common >= 75 * (x.n + y.n - common)),
+sides AS (SELECT a, b FROM links UNION ALL SELECT b, a FROM links),
+reach AS (SELECT doc_id AS a, doc_id AS b FROM documents UNION SELECT r.a, s.b FROM reach r JOIN sides s ON s.a = r.b)
+SELECT d.doc_id, coalesce(s.n, 0)::BIGINT AS n_shingles, (SELECT min(b) FROM reach r WHERE r.a = d.doc_id) AS component_id
+FROM documents d LEFT JOIN sizes s ON s.doc_id = d.doc_id
+"""
 
 _OP3 = r"""
 WITH sized AS (
@@ -129,4 +148,4 @@ FROM scored QUALIFY rank <= 5
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op6_exact_top_k": _OP6, "op3_source_mix": _OP3, "op7_document_fingerprints": _OP7}
+    return {"op1_shingle_join": _OP1, "op6_exact_top_k": _OP6, "op3_source_mix": _OP3, "op7_document_fingerprints": _OP7}
