@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from gridknn import _tokenizer_assets
 
-from gridknn.llm import fingerprint, html_extract, mixing, piece_codec, shingle_join, token_counts, top_k, toxicity
+from gridknn.llm import fingerprint, html_extract, line_dedup, mixing, piece_codec, quality, shingle_join, token_counts, top_k, toxicity
 from gridknn.llm.common import table
 
 
@@ -17,6 +17,11 @@ def op1_shingle_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return shingle_join.near_duplicates(table(spark, sf_dir, "documents"))
 
 
+def op2_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = line_dedup.dedup_lines(table(spark, sf_dir, "documents"))
+    return docs.select("doc_id", "text", F.length("text").cast("bigint").alias("n_chars_left"), "n_dropped")
+
+
 def op3_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     mixed = mixing.mix(table(spark, sf_dir, "documents"))
     return mixed.select("doc_id", "size", "source_size", "target", (F.col("copies") * F.col("size")).alias("taken"), "copies")
@@ -53,6 +58,12 @@ def op8_piece_codec(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
+def op9_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    scored = quality.score(docs, quality.fit(docs))
+    return scored.select("doc_id", F.col("quality").alias("score"), "weak_label", (F.col("quality") >= 0.5).cast("int").alias("predicted"))
+
+
 def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
     model = toxicity.fit(docs, toxicity.learnable(table(spark, sf_dir, "labels")))
@@ -63,7 +74,7 @@ def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_shingle_join, op3_source_mix, op4_html_text, op5_token_counts, op6_exact_top_k, op7_document_fingerprints, op8_piece_codec, op10_toxicity)}
+    return {f.__name__: f for f in (op1_shingle_join, op2_line_dedup, op3_source_mix, op4_html_text, op5_token_counts, op6_exact_top_k, op7_document_fingerprints, op8_piece_codec, op9_quality, op10_toxicity)}
 
 
 _OP1 = r"""
