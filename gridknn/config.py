@@ -21,6 +21,7 @@ class GridConfig:
     order: str = "grid"  # or "natural": rows in hash order, boxes from their extremes
     schedule: bool = True
     rule1: bool = True
+    rule1_form: str = "box"  # or "point": each point's own distance to the sub-box
     rule2: bool = True
     reduced: bool = True
     static_theta: bool = False

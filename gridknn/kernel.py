@@ -12,7 +12,7 @@ from dataclasses import dataclass
 import numpy as np
 
 from gridknn.functions.metric import Metric
-from gridknn.grid import GridSpec, box_from_ends, max_gaps, min_gaps
+from gridknn.grid import GridSpec, box_from_ends, max_gaps, min_gaps, point_box_min_dist
 
 REL, ABS = 1e-9, 1e-12
 COUNTERS = ("n_dist", "n_drop_bound", "n_drop_exact", "n_full", "n_terms", "n_bound_block", "n_bound_sub", "n_pairs", "n_rows_sent")
@@ -83,6 +83,7 @@ class Rules:
     chunk: int = 8
     scale: float = 1.0  # from original to rotated coordinates
     exclude_self: bool = False
+    point_rule: bool = False  # rule 1 by a point's own distance to the sub-box instead of its sub-block's
 
 
 def limit(theta: np.ndarray, rules: Rules, metric: Metric) -> np.ndarray:
@@ -106,7 +107,11 @@ def join_blocks(r: Block, s: Block, state: Candidates, rules: Rules, metric: Met
                 if rules.schedule:
                     break
                 continue
-            live = rows[bound >= near[i, j]] if rules.rule1 else rows
+            if rules.rule1:
+                least = point_box_min_dist(r.rot[rows], s.lo[j], s.hi[j], metric) if rules.point_rule else near[i, j]
+                live = rows[bound >= least]
+            else:
+                live = rows
             if len(live):
                 alpha = int(min(r.alpha[i], s.alpha[j])) - 1
                 _points(r, s, live, slice(s.starts[j], s.starts[j + 1]), alpha, heads[i, j, alpha], state, rules, metric, count)

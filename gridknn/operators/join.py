@@ -183,7 +183,7 @@ def rules_for(method: str, config, layout: Layout, exclude_self: bool) -> Rules:
     if isinstance(config, PagedIndexConfig) or method in ("paged_index", "rtree"):
         return Rules(reduced=False, scale=layout.scale.factor, exclude_self=exclude_self)
     c = config or GridConfig()
-    return Rules(c.rule1, c.rule2, c.reduced, c.schedule, c.chunk, layout.scale.factor, exclude_self)
+    return Rules(c.rule1, c.rule2, c.reduced, c.schedule, c.chunk, layout.scale.factor, exclude_self, c.rule1_form == "point")
 
 
 def prepare_pair(pr: DataFrame, ps: DataFrame, n_r: int, n_s: int, d: int, metric: Metric, method: str, config, same: bool, group: list[str], report: RunReport) -> tuple[PreparedSet, PreparedSet]:

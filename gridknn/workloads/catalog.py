@@ -13,7 +13,8 @@ from gridknn.baselines.range_join import closest_pairs, range_join, with_neighbo
 from gridknn.config import GridConfig, PagedIndexConfig
 from gridknn.functions.metric import box_max_dist_col, box_min_dist_col, cell_vector_col, pack_key
 from gridknn.operators.asof import asof_nearest, global_rank
-from gridknn.operators.join import knn_join, self_knn_join
+from gridknn.operators.extras import band_pairs, group_knn, projection_fidelity
+from gridknn.operators.join import knn_join
 from gridknn.plans.materialise import checkpointed
 from gridknn.points import points
 from gridknn.rotation import moments
@@ -78,7 +79,7 @@ _join("selfknn_ord7", ORD7, ORD7, 5, config=GridConfig(rows_per_block=512, sub_b
 _join("knn_clu16", CLU16 := clustered(16), CLU16, 10, config=GridConfig(rows_per_block=512, sub_block=64))
 for _name, _change in {
     "norotation": {"rotation": "none"}, "nosort": {"order": "natural"}, "noschedule": {"schedule": False}, "norule1": {"rule1": False}, "norule2": {"rule2": False}, "nosub": {"sub_block": 1 << 20},
-    "noreduced": {"reduced": False}, "mbr": {"box": "mbr", "static_theta": True}, "keyaxes": {"key_axes": 4},
+    "noreduced": {"reduced": False}, "mbr": {"box": "mbr", "static_theta": True}, "keyaxes": {"key_axes": 4}, "pointrule": {"rule1_form": "point"},
 }.items():
     _join(f"knn_{_name}", DOC16, DOC16, 5, config=FINE.but(**_change))
 
@@ -294,7 +295,7 @@ def _cuts(spark, sf_dir):
     return df.agg(*[F.round(F.percentile(F.col("vec")[i], F.lit(q)), 6).alias(f"cut{i}_{n}") for i in range(2) for n, q in enumerate((0.25, 0.5, 0.75))])
 
 
-_COST_CASES = ((1, 10, 1000, 10, 0.03), (2, 10, 100, 1, 0.28273), (2, 10, 10_000, 30, 0.020818), (10, 10, 580_000, 30, 6.181962))
+_COST_CASES = ((1, 10, 1000, 10, 0.03), (2, 10, 100, 1, 0.28273), (2, 10, 10_000, 30, 0.020818), (10, 10, 580_000, 30, 6.181963))
 
 
 @_add("cost_model_table", " UNION ALL ".join(f"SELECT {d} AS d, {k} AS k, {p} AS points, {m} AS block, {g}::DOUBLE AS gamma" for d, k, p, m, g in _COST_CASES))
@@ -333,6 +334,25 @@ def _rollup(spark, sf_dir):
     return rows.rollup("region", "nation").agg(F.count(F.lit(1)).alias("pairs"), F.countDistinct("s_id").alias("suppliers"), F.max("dist").alias("farthest"))
 
 
+@_add("knn_group_pandas", knn_sql(CUST, SUPP, 3, where="a.nation = b.nation"))
+def _group_pandas(spark, sf_dir):
+    return _whole(group_knn(CUST.frame(spark, sf_dir), SUPP.frame(spark, sf_dir), "nation", 3))
+
+
+@_add("band_pairs", _PAIR.format(r=CUST.sql(), s=SUPP.sql(), d="(a.v0 - b.v0) * (a.v0 - b.v0)", eps=160_000).replace("(" + "(a.v0 - b.v0) * (a.v0 - b.v0)" + ")::BIGINT AS dist", "abs(a.v0 - b.v0) AS gap"))
+def _band(spark, sf_dir):
+    return band_pairs(CUST.frame(spark, sf_dir), SUPP.frame(spark, sf_dir), 400).withColumn("gap", F.col("gap").cast("bigint"))
+
+
+@_add("projection_fidelity", "WITH x AS (" + EMB8.sql() + "), p AS (SELECT a.*, b.* FROM x a JOIN x b ON b.id = a.id + 1) SELECT " + ", ".join(
+    "round(avg(CASE WHEN full_ > 0 THEN sqrt((" + " + ".join(f"(a{i} - b{i}) * (a{i} - b{i})" for i in range(k)) + f")::DOUBLE / full_::DOUBLE) END), 6) AS ratio_{k}" for k in (2, 4, 8)
+) + " FROM (SELECT " + ", ".join(f"a.v{i} AS a{i}, b.v{i} AS b{i}" for i in range(8)) + ", " + distance_sql(8) + " AS full_ FROM x a JOIN x b ON b.id = a.id + 1)")
+def _fidelity(spark, sf_dir):
+    df = EMB8.frame(spark, sf_dir).select("id", F.col("vec").cast("array<double>").alias("vec"))
+    pairs = df.select("id", F.col("vec").alias("a")).join(df.select((F.col("id") - 1).alias("id"), F.col("vec").alias("b")), "id")
+    return projection_fidelity(pairs, [2, 4, 8])
+
+
 QUERIES["selectivity_report"] = experiments.selectivity_report
 QUERIES["work_ablation"] = experiments.work_ablation
 QUERIES |= experiments.WORKLOADS
@@ -345,5 +365,3 @@ def queries() -> dict[str, Query]:
 def oracles() -> dict[str, str]:
     return dict(ORACLES)
 
-
-__all__ = ["oracles", "queries", "self_knn_join"]

@@ -47,7 +47,7 @@ CONFIGS = {
     "default": GridConfig(), "small": SMALL, "equidepth": SMALL.but(grid="equidepth"), "percentile": SMALL.but(grid="equidepth", cut_source="percentile"), "norotation": SMALL.but(rotation="none"),
     "nosort": SMALL.but(order="natural"), "noschedule": SMALL.but(schedule=False), "norule1": SMALL.but(rule1=False), "norule2": SMALL.but(rule2=False), "nosub": SMALL.but(sub_block=1 << 20),
     "noreduced": SMALL.but(reduced=False), "mbr": SMALL.but(box="mbr", static_theta=True), "split": SMALL.but(blocks_per_task=1, seed_blocks=1), "keyaxes": SMALL.but(key_axes=2), "unit": SMALL.but(unit_boxes=True),
-    "pyramid": SMALL.but(max_boxes=2), "wide": SMALL.but(segments=300), "sampled": SMALL.but(sample=0.5),
+    "pyramid": SMALL.but(max_boxes=2), "wide": SMALL.but(segments=300), "sampled": SMALL.but(sample=0.5), "pointrule": SMALL.but(rule1_form="point"),
 }
 
 
