@@ -97,8 +97,9 @@ class ToxicModel:
             words = WORD.findall(text.lower())
             if len(cache) > CACHE_ENTRIES:
                 cache.clear()
-            for w in {*words} - cache.keys():
-                cache[w] = self.token_score(w)
+            for w in {*words}:
+                if w not in cache:
+                    cache[w] = self.token_score(w)
             return np.fromiter(map(cache.__getitem__, words), dtype=np.float64, count=len(words))
 
         return scores
