@@ -1,24 +1,53 @@
-"""Connected components of an edge table, by alternating large-star and small-star steps."""
+"""Connected components of an edge table: contraction inside tasks, then alternating large-star and small-star steps."""
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from gridknn.llm.common import checkpointed
 
+#: Edges one task contracts in memory.
+TASK_EDGES = 500_000
+
+
+def _contract(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Union-find over the edges of a task; each node with the smallest node that they connect it to."""
+    root: dict[int, int] = {}
+
+    def find(x: int) -> int:
+        top = x
+        while (up := root.setdefault(top, top)) != top:
+            top = up
+        while root[x] != top:
+            root[x], x = top, root[x]
+        return top
+
+    for batch in batches:
+        for a, b in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+            x, y = find(a), find(b)
+            if x != y:
+                root[max(x, y)] = min(x, y)
+    nodes = [n for n in root if find(n) != n]
+    yield pa.RecordBatch.from_arrays([pa.array(nodes, pa.int64()), pa.array([root[n] for n in nodes], pa.int64())], names=["u", "v"])
+
 
 def connected_components(edges: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
     """(node, component) for every node of an edge; the component is its smallest node.
 
-    Each round links every node's larger neighbours to its smallest neighbour, then every node's smaller neighbours likewise, until
-    nothing changes; the number of rounds grows with the logarithm of the longest path.  The minimum over a node's neighbours is
-    aggregated before the shuffle and joined back, so a hub is never gathered in one task.  Nulls and loops are left out.
+    Every task first contracts up to ``TASK_EDGES`` edges to stars.  If that took more than one task, rounds follow that link every node's
+    larger neighbours to its smallest neighbour, then its smaller ones likewise, until nothing changes; their number grows with
+    the logarithm of the longest path.  The minimum over a node's neighbours is aggregated before the shuffle and joined
+    back, so a hub is never gathered in one task.  Nulls and loops are left out.
     """
-    e = edges.select(F.greatest(a, b).alias("u"), F.least(a, b).alias("v")).where("u <> v").distinct()
-    e = checkpointed(e)
+    e = edges.select(F.greatest(a, b).alias("u"), F.least(a, b).alias("v")).where("u <> v")
+    tasks = max(1, -(-e.count() // TASK_EDGES))
+    e = checkpointed(e.coalesce(tasks).mapInArrow(_contract, "u bigint, v bigint"))
     before = None
-    while True:
+    while tasks > 1:
         both = e.unionByName(e.select(F.col("v").alias("u"), F.col("u").alias("v")))
         low = both.groupBy("u").agg(F.min("v").alias("m")).withColumn("m", F.least("u", "m"))
         # Large star: neighbours above a node go to its minimum.
@@ -26,8 +55,7 @@ def connected_components(edges: DataFrame, a: str = "a", b: str = "b") -> DataFr
         # Small star: now every edge points down; the lower neighbours of a node, and itself, go to its minimum.
         low = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(low, "u")
-        e = small.select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(low.select("u", F.col("m").alias("v"))).where("u <> v").distinct()
-        e = checkpointed(e)
+        e = checkpointed(small.select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(low.select("u", F.col("m").alias("v"))).where("u <> v").distinct())
         state = e.agg(F.count(F.lit(1)).alias("n"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)")).alias("h")).first()
         if before == (state.n, state.h):
             break
