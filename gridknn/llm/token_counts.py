@@ -15,8 +15,10 @@ tokenizers library does by default; repeated rows are counted each; other column
 from __future__ import annotations
 
 import json
+from bisect import bisect_right
 from collections.abc import Iterator
 from functools import lru_cache
+from itertools import accumulate
 
 import numpy as np
 import pyarrow as pa
@@ -28,7 +30,8 @@ from pyspark.sql import types as T
 PATTERN = r"'(?:[sdmt]|ll|ve|re)| ?\p{L}+| ?\p{N}+| ?[^\p{White_Space}\p{L}\p{N}]+|\p{White_Space}+(?!\P{White_Space})|\p{White_Space}+"
 PRINTABLE = [*range(0x21, 0x7F), *range(0xA1, 0xAD), *range(0xAE, 0x100)]
 
-CACHE_ENTRIES = 400_000
+CACHE_ENTRIES = 600_000
+LEARN_ROWS = 2000
 
 
 class _Memo(dict):
@@ -71,7 +74,8 @@ class PrefixCounter:
         self._odd = regex.compile(r" \p{White_Space}|\p{White_Space} ")
         self._pairs = _Memo(lambda ab: self._joins(*ab))
         self._prefixes = _Memo(lambda s: self._chunk(s).tobytes())
-        self._total = _Memo(lambda s: int(self._chunk(s)[-1]) if s else 0)
+        self._piece = _Memo(lambda s: self.piece_prefixes(s.encode("utf-8", "surrogatepass"))[-1])
+        self._total = _Memo(lambda s: sum(map(self._piece.__getitem__, self._pattern.findall(s))))
 
     def _joins(self, a: int, b: int) -> bool:
         """Whether a then b is what BPE makes of their bytes: no merge across the border is due before both are complete.
@@ -92,15 +96,45 @@ class PrefixCounter:
 
     def piece_prefixes(self, piece: bytes) -> list[int]:
         """Token counts of all byte prefixes of one piece, from 0."""
-        last, count, number, longest = [-1], [0], self.number, self.longest
-        for end in range(1, len(piece) + 1):
+        last, count = [-1], [0]
+        self._extend(piece, last, count)
+        return count
+
+    def _extend(self, piece: bytes, last: list[int], count: list[int]) -> None:
+        """Continue the last tokens and counts of a piece's first prefixes to all of them."""
+        number, longest, pairs = self.number, self.longest, self._pairs
+        for end in range(len(last), len(piece) + 1):
             for start in range(max(0, end - longest), end):
                 t = number.get(piece[start:end])
-                if t is not None and (start == 0 or self._pairs[last[start], t]):
+                if t is not None and (start == 0 or pairs[last[start], t]):
                     last.append(t)
                     count.append(count[start] + 1)
                     break
-        return count
+
+    def learn(self, texts: list[str]) -> None:
+        """Count the pieces that are new in a batch, in sorted order: each goes on from the prefixes it shares with the one before."""
+        known, total = self._piece, self._total
+        chunks = {c for t in texts for c in (self._chunks(t) or ()) if c not in total}
+        split = {c: self._pattern.findall(c) for c in chunks}
+        new = sorted({p.encode("utf-8", "surrogatepass") for ps in split.values() for p in ps if p not in known})
+        if len(known) + len(new) > CACHE_ENTRIES:
+            known.clear()
+            total.clear()
+        before, last, count = b"", [-1], [0]
+        for piece in new:
+            same = 0
+            for x, y in zip(before, piece, strict=False):
+                if x != y:
+                    break
+                same += 1
+            del last[same + 1 :], count[same + 1 :]
+            self._extend(piece, last, count)
+            known[piece.decode("utf-8", "surrogatepass")] = count[-1]
+            before = piece
+        if len(total) + len(split) > 1.5 * CACHE_ENTRIES:
+            total.clear()
+        for c, ps in split.items():
+            total[c] = sum(map(known.__getitem__, ps))
 
     def _chunk(self, text: str) -> np.ndarray:
         """Counts at every non-empty code point prefix of a text without special strings."""
@@ -135,7 +169,7 @@ class PrefixCounter:
             return sum(1 if i % 2 else self.count(p) for i, p in enumerate(parts) if p)
         chunks = self._chunks(text)
         if chunks is None:
-            return sum(map(self._total.__getitem__, self._pattern.findall(text)))
+            return sum(map(self._piece.__getitem__, self._pattern.findall(text)))
         return sum(map(self._total.__getitem__, chunks))
 
     def prefix_counts(self, text: str) -> np.ndarray:
@@ -157,8 +191,14 @@ class PrefixCounter:
 
     def fit(self, text: str, budget: int) -> int:
         """Code points of the longest prefix of at most ``budget`` tokens."""
-        counts = self.prefix_counts(text)
-        return int(np.flatnonzero(counts <= budget)[-1])
+        chunks = None if self._special and self._special.search(text) else self._chunks(text)
+        if chunks is None:
+            return int(np.flatnonzero(self.prefix_counts(text) <= budget)[-1])
+        # Totals up to each chunk grow, so only the chunk in which the budget ends is looked into.
+        upto = [0, *accumulate(map(self._total.__getitem__, chunks))]
+        k = bisect_right(upto, budget) - 1
+        inside = np.flatnonzero(self._chunk(chunks[k]) + upto[k] <= budget) if k < len(chunks) and chunks[k] else []
+        return sum(map(len, chunks[:k])) + (int(inside[-1]) + 1 if len(inside) else 0)
 
 
 @lru_cache(maxsize=4)
@@ -182,6 +222,8 @@ def token_counts(df: DataFrame, path: str, text: str = "text", budgets: tuple[in
         count = counter(path)
         for batch in batches:
             texts = [x or "" for x in batch.column(text).to_pylist()]
+            for i in range(0, len(texts), LEARN_ROWS):
+                count.learn(texts[i : i + LEARN_ROWS])
             totals = [count.count(x) for x in texts]
             columns = [batch.column(f.name) for f in kept]
             columns += [pa.array([len(x.encode("utf-8", "surrogatepass")) for x in texts], pa.int64()), pa.array(totals, pa.int64())]
