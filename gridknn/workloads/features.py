@@ -47,6 +47,7 @@ class PointSet:
 
 def _spark(text: str) -> str:
     text = text.replace("//", " div ").replace("::DOUBLE", "").replace("::BIGINT", "")
+    text = re.sub(r"date_diff\('day', (DATE '[^']*'), (\w+)\)", r"datediff(\2, \1)", text)
     return re.sub(r"embedding\[(\d+)\]", lambda m: f"CAST(embedding[{int(m[1]) - 1}] AS DOUBLE)", text)
 
 
@@ -54,7 +55,7 @@ DAY0 = "DATE '1992-01-01'"
 
 
 def day(column: str) -> str:
-    return f"datediff({column}, {DAY0})"
+    return f"date_diff('day', {DAY0}, {column})"
 
 
 PART = PointSet("part", ("part",), "p_partkey", ("p_size * 200", "floor((p_retailprice - 900) * 100 + 0.5)"), "part", ("p_brand",))
