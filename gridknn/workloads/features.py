@@ -98,7 +98,7 @@ def star10(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 ORD7 = PointSet(
     "ord7", ("lineitem", "orders"), "l_orderkey",
-    ("count(*)", "sum(floor(l_quantity + 0.5))", "sum(floor(l_extendedprice + 0.5)) // 100", f"min({day('l_shipdate')})", f"max({day('l_shipdate')})", "max(floor(o_totalprice + 0.5)) // 100", f"max({day('o_orderdate')})"),
+    ("count(*)", "sum(floor(l_quantity + 0.5))", "floor(sum(floor(l_extendedprice + 0.5)) / 100)", f"min({day('l_shipdate')})", f"max({day('l_shipdate')})", "floor(max(floor(o_totalprice + 0.5)) / 100)", f"max({day('o_orderdate')})"),
     "lineitem JOIN orders ON l_orderkey = o_orderkey GROUP BY l_orderkey",
 )
 
