@@ -106,7 +106,9 @@ class Features:
         if len(cells) > CACHE_ENTRIES:
             cells.clear()
         words = {*text.split()}
-        for w in words - cells.keys():
+        for w in words:
+            if w in cells:
+                continue
             shape = "".join("a" if c.islower() else "A" if c.isupper() else "0" if c.isdigit() else c for c in w[:24])
             shape = "".join(c for i, c in enumerate(shape) if i == 0 or shape[i - 1] != c)
             cells[w] = (zlib.crc32(("w" + w.lower()).encode("utf-8", "surrogatepass")) % BUCKETS, zlib.crc32(("s" + shape).encode("utf-8", "surrogatepass")) % BUCKETS)
