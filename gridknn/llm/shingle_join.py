@@ -7,7 +7,8 @@ cells, so that the table that is broadcast has a fixed size), then by hash.  Any
    sets become one class; only classes go on.
 2. Two sets of similarity t or more share an n-gram among the first (1 - t) share of each (the prefix).  Prefix n-grams are
    shuffled by n-gram and sorted by set size; n-grams of one class only fall away.
-3. Linking goes in rounds.  A round proposes, in each n-gram's list, neighbours in size order that are not yet connected, and
+3. Linking goes in rounds.  First every class goes to the longest list it stands in; stretches of ``HOME_ROWS`` classes of a list, in size
+   order, are linked in memory, each pair at most once and none inside a component.  Then a round proposes, in each n-gram's list, neighbours in size order that are not yet connected, and
    keeps each class's most often proposed partner on either side.  Proposals are verified and the components merged, so a
    group of near copies costs about one verification a member, not one a pair.  A last round takes every remaining pair of a list that lies in different components and passes the length and position bounds: no link is lost.
 4. Verification is vertical: the order's hash range is cut into fragments; a set's fragments travel apart, the overlap of a
@@ -30,7 +31,7 @@ import xxhash
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from gridknn.llm.common import checkpointed, scratch
+from gridknn.llm.common import checkpointed, release, scratch
 from gridknn.llm.graph import connected_components
 
 SIZE, PERCENT = 5, 75
@@ -39,6 +40,8 @@ FRAGMENTS = 8
 FILTER_BITS = 24
 #: Rounds of proposals before all remaining pairs are verified; only a matter of speed.
 ROUNDS = 2
+#: Classes and n-grams of a list that one task links in memory; longer lists go in stretches.
+HOME_ROWS, HOME_GRAMS = 256, 4_000_000
 CACHE_ENTRIES = 400_000
 
 LOWER = bytes(c + 32 if 65 <= c <= 90 else c for c in range(256))
@@ -52,29 +55,36 @@ def _mix(h: np.ndarray) -> np.ndarray:
     return h ^ (h >> np.uint64(33))
 
 
+class _WordHashes(dict):
+    """64-bit hashes of words, computed when first asked for."""
+
+    def __missing__(self, word: bytes) -> int:
+        if len(self) >= CACHE_ENTRIES:
+            self.clear()
+        self[word] = h = xxhash.xxh3_64_intdigest(word)
+        return h
+
+
 class Shingler:
     """Distinct 64-bit hashes of a text's word shingles, sorted."""
 
     def __init__(self, size: int = SIZE):
-        self.size, self.words = size, {}
+        self.size, self.words = size, _WordHashes()
 
     def __call__(self, text: str | None) -> np.ndarray:
         words = (text or "").encode("utf-8", "surrogatepass").translate(LOWER).split()
         if not words:
             return np.zeros(0, np.uint64)
-        cache = self.words
-        if len(cache) > CACHE_ENTRIES:
-            cache.clear()
-        for w in {*words} - cache.keys():
-            cache[w] = xxhash.xxh3_64_intdigest(w)
-        h = np.fromiter(map(cache.__getitem__, words), dtype=np.uint64, count=len(words))
+        h = np.fromiter(map(self.words.__getitem__, words), dtype=np.uint64, count=len(words))
         k = min(self.size, len(h))
         n = len(h) - k + 1
-        with np.errstate(over="ignore"):
-            total = np.full(n, k, dtype=np.uint64)
-            for i in range(k):
-                total += _mix(h[i : i + n] + PLACES[i % len(PLACES)] * np.uint64(i + 1)) * PLACES[i % len(PLACES)]
-            return np.unique(_mix(total))
+        # Word hashes are random, so a sum with a multiplier for each place tells sequences apart; the mix evens out the order.
+        total = np.full(n, k, dtype=np.uint64)
+        for i in range(k):
+            total += h[i : i + n] * (PLACES[i % len(PLACES)] + np.uint64(2 * (i // len(PLACES))))
+        total = _mix(total)
+        total.sort()
+        return total[np.concatenate(([True], total[1:] != total[:-1]))]
 
 
 def _set_hash(h: np.ndarray) -> int:
@@ -103,7 +113,7 @@ def _survey(docs: DataFrame, size: int) -> DataFrame:
                 n.append(len(h))
                 sid.append(_set_hash(h) if len(h) else None)
                 hashes.append(h)
-            np.add.at(counts, (np.concatenate(hashes) >> np.uint64(64 - SKETCH_BITS)).astype(np.int64), 1)
+            counts += np.bincount((np.concatenate(hashes) >> np.uint64(64 - SKETCH_BITS)).view(np.int64), minlength=1 << SKETCH_BITS).astype(np.uint32)
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int32()), pa.array(sid, pa.int64()), pa.nulls(len(n), pa.binary())], schema=schema)
         yield pa.RecordBatch.from_arrays([pa.array([None], pa.int64()), pa.array([-1], pa.int32()), pa.array([None], pa.int64()), pa.array([zlib.compress(counts.tobytes(), 1)])], schema=schema)
 
@@ -169,31 +179,98 @@ def _filter_of(ids: DataFrame, col: str) -> np.ndarray:
     return total
 
 
-def _fragments(docs: DataFrame, by_class: DataFrame, sids: DataFrame, size: int) -> DataFrame:
-    """(sid, frag, n, part): the sets of the wanted classes, each from its first document, cut at equal steps of the hash range."""
+def _sets(docs: DataFrame, by_class: DataFrame, sids: DataFrame, size: int, fragments: int) -> DataFrame:
+    """(doc_id, sid, frag, n, part): the sets of the wanted classes' first documents, cut at equal steps of the hash range.
+
+    A few other documents, which the bit filter lets pass, come along; a join with the wanted documents drops them.
+    """
     shared = docs.sparkSession.sparkContext.broadcast(_filter_of(by_class.join(sids, "sid", "left_semi").where("first is not null"), "first"))
     mask = (1 << FILTER_BITS) - 1
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        shingles, bits, seen = Shingler(size), shared.value, set()
-        cuts = (np.arange(1, FRAGMENTS, dtype=np.uint64) << np.uint64(64 - FRAGMENTS.bit_length() + 1))
+        shingles, bits, kinds = Shingler(size), shared.value, (pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.binary())
+        cuts = _cuts(fragments)
         for batch in batches:
             rows: list[tuple] = []
-            wanted = np.flatnonzero(bits[batch.column(0).fill_null(0).to_numpy(zero_copy_only=False) & mask] | batch.column(0).is_null().to_numpy(zero_copy_only=False))
-            for text in batch.column(1).take(pa.array(wanted)).to_pylist():
+            key = batch.column(0)
+            wanted = pa.array(np.flatnonzero(bits[key.fill_null(0).to_numpy(zero_copy_only=False) & mask] | key.is_null().to_numpy(zero_copy_only=False)))
+            for doc, text in zip(key.take(wanted).to_pylist(), batch.column(1).take(wanted).to_pylist(), strict=True):
                 h = shingles(text)
-                if not len(h) or (sid := _set_hash(h)) in seen:
-                    continue
-                if len(seen) < CACHE_ENTRIES:
-                    seen.add(sid)
-                rows += [(sid, f, len(h), part.tobytes()) for f, part in enumerate(np.split(h, np.searchsorted(h, cuts)))]
+                if len(h):
+                    sid = _set_hash(h)
+                    rows += [(doc, sid, f, len(h), part.tobytes()) for f, part in enumerate(np.split(h, np.searchsorted(h, cuts)))]
             if rows:
-                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), (pa.int64(), pa.int32(), pa.int32(), pa.binary()), strict=True)], names=["sid", "frag", "n", "part"])
+                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), kinds, strict=True)], names=["doc_id", "sid", "frag", "n", "part"])
+
+    return docs.select("doc_id", "text").mapInArrow(run, "doc_id bigint, sid bigint, frag int, n int, part binary")
+
 
-    parts = docs.select("doc_id", "text").mapInArrow(run, "sid bigint, frag int, n int, part binary")
+def _cuts(fragments: int) -> np.ndarray:
+    return np.arange(1, fragments, dtype=np.uint64) << np.uint64(64 - max(1, fragments.bit_length() - 1))
+
+
+def _fragments(docs: DataFrame, by_class: DataFrame, sids: DataFrame, size: int) -> DataFrame:
+    parts = _sets(docs, by_class, sids, size, FRAGMENTS)
     return parts.groupBy("sid", "frag").agg(F.first("n").alias("n"), F.first("part").alias("part"))
 
 
+def linked(x: list[np.ndarray], y: list[np.ndarray]) -> bool:
+    """Whether two sets, given by fragments, are similar enough: partial overlaps are added up until the rest cannot matter."""
+    nx, ny = sum(map(len, x)), sum(map(len, y))
+    least = -(-PERCENT * (nx + ny) // (100 + PERCENT))
+    open_, both = sum(min(len(p), len(q)) for p, q in zip(x, y, strict=True)), 0
+    for p, q in zip(x, y, strict=True):
+        if both + open_ < least:
+            return False
+        open_ -= min(len(p), len(q))
+        both += len(np.intersect1d(p, q, assume_unique=True))
+    return both >= least
+
+
+def _link_stretches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Links that join the components of each stretch (rows of equal h and chunk, which come together)."""
+    cuts = _cuts(FRAGMENTS)
+    key, components, links = None, [], []
+
+    def flush() -> pa.RecordBatch:
+        out = pa.RecordBatch.from_arrays([pa.array([a for a, _ in links], pa.int64()), pa.array([b for _, b in links], pa.int64())], names=["a", "b"])
+        links.clear()
+        return out
+
+    for batch in batches:
+        for h, chunk, sid, raw in zip(*(batch.column(c).to_pylist() for c in ("h", "chunk", "sid", "part")), strict=True):
+            if (h, chunk) != key:
+                key, components = (h, chunk), []
+            whole = np.frombuffer(raw, np.uint64)
+            own = (sid, np.split(whole, np.searchsorted(whole, cuts)))
+            hit, rest = [own], []
+            for c in components:
+                # Latest members first: they are nearest in size.
+                other = next((m for m in reversed(c) if linked(m[1], own[1])), None)
+                if other is None:
+                    rest.append(c)
+                else:
+                    links.append((other[0], sid))
+                    hit = c + hit
+            components = [*rest, hit]
+        if links:
+            yield flush()
+
+
+def _home_links(docs: DataFrame, by_class: DataFrame, lists: DataFrame, size: int) -> DataFrame:
+    """Links found where each class meets its longest list's neighbours in size order."""
+    lengths = lists.groupBy("h").agg(F.count(F.lit(1)).alias("length"))
+    homes = lists.join(lengths, "h").groupBy("sid").agg(F.max_by(F.struct("h", "n"), F.struct("length", "h")).alias("home")).select("sid", "home.h", "home.n")
+    order = Window.partitionBy("h").orderBy("n", "sid")
+    place = F.floor((F.row_number().over(order) - 1) / HOME_ROWS) + F.floor(F.sum(F.col("n").cast("bigint")).over(order.rowsBetween(Window.unboundedPreceding, 0)) / HOME_GRAMS)
+    alone = F.count(F.lit(1)).over(Window.partitionBy("h"))
+    homes = checkpointed(homes.withColumn("chunk", place).withColumn("_all", alone).where("_all > 1").drop("_all").join(by_class, "sid"))
+    sets = _sets(docs, by_class, homes.select("sid"), size, 1).select("doc_id", "part")
+    met = homes.where("first is not null").join(sets, F.col("first") == F.col("doc_id")).select("h", "chunk", "n", "sid", "part")
+    parts = max(1, int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+    return met.repartition(parts, "h", "chunk").sortWithinPartitions("h", "chunk", "n", "sid").mapInArrow(_link_stretches, "a bigint, b bigint")
+
+
 def _overlaps(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         cols = batch.to_pydict()
@@ -228,18 +305,19 @@ def near_duplicates(docs: DataFrame, size: int = SIZE) -> DataFrame:
         lists = _postings(docs, order, size).withColumn("_before", F.lag("sid").over(within)).withColumn("_after", F.lead("sid").over(within))
         lists.where((F.col("_before") != F.col("sid")) | (F.col("_after") != F.col("sid"))).drop("_before", "_after").write.parquet(f"{path}/lists")
         lists = spark.read.parquet(f"{path}/lists")
-        links = component = None
+        links = checkpointed(_home_links(docs, by_class, lists, size))
+        component = checkpointed(connected_components(links))
+        release(spark)
         for _ in range(ROUNDS):
             found = checkpointed(verify(docs, by_class, _neighbours(lists, component), size).select("a", "b"))
             if found.isEmpty():
                 break
-            links = found if links is None else links.unionByName(found)
+            links = links.unionByName(found)
             component = checkpointed(connected_components(links))
+            release(spark)
         found = checkpointed(verify(docs, by_class, _remaining(lists, component), size).select("a", "b"))
         if not found.isEmpty():
-            component = checkpointed(connected_components(found if links is None else links.unionByName(found)))
-    if component is None:
-        component = spark.createDataFrame([], "node bigint, component bigint")
+            component = checkpointed(connected_components(links.unionByName(found)))
     joined = by_class.join(component.withColumnRenamed("node", "sid"), "sid", "left").withColumn("component", F.coalesce("component", "sid"))
     smallest = joined.groupBy("component").agg(F.min("first").alias("component_id"))
     classes = joined.join(smallest, "component").select("sid", "component_id")
