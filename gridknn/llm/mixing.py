@@ -57,12 +57,12 @@ def source_targets(sizes: DataFrame, cycle: tuple[int, ...] = (1, 2, 3), most: i
     return per.select("source", "weight", "source_size", target.alias("target"))
 
 
-def mix(docs: DataFrame, key: str = "doc_id", seed: str = "mix", cycle: tuple[int, ...] = (1, 2, 3), keep: list[str] | None = None) -> DataFrame:
-    """Rows of ``docs`` (key, source and ``keep``) with size, source_size, target and copies."""
-    keep = keep or []
+def mix(docs: DataFrame, key: str = "doc_id", seed: str = "mix", cycle: tuple[int, ...] = (1, 2, 3), whole: bool = False) -> DataFrame:
+    """Rows of ``docs`` (key and source) with size, source_size, target and copies; ``whole`` adds all of a row's columns as the struct row."""
+    keep = ["row"] if whole else []
     text = text_or_empty()
     sized = docs.select(
-        F.col(key), F.col("source"), *keep,
+        F.col(key), F.col("source"), *([F.struct(*docs.columns).alias("row")] if whole else []),
         F.regexp_count(text, F.lit(WORD_JAVA)).cast("bigint").alias("size"),
         F.substring(F.md5(text), 1, 12).alias("_tie"),
     )
@@ -89,6 +89,5 @@ def mix(docs: DataFrame, key: str = "doc_id", seed: str = "mix", cycle: tuple[in
 
 def mixed_documents(docs: DataFrame, key: str = "doc_id", seed: str = "mix") -> DataFrame:
     """The mix itself: each row of ``docs`` as often as it was drawn, with the columns of ``docs``."""
-    others = [c for c in docs.columns if c not in (key, "source", "text")]
-    drawn = mix(docs, key, seed, keep=["text", *others])
-    return drawn.where("copies > 0").withColumn("_copy", F.explode(F.sequence(F.lit(1).cast("bigint"), F.col("copies")))).select(*docs.columns)
+    drawn = mix(docs, key, seed, whole=True).where("copies > 0")
+    return drawn.select("row", F.explode(F.sequence(F.lit(1).cast("bigint"), F.col("copies"))).alias("_copy")).select("row.*")
