@@ -25,8 +25,8 @@ from gridknn.llm.common import parallelism, text_or_empty
 
 DENSE, DENSE_MOD = 4, 1 << 60
 LANES, LANE_MOD = 128, 1 << 16
-#: Where a paragraph is cut into clauses: after punctuation and white space.
-CLAUSE_END = r"[.!?,;:|]\s+"
+#: Where a paragraph is cut into clauses: after punctuation and blanks (not line feeds, so that a paragraph's clauses are its own).
+CLAUSE_END = r"[.!?,;:|][ \t\r]+"
 
 
 def _let(value: Column, body) -> Column:

@@ -120,7 +120,7 @@ SELECT doc_id, size, source_size, target, copies * size AS taken, copies FROM co
 
 def _vector_sql(text: str, by: str) -> str:
     """Dense and lane vectors of a text column, as DuckDB lists."""
-    marks = f"array_to_string([substr(md5(c), 1, 2) for c in regexp_split_to_array({text}, '[.!?,;:|]\\s+|\\n') if trim(c, ' ') <> ''], ' ') || ' '"
+    marks = f"array_to_string([substr(md5(c), 1, 2) for c in regexp_split_to_array({text}, '[.!?,;:|][ \\t\\r]+|\\n') if trim(c, ' ') <> ''], ' ') || ' '"
     return rf"""
   SELECT {by}, [list_reduce(list_prepend(0::HUGEINT, [('0x' || substr(sha256(p), 1 + 15 * i, 15))::HUGEINT for p in string_split({text}, chr(10)) if trim(p, ' ') <> '']),
                        lambda x, y: (x + y) % 1152921504606846976) for i in range(4)] AS dense,

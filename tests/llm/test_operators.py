@@ -136,7 +136,7 @@ def test_top_k(spark):
     rng = np.random.default_rng(1)
     x = rng.integers(-20, 20, (400, 12)) * rng.integers(1, 4, (400, 1))
     x[7] = x[8]
-    rows = [(i, v.tolist()) for i, v in enumerate(x)] + [(900, None), (950, [1.0, None] + [0.0] * 10), (1000, [float("nan")] * 12)]
+    rows = [(i, v.astype(float).tolist()) for i, v in enumerate(x)] + [(900, None), (950, [1.0, None] + [0.0] * 10), (1000, [float("nan")] * 12)]
     df = spark.createDataFrame(rows, "id bigint, vec array<double>")
     got = {(r.query_id, r.rank): (r.vec_id, r.score) for r in top_k.exact_top_k(df.where("id % 50 = 0"), df, 5, block_rows=32).collect()}
     want = {}
