@@ -192,7 +192,19 @@ def replay_stream_knn(spark: SparkSession, sf_dir: str, r: PointSet, s: PointSet
     return spark.read.parquet(f"{place}/out").drop("batch")
 
 
+#: Registered as queries.  w05_k_star joins all lines with themselves, which takes minutes: run it as ``python -m gridknn.workloads.experiments w05_k_star DIR``.
 WORKLOADS = {
-    "w01_grid_granularity": w01_grid_granularity, "w02_sub_block": w02_sub_block, "w03_buffer_share": w03_buffer_share, "w04_k_images": lambda spark, d: w04_k_images(spark, d, ks=(5, 20, 50)), "w05_k_star": lambda spark, d: w05_k_star(spark, d, ks=(10,)),
+    "w01_grid_granularity": w01_grid_granularity, "w02_sub_block": w02_sub_block, "w03_buffer_share": w03_buffer_share, "w04_k_images": lambda spark, d: w04_k_images(spark, d, ks=(5, 20, 50)),
     "w06_buffer": w06_buffer, "w07_dimension": w07_dimension, "w08_size": w08_size, "w09_ratio": w09_ratio, "w10_cost_model": w10_cost_model, "w11_density": w11_density,
 }
+
+
+def main(name: str, sf_dir: str) -> None:
+    spark = SparkSession.builder.getOrCreate()
+    globals()[name](spark, sf_dir).show(200, truncate=False)
+
+
+if __name__ == "__main__":
+    import sys
+
+    main(*sys.argv[1:3])

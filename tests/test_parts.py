@@ -137,7 +137,7 @@ def test_best_k_improves_as_candidates_arrive(spark, tmp_path):
 def test_late_rows_are_dropped(spark, tmp_path):
     from gridknn.streaming import window_features
 
-    for day, n in (("2024-01-01", 2), ("2024-01-09", 1), ("2024-01-01", 1)):
+    for day, n in (("2024-01-01", 2), ("2024-01-09", 1), ("2024-01-09", 1), ("2024-01-01", 1)):
         spark.createDataFrame([(i, 1, f"{day} 10:00:00", "view", 1.0) for i in range(n)], "event_id bigint, user_id bigint, ts string, event_type string, value double").selectExpr("event_id", "user_id", "timestamp(ts) ts", "event_type", "value").coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
         import time
 
