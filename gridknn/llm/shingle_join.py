@@ -130,7 +130,7 @@ def _order_table(survey: DataFrame) -> np.ndarray:
                 total += np.frombuffer(zlib.decompress(raw.as_py()), np.uint32)
         yield pa.RecordBatch.from_pydict({"counts": [zlib.compress(total.tobytes(), 1)]}, schema=pa.schema([("counts", pa.binary())]))
 
-    parts = survey.where("n < 0").select("counts").repartition(16).mapInArrow(add, "counts binary").toLocalIterator()
+    parts = survey.where("n < 0").select("counts").coalesce(16).mapInArrow(add, "counts binary").toLocalIterator()
     total = np.zeros(1 << SKETCH_BITS, np.uint64)
     for r in parts:
         total += np.frombuffer(zlib.decompress(bytes(r.counts)), np.uint64)
@@ -167,15 +167,29 @@ def _filter_of(ids: DataFrame, col: str) -> np.ndarray:
     """A bit array of fixed size with a bit for each id; tells most other ids apart before a shuffle."""
     mask = (1 << FILTER_BITS) - 1
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def pack(bits: np.ndarray) -> pa.RecordBatch:
+        return pa.RecordBatch.from_pydict({"bits": [zlib.compress(np.packbits(bits).tobytes(), 1)]}, schema=pa.schema([("bits", pa.binary())]))
+
+    def unpack(raw: bytes) -> np.ndarray:
+        return np.unpackbits(np.frombuffer(zlib.decompress(raw), np.uint8)).astype(bool)
+
+    def mark(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         bits = np.zeros(1 << FILTER_BITS, bool)
         for batch in batches:
             bits[batch.column(0).to_numpy() & mask] = True
-        yield pa.RecordBatch.from_pydict({"bits": [zlib.compress(np.packbits(bits).tobytes(), 1)]}, schema=pa.schema([("bits", pa.binary())]))
+        if bits.any():
+            yield pack(bits)
+
+    def merge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        bits = np.zeros(1 << FILTER_BITS, bool)
+        for batch in batches:
+            for raw in batch.column(0):
+                bits |= unpack(raw.as_py())
+        yield pack(bits)
 
     total = np.zeros(1 << FILTER_BITS, bool)
-    for r in ids.select(col).repartition(8, col).mapInArrow(run, "bits binary").toLocalIterator():
-        total |= np.unpackbits(np.frombuffer(zlib.decompress(bytes(r.bits)), np.uint8)).astype(bool)
+    for r in checkpointed(ids.select(col)).mapInArrow(mark, "bits binary").coalesce(8).mapInArrow(merge, "bits binary").collect():
+        total |= unpack(bytes(r.bits))
     return total
 
 
