@@ -36,12 +36,12 @@ from gridknn.llm.graph import connected_components
 
 SIZE, PERCENT = 5, 75
 SKETCH_BITS = 22
-FRAGMENTS = 8
+FRAGMENTS, FIRST = 8, 2
 FILTER_BITS = 24
 #: Rounds of proposals before all remaining pairs are verified; only a matter of speed.
-ROUNDS = 2
+ROUNDS = 1
 #: Classes and n-grams of a list that one task links in memory; longer lists go in stretches.
-HOME_ROWS, HOME_GRAMS = 256, 4_000_000
+HOME_ROWS, HOME_GRAMS = 1024, 8_000_000
 CACHE_ENTRIES = 400_000
 
 LOWER = bytes(c + 32 if 65 <= c <= 90 else c for c in range(256))
@@ -193,7 +193,7 @@ def _filter_of(ids: DataFrame, col: str) -> np.ndarray:
     return total
 
 
-def _sets(docs: DataFrame, by_class: DataFrame, sids: DataFrame, size: int, fragments: int) -> DataFrame:
+def _sets(docs: DataFrame, by_class: DataFrame, sids: DataFrame, size: int, fragments: int, only: range | None = None) -> DataFrame:
     """(doc_id, sid, frag, n, part): the sets of the wanted classes' first documents, cut at equal steps of the hash range.
 
     A few other documents, which the bit filter lets pass, come along; a join with the wanted documents drops them.
@@ -212,7 +212,7 @@ def _sets(docs: DataFrame, by_class: DataFrame, sids: DataFrame, size: int, frag
                 h = shingles(text)
                 if len(h):
                     sid = _set_hash(h)
-                    rows += [(doc, sid, f, len(h), part.tobytes()) for f, part in enumerate(np.split(h, np.searchsorted(h, cuts)))]
+                    rows += [(doc, sid, f, len(h), part.tobytes()) for f, part in enumerate(np.split(h, np.searchsorted(h, cuts))) if only is None or f in only]
             if rows:
                 yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), kinds, strict=True)], names=["doc_id", "sid", "frag", "n", "part"])
 
@@ -223,8 +223,8 @@ def _cuts(fragments: int) -> np.ndarray:
     return np.arange(1, fragments, dtype=np.uint64) << np.uint64(64 - max(1, fragments.bit_length() - 1))
 
 
-def _fragments(docs: DataFrame, by_class: DataFrame, sids: DataFrame, size: int) -> DataFrame:
-    parts = _sets(docs, by_class, sids, size, FRAGMENTS)
+def _fragments(docs: DataFrame, by_class: DataFrame, sids: DataFrame, size: int, frags: range) -> DataFrame:
+    parts = _sets(docs, by_class, sids, size, FRAGMENTS, frags)
     return parts.groupBy("sid", "frag").agg(F.first("n").alias("n"), F.first("part").alias("part"))
 
 
@@ -286,23 +286,36 @@ def _home_links(docs: DataFrame, by_class: DataFrame, lists: DataFrame, size: in
 
 
 def _overlaps(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Overlap of each pair in one fragment, and how many n-grams of each side it holds."""
     for batch in batches:
-        cols = batch.to_pydict()
-        counts = [len(np.intersect1d(np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64), assume_unique=True)) for x, y in zip(cols["part_a"], cols["part_b"], strict=True)]
-        yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in ("a", "b", "na", "nb")), pa.array(counts, pa.int64())], names=["a", "b", "na", "nb", "both"])
+        cols = [(np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64)) for x, y in zip(batch.column("part_a").to_pylist(), batch.column("part_b").to_pylist(), strict=True)]
+        counts = [[len(np.intersect1d(x, y, assume_unique=True)) for x, y in cols], [len(x) for x, _ in cols], [len(y) for _, y in cols]]
+        yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in ("a", "b", "na", "nb")), *(pa.array(c, pa.int64()) for c in counts)], names=["a", "b", "na", "nb", "both", "la", "lb"])
 
 
-def verify(docs: DataFrame, by_class: DataFrame, pairs: DataFrame, size: int = SIZE) -> DataFrame:
-    """The pairs (a, b) of set hashes that are similar enough, with sizes and overlap."""
-    pairs = checkpointed(pairs)
+def _partial(docs: DataFrame, by_class: DataFrame, pairs: DataFrame, frags: range, size: int) -> DataFrame:
+    """Overlaps of the pairs summed over some fragments: a, b, na, nb, both, la, lb."""
     sids = pairs.select(F.col("a").alias("sid")).union(pairs.select("b")).distinct()
-    parts = _fragments(docs, by_class, sids, size)
-    wanted = pairs.select("a", "b", F.explode(F.sequence(F.lit(0), F.lit(FRAGMENTS - 1))).alias("frag"))
+    parts = _fragments(docs, by_class, sids, size, frags)
+    wanted = pairs.select("a", "b", F.explode(F.array(*map(F.lit, frags))).alias("frag"))
     left = wanted.join(parts.select(F.col("sid").alias("a"), "frag", F.col("n").alias("na"), F.col("part").alias("part_a")), ["a", "frag"])
     both = left.join(parts.select(F.col("sid").alias("b"), "frag", F.col("n").alias("nb"), F.col("part").alias("part_b")), ["b", "frag"])
-    partial = both.select("a", "b", "na", "nb", "part_a", "part_b").mapInArrow(_overlaps, "a bigint, b bigint, na int, nb int, both bigint")
-    summed = partial.groupBy("a", "b", "na", "nb").agg(F.sum("both").alias("both"))
-    return summed.where(F.col("both") * 100 >= PERCENT * (F.col("na") + F.col("nb") - F.col("both")))
+    partial = both.select("a", "b", "na", "nb", "part_a", "part_b").mapInArrow(_overlaps, "a bigint, b bigint, na int, nb int, both bigint, la bigint, lb bigint")
+    return partial.groupBy("a", "b", "na", "nb").agg(*[F.sum(c).alias(c) for c in ("both", "la", "lb")])
+
+
+def verify(docs: DataFrame, by_class: DataFrame, pairs: DataFrame, size: int = SIZE) -> DataFrame:
+    """The pairs (a, b) of set hashes that are similar enough, with sizes and overlap.
+
+    The first fragments go alone: pairs that could not reach their least overlap even if all the rest agreed end there, before the
+    other fragments of their sets are sent.
+    """
+    similar = F.col("both") * 100 >= PERCENT * (F.col("na") + F.col("nb") - F.col("both"))
+    at_best = F.col("both") + F.least(F.col("na") - F.col("la"), F.col("nb") - F.col("lb"))
+    head = _partial(docs, by_class, checkpointed(pairs), range(FIRST), size)
+    open_ = checkpointed(head.where(at_best * 100 >= PERCENT * (F.col("na") + F.col("nb") - at_best)).select("a", "b", F.col("both").alias("so_far")))
+    rest = _partial(docs, by_class, open_, range(FIRST, FRAGMENTS), size)
+    return rest.join(open_, ["a", "b"]).withColumn("both", F.col("both") + F.col("so_far")).where(similar).select("a", "b", "na", "nb", "both")
 
 
 def near_duplicates(docs: DataFrame, size: int = SIZE) -> DataFrame:
