@@ -121,11 +121,11 @@ def _closest(spark, sf_dir):
 
 
 @_add("asof_nearest_event", """
-SELECT a.event_id, (SELECT b.event_id FROM events b WHERE b.user_id = a.user_id AND b.event_type = 'purchase' AND b.ts <= a.ts ORDER BY b.ts DESC, b.event_id DESC LIMIT 1) AS nearest_id
+SELECT a.event_id, coalesce((SELECT b.event_id FROM events b WHERE b.user_id = a.user_id AND b.event_type = 'purchase' AND b.ts <= a.ts ORDER BY b.ts DESC, b.event_id DESC LIMIT 1), -1) AS nearest_id
 FROM events a WHERE a.event_type = 'view'""")
 def _asof(spark, sf_dir):
     events = spark.read.parquet(f"{sf_dir}/events.parquet")
-    return asof_nearest(events.where("event_type = 'view'"), events.where("event_type = 'purchase'"), "ts", ["user_id"], "event_id", "event_id").select("event_id", "nearest_id")
+    return asof_nearest(events.where("event_type = 'view'"), events.where("event_type = 'purchase'"), "ts", ["user_id"], "event_id", "event_id").select("event_id", F.coalesce("nearest_id", F.lit(-1)).alias("nearest_id"))
 
 
 _FORWARD, _BACKWARD = knn_sql(SUPP, CUST, 3), knn_sql(CUST, SUPP, 3)
