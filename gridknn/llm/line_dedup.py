@@ -1,8 +1,12 @@
 """Removal of passages that repeat across documents: shared rare lines find the pairs, patience alignment the common blocks.
 
-A line is a run of text that ends at a line feed, after a sentence, or before a capitalised word, so that a passage inside a
-paragraph has lines of its own.  Lines of at least ``LINE_WORDS`` words are hashed; shorter ones belong to the line before
-them (a second hash tells whether they agree as well).
+A piece is a run of text that ends at a line feed, after a sentence, or before a capitalised word, so that a passage inside a
+paragraph has pieces of its own.  A piece of at least ``LINE_WORDS`` words is a line.  Shorter pieces that follow one another
+(titles, lists, text in capitals) are joined; a joined line ends before a longer piece and, once it has ``LINE_WORDS`` words, at
+the end of a sentence or line, before a piece that its own text marks as a beginning, and at ``LONG_WORDS``.  Pieces of more than
+``LONG_WORDS`` words are cut before words marked likewise.  So a passage soon has the same lines whatever stands before it.
+Lines of at least ``LINE_WORDS`` words are hashed; the few shorter ones belong to the line before them (a second hash tells
+whether they agree as well).  Words are what white space separates.
 
 1. Of each line hash that several documents hold, the first document (smallest doc_id) keeps its copy.  Hashes that only one
    document holds fall away in the aggregation, so a document's partners are found through the lines it shares.
@@ -35,28 +39,82 @@ from pyspark.sql import types as T
 from gridknn.llm.common import checkpointed, scratch
 
 LINE_WORDS = 4
+#: A piece of more words is cut further, and a joined line takes no more pieces from then on.
+LONG_WORDS = 32
+#: One of so many words or short pieces, chosen by its text, begins a new line.
+JOINED = 8
 BLOCK_WORDS = 30
 PASSES = 8
-END = re.compile(r"\s*\n\s*|(?<=[.!?])\s+|\s+(?=[A-ZÀ-ÖØ-Þ])")
+#: White space that holds a line feed, follows a sentence or precedes a capital; it begins with one character class, so that the search skips to it.
+END = re.compile(r"\s(?:(?<=[\n])\s*|(?<=[.!?]\s)\s*|\s*\n\s*|\s*(?=[A-ZÀ-ÖØ-Þ]))")
+WORD = re.compile(r"\S+")
 
 
-def hashed_lines(text: str) -> list[tuple[int, int, int, int, int]]:
-    """(start, end of the line, end with the short lines after it, hash, hash with them): the lines of enough words.
+def cut(words: list[str]) -> list[int]:
+    """Where the lines of a long piece begin: at words chosen by their own text, so that cuts fall alike in other surroundings."""
+    begin, digest = 0, xxhash.xxh3_64_intdigest
+    begins = [0]
+    for i in [*(i for i, w in enumerate(words) if digest(w) % JOINED == 0), len(words)]:
+        while i - begin > LONG_WORDS:
+            begins.append(begin := begin + LONG_WORDS)
+        if LINE_WORDS <= i - begin and i < len(words):
+            begins.append(begin := i)
+    return begins
 
-    Ends include the white space that ends a line, hashes don't.  A line has one word more than spaces.
-    """
-    found: list[tuple[int, int, int, int, int]] = []
-    digest, count = xxhash.xxh3_64_intdigest, text.count
-    start = own = line_end = whole_end = whole_stop = -1
-    at = 0
+
+def line_spans(text: str) -> list[tuple[int, int, int, int]]:
+    """(start, stop, stop with the white space after it, words) of every line; one of fewer words than ``LINE_WORDS`` belongs to the line before."""
+    lines: list[tuple[int, int, int, int]] = []
+    add, digest = lines.append, xxhash.xxh3_64_intdigest
+    at = joined = 0
+    # Of the short pieces that are being joined: where they begin and stop.
+    first = last_stop = last_after = 0
     for stop, after in [*(m.span() for m in END.finditer(text)), (len(text), len(text))]:
-        if count(" ", at, stop) >= LINE_WORDS - 1:
-            if start >= 0:
-                found.append((start, line_end, whole_end, own, digest(text[start:whole_stop]) if whole_end > line_end else own))
-            start, line_end, own = at, after, digest(text[at:stop])
-        whole_end, whole_stop, at = after, stop, after
-    if start >= 0:
-        found.append((start, line_end, whole_end, own, digest(text[start:whole_stop]) if whole_end > line_end else own))
+        words = len(split := text[at:stop].split())
+        if words >= LINE_WORDS:
+            if joined:
+                add((first, last_stop, last_after, joined))
+                joined = 0
+            if words <= LONG_WORDS:
+                add((at, stop, after, words))
+            else:
+                spans = [m.span() for m in WORD.finditer(text, at, stop)]
+                begins = [*cut(split), words]
+                lines += [(spans[i][0], spans[j - 1][1], spans[j][0] if j < words else after, j - i) for i, j in zip(begins, begins[1:])]
+        elif words:
+            if joined >= LINE_WORDS and (joined >= LONG_WORDS or text[last_stop - 1] in ".!?" or "\n" in text[last_stop:at] or digest(text[at:stop]) % JOINED == 0):
+                add((first, last_stop, last_after, joined))
+                joined = 0
+            if not joined:
+                first = at
+            last_stop, last_after, joined = stop, after, joined + words
+        at = after
+    if joined:
+        add((first, last_stop, last_after, joined))
+    return lines
+
+
+def hashed_lines(text: str) -> list[tuple[int, int | None, int]]:
+    """(hash, hash with the short lines after it if there are any, words with them): the lines of enough words; hashes are without the white space at the end."""
+    found: list[tuple[int, int | None, int]] = []
+    digest, start = xxhash.xxh3_64_intdigest, 0
+    for at, stop, _, words in line_spans(text):
+        if words >= LINE_WORDS:
+            start = at
+            found.append((digest(text[at:stop]), None, words))
+        elif found:
+            found[-1] = (found[-1][0], digest(text[start:stop]), found[-1][2] + words)
+    return found
+
+
+def ends(text: str) -> list[tuple[int, int, int]]:
+    """(start, end, end with the short lines after it) of every hashed line."""
+    found: list[tuple[int, int, int]] = []
+    for at, _, after, words in line_spans(text):
+        if words >= LINE_WORDS:
+            found.append((at, after, after))
+        elif found:
+            found[-1] = (*found[-1][:2], after)
     return found
 
 
@@ -67,16 +125,16 @@ def _line_rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for key, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
             if not text or key is None or not (lines := hashed_lines(text)):
                 continue
-            _, _, _, hashes, wholes = zip(*lines, strict=True)
+            hashes, wholes, words = zip(*lines, strict=True)
             times = Counter(hashes)
             new = {h: 1 for h in hashes} if len(times) < len(hashes) else None
             for c, values in zip(cols, (
-                [key] * len(lines), range(len(lines)), hashes, wholes, [text.count(" ", a, c) + 1 for a, _, c, _, _ in lines],
+                [key] * len(lines), range(len(lines)), hashes, wholes, words,
                 [times[h] for h in hashes] if new else [1] * len(lines), [new.pop(h, 0) for h in hashes] if new else [1] * len(lines),
             ), strict=True):
                 c.extend(values)
-        for i in (2, 3):
-            cols[i] = np.array(cols[i], dtype=np.uint64).view(np.int64)
+        cols[2] = np.array(cols[2], dtype=np.uint64).view(np.int64)
+        cols[3] = [None if w is None else w - (1 << 64) if w >> 63 else w for w in cols[3]]
         yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(cols, schema, strict=True)], schema=schema)
 
 
@@ -170,7 +228,7 @@ def deletions(docs: DataFrame) -> DataFrame:
         first = lines.groupBy("h").agg(F.min(F.struct("doc_id", "pos", "whole", "times")).alias("f"), F.sum("opens").alias("holders")).where("holders > 1")
         first = first.select("h", "holders", F.col("f.doc_id").alias("first"), F.col("f.pos").alias("at"), F.col("f.whole").alias("whole_there"), F.col("f.times").alias("first_times"))
         later = lines.select("h", "doc_id", "pos", "whole", "words").join(first, "h").where(F.col("doc_id") > F.col("first"))
-        row = F.struct("first", "pos", "h", "at", F.col("first_times").alias("times"), "holders", "words", (F.col("whole") == F.col("whole_there")).alias("agree"))
+        row = F.struct("first", "pos", "h", "at", F.col("first_times").alias("times"), "holders", "words", F.col("whole").eqNullSafe(F.col("whole_there")).alias("agree"))
         # A document's own shared lines: at most as many as it has.
         shared = later.groupBy("doc_id").agg(F.collect_list(row).alias("shared"))
         return checkpointed(shared.mapInArrow(_deletions, "doc_id bigint, drop array<int>, agree array<boolean>"))
@@ -185,10 +243,10 @@ def _apply(text_at: int, fields: list[str]):
                     texts.append(text)
                     counts.append(0)
                     continue
-                spans, at, kept = hashed_lines(text), 0, []
+                spans, at, kept = ends(text), 0, []
                 for p, whole in zip(drop, agree, strict=True):
                     if p < len(spans):
-                        a, b, c, _, _ = spans[p]
+                        a, b, c = spans[p]
                         kept.append(text[at:a])
                         at = max(at, c if whole else b)
                 texts.append("".join(kept) + text[at:])

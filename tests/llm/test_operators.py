@@ -81,6 +81,23 @@ def test_repeated_passages_go_from_later_documents(spark):
     assert len(out[4]) < 0.1 * len(rows[3][1])
 
 
+def test_passages_in_capitals_go_too(spark):
+    rng = random.Random(15)
+    upper = sentences(rng, 12).upper()
+    title = " ".join(w.capitalize() for w in sentences(rng, 10).replace(".", "").split())
+    notice = " ".join(sentences(rng, 9).upper().replace(".", "").split()[:60])
+    spaced = sentences(rng, 9).replace(" ", "\t")
+    menu = "\n".join(" ".join(sentences(rng, 1).split()[:2]) for _ in range(40))
+    flat = " ".join(sentences(rng, 10).lower().replace(".", "").split()[:60])
+    own = [sentences(rng, 5) for _ in range(10)]
+    rows = [(1, upper), (2, upper), (3, own[0] + " " + notice + " " + own[1]), (4, own[2] + " " + notice + " " + own[3]), (5, title), (6, title), (7, spaced), (8, spaced), (9, menu), (10, own[4] + "\n" + menu), (11, own[5][:-1] + " " + flat + " " + own[6]), (12, own[7][:-1] + " " + flat + " " + own[8])]
+    out = {r.doc_id: r.text for r in line_dedup.dedup_lines(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()}
+    for first, later in ((1, 2), (3, 4), (5, 6), (7, 8), (9, 10), (11, 12)):
+        assert out[first] == rows[first - 1][1]
+        assert len(out[later].split()) <= len(rows[later - 1][1].split()) - 45, later
+    assert out[2] == out[6] == out[8] == "" and own[2].split(".")[0] in out[4] and own[3][:-1] in out[4] and own[4] in out[10]
+
+
 def test_line_dedup_edges(odd, empty):
     assert line_dedup.dedup_lines(empty).count() == 0
     out = line_dedup.dedup_lines(odd)
