@@ -19,7 +19,7 @@ from gridknn.plans.materialise import checkpointed
 from gridknn.points import points
 from gridknn.rotation import moments
 from gridknn.workloads import experiments
-from gridknn.workloads.features import CUST, EVENT_TYPES, ORD7, ORD_PART, PART, SUPP, PointSet, clustered, distance_sql, doc, emb, knn_sql
+from gridknn.workloads.features import CUST, EVENT_TYPES, ORD7, ORD_PART, PART, SUPP, PointSet, clustered, distance_sql, doc, emb, knn_sql, star4
 
 Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
@@ -76,6 +76,15 @@ _join("selfknn_doc64", DOC64 := doc(64), DOC64, 10)
 _join("selfknn_excl_self_emb64", EMB64, EMB64, 10, exclude_self=True)
 _join("knn_ord_part", ORD_PART, PART, 5)
 _join("selfknn_ord7", ORD7, ORD7, 5, config=GridConfig(rows_per_block=512, sub_block=64))
+
+
+@_add("selfknn_star4")
+def _selfknn_star4(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All lines with themselves; the SQL of ``STAR4`` compares every pair of them, so tests check it on few lines."""
+    df = checkpointed(star4(spark, sf_dir))
+    return _whole(knn_join(df, df, 10, config=GridConfig(rows_per_block=2048, sub_block=64)))
+
+
 _join("knn_clu16", CLU16 := clustered(16), CLU16, 10, config=GridConfig(rows_per_block=512, sub_block=64))
 for _name, _change in {
     "norotation": {"rotation": "none"}, "nosort": {"order": "natural"}, "noschedule": {"schedule": False}, "norule1": {"rule1": False}, "norule2": {"rule2": False}, "nosub": {"sub_block": 1 << 20},

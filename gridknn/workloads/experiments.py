@@ -67,7 +67,7 @@ def w04_k_images(spark: SparkSession, sf_dir: str, ks=(5, 10, 20, 30, 40, 50), m
     return _table(spark, [measure(df, df, k, m, _config(m, 512), workload="W04", parameter=k) for m in methods for k in ks])
 
 
-def w05_k_star(spark: SparkSession, sf_dir: str, ks=(5, 50), methods=("grid", "paged_index")) -> DataFrame:
+def w05_k_star(spark: SparkSession, sf_dir: str, ks=(5, 10, 20, 30, 40, 50), methods=("grid", "paged_index")) -> DataFrame:
     df = checkpointed(star10(spark, sf_dir).select("id", F.col("vec").cast("array<double>").alias("vec")))
     return _table(spark, [measure(df, df, k, m, _config(m, 2048, 64), workload="W05", parameter=k) for m in methods for k in ks])
 
@@ -192,10 +192,10 @@ def replay_stream_knn(spark: SparkSession, sf_dir: str, r: PointSet, s: PointSet
     return spark.read.parquet(f"{place}/out").drop("batch")
 
 
-#: Registered as queries.  w05_k_star joins all lines with themselves, which takes minutes: run it as ``python -m gridknn.workloads.experiments w05_k_star DIR``.
+#: Registered as queries.
 WORKLOADS = {
-    "w01_grid_granularity": w01_grid_granularity, "w02_sub_block": w02_sub_block, "w03_buffer_share": w03_buffer_share, "w04_k_images": lambda spark, d: w04_k_images(spark, d, ks=(5, 20, 50)),
-    "w06_buffer": w06_buffer, "w07_dimension": w07_dimension, "w08_size": w08_size, "w09_ratio": w09_ratio, "w10_cost_model": w10_cost_model, "w11_density": w11_density,
+    "w01_grid_granularity": w01_grid_granularity, "w02_sub_block": w02_sub_block, "w03_buffer_share": w03_buffer_share, "w04_k_images": w04_k_images,
+    "w05_k_star": w05_k_star, "w06_buffer": w06_buffer, "w07_dimension": w07_dimension, "w08_size": w08_size, "w09_ratio": w09_ratio, "w10_cost_model": w10_cost_model, "w11_density": w11_density,
 }
 
 

@@ -84,6 +84,15 @@ STAR_ID = "row_number() OVER (ORDER BY l_orderkey, l_linenumber, l_partkey, l_su
 STAR4 = PointSet("star4", ("lineitem",), STAR_ID, STAR_AXES, "lineitem")
 
 
+def star4(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """``STAR4`` of every line, with its ids by rank without a window over all rows."""
+    from gridknn.operators.asof import global_rank
+
+    key = ["l_orderkey", "l_linenumber", "l_partkey", "l_suppkey"]
+    rows = spark.read.parquet(f"{sf_dir.rstrip('/')}/lineitem.parquet").select(*key, F.array(*[F.expr(a).cast("bigint") for a in STAR_AXES]).alias("vec"))
+    return global_rank(rows, key, "id").select("id", "vec")
+
+
 def star10(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Ten attributes of a line and what it refers to, and an id by rank without a window over all rows."""
     from gridknn.operators.asof import global_rank

@@ -155,3 +155,24 @@ def test_prepared_sets_are_kept(spark, data, tmp_path):
     b.save(str(tmp_path / "s"))
     again = PreparedSet.load(spark, str(tmp_path / "s"))
     assert rows(join_prepared(a, again, 4, Metric(2), rules_for("grid", SMALL, a.layout, False), SMALL, math.inf, RunReport())) == brute(r, s, 4)
+
+
+def test_all_lines_and_all_k_are_registered(spark, tmp_path):
+    import inspect
+
+    from gridknn.workloads import catalog, experiments
+
+    for name in ("w04_k_images", "w05_k_star"):
+        assert catalog.queries()[name] is getattr(experiments, name)
+        assert inspect.signature(catalog.queries()[name]).parameters["ks"].default == (5, 10, 20, 30, 40, 50)
+    rng = np.random.default_rng(5)
+    keys = [(int(i // 3), int(i % 3), int(rng.integers(9)), int(rng.integers(5))) for i in range(150)]
+    rows = [(*k, float(rng.integers(1, 51)), float(rng.integers(90_000, 9_000_000)) / 100, int(rng.integers(11)) / 100, int(rng.integers(9)) / 100) for k in keys]
+    lines = spark.createDataFrame(rows, "l_orderkey bigint, l_linenumber int, l_partkey bigint, l_suppkey bigint, l_quantity double, l_extendedprice double, l_discount double, l_tax double")
+    lines.repartition(5).write.parquet(str(tmp_path / "lineitem.parquet"))
+    got: dict = {}
+    for r in sorted(catalog.queries()["selfknn_star4"](spark, str(tmp_path)).collect(), key=lambda r: r["rank"]):
+        got.setdefault(r.r_id, []).append((r.dist, r.s_id))
+    x = np.array([[np.floor(q * 200), np.floor(p / 10), np.floor(d * 100_000 + 0.5), np.floor(t * 100_000 + 0.5)] for *_, q, p, d, t in rows]).astype(np.int64)
+    base = min(got)
+    assert {k - base: v for k, v in got.items()} == {i: sorted((int(((x[i] - x[j]) ** 2).sum()), j + base) for j in range(150))[:10] for i in range(150)}
