@@ -1,4 +1,7 @@
-"""The engine in SQL: distance and top-K functions, and a table function that probes a saved set."""
+"""The engine in SQL: distance and top-K functions, and a table function that compares each row with a small S given in the call.
+
+The survey's table function that probes a saved set by its path is missing.
+"""
 
 from __future__ import annotations
 
@@ -27,7 +30,7 @@ def register(spark: SparkSession) -> None:
 
     @F.udtf(returnType="r_id bigint, s_id bigint, dist double, rank int")
     class GkKnn:
-        """gk_knn(TABLE(r), s => array of (id, vec), k): the K nearest of a small S given in the call."""
+        """gk_knn(TABLE(r), s => array of (id, vec), k): the K nearest of a small S given in the call, all of it compared, by squared Euclidean distance."""
 
         def eval(self, row, s, k):
             p = np.asarray(row["vec"], float)
