@@ -1,18 +1,22 @@
 """Jaccard self-join on word shingles with the global n-gram order cut vertically, and its connected components.
 
 The global order puts n-grams that are rare in the corpus first (counts over all documents, kept in ``1 << SKETCH_BITS`` hashed
-cells, so that the table that is broadcast has a fixed size), then by hash.  Any order is right; a rare-first order is fast.
+cells, so that the table that is broadcast has a fixed size), then goes by hash.  Any order is right; a rare-first order is fast.
+Pivots cut the order into ``FRAGMENTS`` fragments: the head, which holds ``HEAD`` of all n-grams counted, and equal shares of the rest.
+Every overlap is counted vertically: the fragments of a set travel apart, each fragment of a pair is counted alone, and the partial
+counts are summed per pair.
 
 1. One pass over the texts gives each document's set size and set hash, and the counts for the order.  Documents with equal
    sets become one class; only classes go on.
 2. Two sets of similarity t or more share an n-gram among the first (1 - t) share of each (the prefix).  Prefix n-grams are
-   shuffled by n-gram and sorted by set size; n-grams of one class only fall away.
-3. Linking goes in rounds.  First every class goes to the longest list it stands in; stretches of ``HOME_ROWS`` classes of a list, in size
-   order, are linked in memory, each pair at most once and none inside a component.  Then a round proposes, in each n-gram's list, neighbours in size order that are not yet connected, and
-   keeps each class's most often proposed partner on either side.  Proposals are verified and the components merged, so a
-   group of near copies costs about one verification a member, not one a pair.  A last round takes every remaining pair of a list that lies in different components and passes the length and position bounds: no link is lost.
-4. Verification is vertical: the order's hash range is cut into fragments; a set's fragments travel apart, the overlap of a
-   pair is counted in each fragment alone, and the partial counts are summed per pair.
+   shuffled by n-gram and sorted by set size; n-grams of one class only fall away.  N-grams that the counts show to be hot are salted
+   by class for everything that needs order within a list.
+3. Every class goes to the longest list it stands in.  Stretches of ``HOME_ROWS`` classes of a list meet in memory, head fragments first: a
+   maximum spanning forest by the heads' similarity names the pairs to count in the other fragments, at most one a class.
+4. A round proposes, in each n-gram's list, neighbours in size order that are not connected yet, and keeps each class's most often
+   proposed partner on either side.  So a group of near copies costs about one verification a member, not one a pair.
+5. A last round takes every remaining pair of a list that lies in different components and passes the length and position bounds:
+   no link is lost.
 
 Hashes of n-grams and sets have 64 bits; sets are told apart by hash and size.
 
@@ -23,68 +27,51 @@ rows and copies fall in one class; a null key forms rows of its own class as any
 from __future__ import annotations
 
 import zlib
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
+from typing import NamedTuple
 
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from gridknn.llm.common import checkpointed, release, scratch
+from gridknn.llm.common import checkpointed, release, scratch, tidy
 from gridknn.llm.graph import connected_components
+from gridknn.llm.shingles import shingle_sets
 
 SIZE, PERCENT = 5, 75
-SKETCH_BITS = 22
-FRAGMENTS, FIRST = 8, 2
+SKETCH_BITS = 20
+FRAGMENTS, HEAD = 7, 0.25
 FILTER_BITS = 24
 #: Rounds of proposals before all remaining pairs are verified; only a matter of speed.
 ROUNDS = 1
 #: Classes and n-grams of a list that one task links in memory; longer lists go in stretches.
-HOME_ROWS, HOME_GRAMS = 1024, 8_000_000
-CACHE_ENTRIES = 400_000
+HOME_ROWS, HOME_GRAMS = 1024, 4_000_000
+#: An n-gram whose cell counts this many more than four mean cells is salted, by so many rows a salt.
+HOT_ROWS = 4096
+#: Counting of partial sums: columns of a block of the incidence matrix of a stretch.
+COLUMNS = 2048
 
-LOWER = bytes(c + 32 if 65 <= c <= 90 else c for c in range(256))
-#: An odd multiplier for each place of a shingle.
-PLACES = np.array([0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0x27D4EB2F165667C5, 0x85EBCA77C2B2AE63], dtype=np.uint64)
 
+class Order(NamedTuple):
+    """The global order of n-grams by cell: rank (rare first), fragment, and salts of hot cells."""
 
-def _mix(h: np.ndarray) -> np.ndarray:
-    h = (h ^ (h >> np.uint64(33))) * np.uint64(0xFF51AFD7ED558CCD)
-    h = (h ^ (h >> np.uint64(33))) * np.uint64(0xC4CEB9FE1A85EC53)
-    return h ^ (h >> np.uint64(33))
+    rank: np.ndarray
+    fragment: np.ndarray
+    salts: np.ndarray
 
+    def cells(self, h: np.ndarray) -> np.ndarray:
+        return (h >> np.uint64(64 - SKETCH_BITS)).view(np.int64)
 
-class _WordHashes(dict):
-    """64-bit hashes of words, computed when first asked for."""
+    def prefix(self, h: np.ndarray) -> np.ndarray:
+        """The first n-grams of a set, given by sorted hashes, in the global order."""
+        return h[np.argsort(self.rank[self.cells(h)], kind="stable")][: prefix_length(len(h))]
 
-    def __missing__(self, word: bytes) -> int:
-        if len(self) >= CACHE_ENTRIES:
-            self.clear()
-        self[word] = h = xxhash.xxh3_64_intdigest(word)
-        return h
-
-
-class Shingler:
-    """Distinct 64-bit hashes of a text's word shingles, sorted."""
-
-    def __init__(self, size: int = SIZE):
-        self.size, self.words = size, _WordHashes()
-
-    def __call__(self, text: str | None) -> np.ndarray:
-        words = (text or "").encode("utf-8", "surrogatepass").translate(LOWER).split()
-        if not words:
-            return np.zeros(0, np.uint64)
-        h = np.fromiter(map(self.words.__getitem__, words), dtype=np.uint64, count=len(words))
-        k = min(self.size, len(h))
-        n = len(h) - k + 1
-        # Word hashes are random, so a sum with a multiplier for each place tells sequences apart; the mix evens out the order.
-        total = np.full(n, k, dtype=np.uint64)
-        for i in range(k):
-            total += h[i : i + n] * (PLACES[i % len(PLACES)] + np.uint64(2 * (i // len(PLACES))))
-        total = _mix(total)
-        total.sort()
-        return total[np.concatenate(([True], total[1:] != total[:-1]))]
+    def cut(self, h: np.ndarray) -> list[np.ndarray]:
+        """The set's fragments, each sorted by hash."""
+        f = self.fragment[self.cells(h)]
+        return np.split(h[np.argsort(f, kind="stable")], np.cumsum(np.bincount(f, minlength=FRAGMENTS))[:-1])
 
 
 def _set_hash(h: np.ndarray) -> int:
@@ -100,75 +87,115 @@ def prefix_length(n: int) -> int:
     return n - need(n) + 1
 
 
+def _batch(schema: str, *columns) -> pa.RecordBatch:
+    kinds = {"bigint": pa.int64(), "int": pa.int32(), "binary": pa.binary()}
+    fields = [(n, kinds[k]) for n, k in (c.split(" ") for c in schema.split(", "))]
+    return pa.RecordBatch.from_arrays([c if isinstance(c, pa.Array) else pa.array(c, k) for c, (_, k) in zip(columns, fields, strict=True)], names=[n for n, _ in fields])
+
+
+SURVEY = "doc_id bigint, key bigint, n int, sid bigint, counts binary"
+
+
 def _survey(docs: DataFrame, size: int) -> DataFrame:
-    """Rows (doc_id, n, sid) of every document, and one row a task with its compressed cell counts."""
+    """Rows (doc_id, key, n, sid) of every document, and one row a task with its compressed cell counts."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        shingles, counts = Shingler(size), np.zeros(1 << SKETCH_BITS, np.uint32)
-        schema = pa.schema([("doc_id", pa.int64()), ("n", pa.int32()), ("sid", pa.int64()), ("counts", pa.binary())])
+        counts = np.zeros(1 << SKETCH_BITS, np.uint32)
         for batch in batches:
-            n, sid, hashes = [], [], [np.zeros(0, np.uint64)]
-            for text in batch.column(1).to_pylist():
-                h = shingles(text)
-                n.append(len(h))
-                sid.append(_set_hash(h) if len(h) else None)
-                hashes.append(h)
-            counts += np.bincount((np.concatenate(hashes) >> np.uint64(64 - SKETCH_BITS)).view(np.int64), minlength=1 << SKETCH_BITS).astype(np.uint32)
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int32()), pa.array(sid, pa.int64()), pa.nulls(len(n), pa.binary())], schema=schema)
-        yield pa.RecordBatch.from_arrays([pa.array([None], pa.int64()), pa.array([-1], pa.int32()), pa.array([None], pa.int64()), pa.array([zlib.compress(counts.tobytes(), 1)])], schema=schema)
+            for first, sets in shingle_sets(batch.column(2), size):
+                for h in sets:
+                    np.add.at(counts, (h >> np.uint64(64 - SKETCH_BITS)).view(np.int64), 1)
+                ids, keys = (batch.column(i).slice(first, len(sets)) for i in (0, 1))
+                yield _batch(SURVEY, ids, keys, [len(h) for h in sets], [_set_hash(h) if len(h) else None for h in sets], pa.nulls(len(sets), pa.binary()))
+        yield _batch(SURVEY, [None], [None], [-1], [None], [zlib.compress(counts.tobytes(), 1)])
 
-    return docs.mapInArrow(run, "doc_id bigint, n int, sid bigint, counts binary")
+    return docs.select("doc_id", "key", "text").mapInArrow(tidy(run), SURVEY)
 
 
-def _order_table(survey: DataFrame) -> np.ndarray:
-    """For each cell, the logarithm of its count in eighths: one byte each.  Counts are added up in 16 tasks, then here."""
+def _order(survey: DataFrame) -> Order:
+    """Ranks, pivots and salts from the counts, which are added up in tasks of ever fewer partitions, at last here."""
 
     def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         total = np.zeros(1 << SKETCH_BITS, np.uint64)
         for batch in batches:
             for raw in batch.column(0):
-                total += np.frombuffer(zlib.decompress(raw.as_py()), np.uint32)
-        yield pa.RecordBatch.from_pydict({"counts": [zlib.compress(total.tobytes(), 1)]}, schema=pa.schema([("counts", pa.binary())]))
+                total += _counts(raw.as_py())
+        yield _batch("counts binary", [zlib.compress(total.tobytes(), 1)])
 
-    parts = survey.where("n < 0").select("counts").coalesce(16).mapInArrow(add, "counts binary").toLocalIterator()
+    parts = survey.where("n < 0").select("counts")
+    while (tasks := parts.rdd.getNumPartitions()) > 16:
+        parts = parts.coalesce(max(16, tasks // 64)).mapInArrow(add, "counts binary")
+        parts = checkpointed(parts) if tasks > 1024 else parts
     total = np.zeros(1 << SKETCH_BITS, np.uint64)
-    for r in parts:
-        total += np.frombuffer(zlib.decompress(bytes(r.counts)), np.uint64)
-    return np.minimum(255, 8 * np.log2(total.astype(np.float64) + 1)).astype(np.uint8)
+    for r in parts.toLocalIterator():
+        total += _counts(bytes(r.counts))
+    rank = np.minimum(255, 8 * np.log2(total.astype(np.float64) + 1)).astype(np.uint8)
+    by_order = np.argsort(rank, kind="stable")
+    before = np.cumsum(total[by_order]) - total[by_order]
+    share = before / max(1, int(total.sum()))
+    fragment = np.zeros(1 << SKETCH_BITS, np.uint8)
+    fragment[by_order] = np.where(share < HEAD, 0, 1 + (share - HEAD) / (1 - HEAD) * (FRAGMENTS - 1)).astype(np.uint8).clip(0, FRAGMENTS - 1)
+    hot = HOT_ROWS + 4 * float(total.mean())
+    return Order(rank, fragment, np.ceil(np.maximum(1, total / hot)).astype(np.int64))
+
+
+def _counts(raw: bytes) -> np.ndarray:
+    """A task's counts have 32 bits, sums of them 64."""
+    raw = zlib.decompress(raw)
+    return np.frombuffer(raw, np.uint32 if len(raw) == 4 << SKETCH_BITS else np.uint64)
 
 
-def _postings(docs: DataFrame, order: np.ndarray, size: int) -> DataFrame:
-    """Prefix n-grams: (h, sid, n, pos).  Copies within a task are sent once."""
+POSTINGS = "h bigint, salt int, sid bigint, n int, pos int"
+
+
+def _postings(docs: DataFrame, order: Order, size: int) -> DataFrame:
+    """Prefix n-grams, with a salt where they are hot.  Copies that follow one another in a task are sent once."""
     shared = docs.sparkSession.sparkContext.broadcast(order)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        shingles, rank, seen = Shingler(size), shared.value, set()
+        order, seen = shared.value, set()
+        for batch in batches:
+            for _, sets in shingle_sets(batch.column(0), size):
+                if len(seen) > 100_000:
+                    seen.clear()
+                found: list[tuple] = []
+                for h in sets:
+                    if len(h) and (sid := _set_hash(h)) not in seen:
+                        seen.add(sid)
+                        found.append((order.prefix(h), sid, len(h)))
+                if found:
+                    h, sizes = np.concatenate([f for f, _, _ in found]), [len(f) for f, _, _ in found]
+                    sid = np.repeat(np.array([s for _, s, _ in found], np.int64), sizes)
+                    salt = ((sid >> 7) % order.salts[order.cells(h)]).astype(np.int32)
+                    yield _batch(POSTINGS, h.view(np.int64), salt, sid, np.repeat(np.array([n for _, _, n in found], np.int32), sizes), np.concatenate([np.arange(n, dtype=np.int32) for n in sizes]))
+
+    return docs.select("text").mapInArrow(tidy(run), POSTINGS)
+
+
+def _lists(docs: DataFrame, order: Order, size: int) -> DataFrame:
+    """Postings of n-grams that several classes share.  A salt of a hot n-gram may hold one class; it stays, since the n-gram's other salts may hold more."""
+    within = Window.partitionBy("h", "salt").orderBy("n", "sid")
+    postings = _postings(docs, order, size).withColumn("_before", F.lag("sid").over(within)).withColumn("_after", F.lead("sid").over(within))
+    hot = docs.sparkSession.sparkContext.broadcast(order.salts > 1)
+
+    def keep(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            found: list[tuple] = []
-            for text in batch.column(0).to_pylist():
-                h = shingles(text)
-                if not len(h) or (sid := _set_hash(h)) in seen:
-                    continue
-                if len(seen) < CACHE_ENTRIES:
-                    seen.add(sid)
-                first = h[np.argsort(rank[(h >> np.uint64(64 - SKETCH_BITS)).astype(np.int64)], kind="stable")][: prefix_length(len(h))]
-                found.append((first, sid, len(h)))
-            if found:
-                sizes = [len(f) for f, _, _ in found]
-                yield pa.RecordBatch.from_arrays([
-                    pa.array(np.concatenate([f for f, _, _ in found]).view(np.int64)), pa.array(np.repeat([s for _, s, _ in found], sizes)),
-                    pa.array(np.repeat(np.array([n for _, _, n in found], np.int32), sizes)), pa.array(np.concatenate([np.arange(n, dtype=np.int32) for n in sizes])),
-                ], names=["h", "sid", "n", "pos"])
-
-    return docs.select("text").mapInArrow(run, "h bigint, sid bigint, n int, pos int")
-
-
-def _filter_of(ids: DataFrame, col: str) -> np.ndarray:
+            h, sid = (batch.column(c).to_numpy().view(np.uint64) for c in ("h", "sid"))
+            other = lambda c: batch.column(c).is_valid().to_numpy(zero_copy_only=False) & (batch.column(c).fill_null(0).to_numpy().view(np.uint64) != sid)  # noqa: E731, B023
+            wanted = other("_before") | other("_after") | hot.value[(h >> np.uint64(64 - SKETCH_BITS)).view(np.int64)]
+            yield pa.RecordBatch.from_arrays([batch.column(i).filter(pa.array(wanted)) for i in range(5)], names=batch.schema.names[:5])
+
+    if not (order.salts > 1).any():
+        return postings.where((F.col("_before") != F.col("sid")) | (F.col("_after") != F.col("sid"))).drop("_before", "_after")
+    return postings.mapInArrow(tidy(keep), POSTINGS)
+
+
+def _filter_of(ids: DataFrame) -> np.ndarray:
     """A bit array of fixed size with a bit for each id; tells most other ids apart before a shuffle."""
     mask = (1 << FILTER_BITS) - 1
 
     def pack(bits: np.ndarray) -> pa.RecordBatch:
-        return pa.RecordBatch.from_pydict({"bits": [zlib.compress(np.packbits(bits).tobytes(), 1)]}, schema=pa.schema([("bits", pa.binary())]))
+        return _batch("bits binary", [zlib.compress(np.packbits(bits).tobytes(), 1)])
 
     def unpack(raw: bytes) -> np.ndarray:
         return np.unpackbits(np.frombuffer(zlib.decompress(raw), np.uint8)).astype(bool)
@@ -188,163 +215,220 @@ def _filter_of(ids: DataFrame, col: str) -> np.ndarray:
         yield pack(bits)
 
     total = np.zeros(1 << FILTER_BITS, bool)
-    for r in checkpointed(ids.select(col)).mapInArrow(mark, "bits binary").coalesce(8).mapInArrow(merge, "bits binary").collect():
+    for r in ids.mapInArrow(tidy(mark), "bits binary").coalesce(8).mapInArrow(tidy(merge), "bits binary").collect():
         total |= unpack(bytes(r.bits))
     return total
 
 
-def _sets(docs: DataFrame, by_class: DataFrame, sids: DataFrame, size: int, fragments: int, only: range | None = None) -> DataFrame:
-    """(doc_id, sid, frag, n, part): the sets of the wanted classes' first documents, cut at equal steps of the hash range.
+def _fragments(docs: DataFrame, order: Order, wanted: DataFrame, tags: str, size: int, pick: Callable[[int], bool]) -> DataFrame:
+    """(sid, n, frag, part, tags): the wanted classes' sets, cut by the pivots, as far as ``pick`` takes a fragment.
 
-    A few other documents, which the bit filter lets pass, come along; a join with the wanted documents drops them.
+    ``wanted`` has one row (key, sid, tags) a class, ``key`` being that of one of its documents.  A bit filter keeps the texts of most other
+    documents from moving; only texts move here, which compress, and sets leave the task in fragments.
     """
-    shared = docs.sparkSession.sparkContext.broadcast(_filter_of(by_class.join(sids, "sid", "left_semi").where("first is not null"), "first"))
+    wanted = checkpointed(wanted)
+    passes = docs.sparkSession.sparkContext.broadcast(_filter_of(wanted.select("key")))
+    shared = docs.sparkSession.sparkContext.broadcast(order)
+    names = [t.split(" ")[0] for t in tags.split(", ")] if tags else []
+    schema = "sid bigint, n int, frag int, part binary" + (", " + tags if tags else "")
     mask = (1 << FILTER_BITS) - 1
 
+    def let_pass(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            yield batch.filter(pa.array(passes.value[batch.column(0).to_numpy() & mask]))
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        shingles, bits, kinds = Shingler(size), shared.value, (pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.binary())
-        cuts = _cuts(fragments)
+        order = shared.value
         for batch in batches:
-            rows: list[tuple] = []
-            key = batch.column(0)
-            wanted = pa.array(np.flatnonzero(bits[key.fill_null(0).to_numpy(zero_copy_only=False) & mask] | key.is_null().to_numpy(zero_copy_only=False)))
-            for doc, text in zip(key.take(wanted).to_pylist(), batch.column(1).take(wanted).to_pylist(), strict=True):
-                h = shingles(text)
-                if len(h):
-                    sid = _set_hash(h)
-                    rows += [(doc, sid, f, len(h), part.tobytes()) for f, part in enumerate(np.split(h, np.searchsorted(h, cuts))) if only is None or f in only]
-            if rows:
-                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), kinds, strict=True)], names=["doc_id", "sid", "frag", "n", "part"])
+            sids = batch.column(1).to_pylist()
+            for first, sets in shingle_sets(batch.column(0), size):
+                rows = [
+                    (sids[i], len(h), f, part.tobytes(), i)
+                    for i, h in enumerate(sets, first) if len(h) and _set_hash(h) == sids[i] for f, part in enumerate(order.cut(h)) if pick(f) and len(part)
+                ]
+                if rows:
+                    *columns, at = zip(*rows, strict=True)
+                    yield _batch(schema, *columns, *(batch.column(n).take(pa.array(at)) for n in names))
+
+    texts = docs.select("key", "text").mapInArrow(tidy(let_pass), "key bigint, text string")
+    return texts.join(wanted, "key").select("text", "sid", *names).mapInArrow(tidy(run), schema)
+
+
+STRETCH = ["h", "salt", "chunk"]
+PROPOSED = "h bigint, salt int, chunk int, a bigint, b bigint, na int, nb int, both bigint"
+
+
+def spanning_pairs(n: np.ndarray, heads: list[np.ndarray]) -> list[tuple[int, int, int]]:
+    """Pairs (i, j, overlap of the heads) of a maximum spanning forest by the heads' similarity, among pairs that could still reach their least overlap."""
+    m, size = len(n), np.array([len(h) for h in heads])
+    grams, column = np.unique(np.concatenate(heads), return_inverse=True)
+    row = np.repeat(np.arange(m), size)
+    shared = np.bincount(column, minlength=len(grams)) > 1
+    place = np.cumsum(shared) - 1
+    keep = shared[column]
+    row, column = row[keep], place[column[keep]]
+    by_column = np.argsort(column, kind="stable")
+    row, column = row[by_column], column[by_column]
+    both = np.zeros((m, m), np.float32)
+    for low in range(0, int(shared.sum()), COLUMNS):
+        a, b = np.searchsorted(column, (low, low + COLUMNS))
+        block = np.zeros((m, COLUMNS), np.float32)
+        block[row[a:b], column[a:b] - low] = 1
+        both += block @ block.T
+    at_best = both + np.minimum((n - size)[:, None], (n - size)[None])
+    open_ = 100 * at_best >= PERCENT * (n[:, None] + n[None] - at_best)
+    np.fill_diagonal(open_, False)
+    score = np.where(open_, both / np.maximum(1, size[:, None] + size[None] - both), -1.0)
+    # Prim's algorithm; a tree ends where no open pair leads on.
+    out, best, via, left = [], np.full(m, -1.0), np.full(m, -1), np.ones(m, bool)
+    for _ in range(m):
+        i = int(np.argmax(np.where(left, best, -2.0)))
+        left[i] = False
+        if best[i] >= 0:
+            out.append((int(via[i]), i, int(both[via[i], i])))
+        closer = left & (score[i] > best)
+        best[closer], via[closer] = score[i][closer], i
+    return out
+
+
+def _propose(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Proposals of each stretch (rows of equal h, salt and chunk, which come together) from its head fragments."""
+    key, held = None, {}
+
+    def close() -> Iterator[pa.RecordBatch]:
+        if len(held) > 1:
+            sids, n = list(held), np.array([x for x, _ in held.values()])
+            if pairs := spanning_pairs(n, [np.frombuffer(p, np.uint64) for _, p in held.values()]):
+                a, b = ([p[i] for p in pairs] for i in (0, 1))
+                yield _batch(PROPOSED, *([k] * len(pairs) for k in key), [sids[i] for i in a], [sids[i] for i in b], n[a].astype(np.int32), n[b].astype(np.int32), [p[2] for p in pairs])
 
-    return docs.select("doc_id", "text").mapInArrow(run, "doc_id bigint, sid bigint, frag int, n int, part binary")
+    for batch in batches:
+        for *at, sid, n, part in zip(*(batch.column(c).to_pylist() for c in (*STRETCH, "sid", "n", "part")), strict=True):
+            if tuple(at) != key:
+                if key is not None:
+                    yield from close()
+                key, held = tuple(at), {}
+            held[sid] = (n, part)
+    if key is not None:
+        yield from close()
 
 
-def _cuts(fragments: int) -> np.ndarray:
-    return np.arange(1, fragments, dtype=np.uint64) << np.uint64(64 - max(1, fragments.bit_length() - 1))
+COUNTED = "a bigint, b bigint, na int, nb int, both bigint"
 
 
-def _fragments(docs: DataFrame, by_class: DataFrame, sids: DataFrame, size: int, frags: range) -> DataFrame:
-    parts = _sets(docs, by_class, sids, size, FRAGMENTS, frags)
-    return parts.groupBy("sid", "frag").agg(F.first("n").alias("n"), F.first("part").alias("part"))
+def _count_stretch(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Partial overlaps of a stretch's proposals in one fragment: the proposals come first, then the fragment of each class."""
+    key, pairs, parts = None, [], {}
 
+    def close() -> Iterator[pa.RecordBatch]:
+        found = [(a, b, na, nb, len(np.intersect1d(parts[a], parts[b], assume_unique=True))) for a, b, na, nb in pairs if a in parts and b in parts]
+        if found:
+            yield _batch(COUNTED, *zip(*found, strict=True))
 
-def linked(x: list[np.ndarray], y: list[np.ndarray]) -> bool:
-    """Whether two sets, given by fragments, are similar enough: partial overlaps are added up until the rest cannot matter."""
-    nx, ny = sum(map(len, x)), sum(map(len, y))
-    least = -(-PERCENT * (nx + ny) // (100 + PERCENT))
-    open_, both = sum(min(len(p), len(q)) for p, q in zip(x, y, strict=True)), 0
-    for p, q in zip(x, y, strict=True):
-        if both + open_ < least:
-            return False
-        open_ -= min(len(p), len(q))
-        both += len(np.intersect1d(p, q, assume_unique=True))
-    return both >= least
+    for batch in batches:
+        for *at, a, b, na, nb, part in zip(*(batch.column(c).to_pylist() for c in (*STRETCH, "frag", "a", "b", "na", "nb", "part")), strict=True):
+            if tuple(at) != key:
+                if key is not None:
+                    yield from close()
+                key, pairs, parts = tuple(at), [], {}
+            if part is None:
+                pairs.append((a, b, na, nb))
+            else:
+                parts[a] = np.frombuffer(part, np.uint64)
+    if key is not None:
+        yield from close()
 
 
-def _link_stretches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Links that join the components of each stretch (rows of equal h and chunk, which come together)."""
-    cuts = _cuts(FRAGMENTS)
-    key, components, links = None, [], []
+def _similar() -> Column:
+    return F.col("both") * 100 >= PERCENT * (F.col("na") + F.col("nb") - F.col("both"))
 
-    def flush() -> pa.RecordBatch:
-        out = pa.RecordBatch.from_arrays([pa.array([a for a, _ in links], pa.int64()), pa.array([b for _, b in links], pa.int64())], names=["a", "b"])
-        links.clear()
-        return out
 
-    for batch in batches:
-        for h, chunk, sid, raw in zip(*(batch.column(c).to_pylist() for c in ("h", "chunk", "sid", "part")), strict=True):
-            if (h, chunk) != key:
-                key, components = (h, chunk), []
-            whole = np.frombuffer(raw, np.uint64)
-            own = (sid, np.split(whole, np.searchsorted(whole, cuts)))
-            hit, rest = [own], []
-            for c in components:
-                # Latest members first: they are nearest in size.
-                other = next((m for m in reversed(c) if linked(m[1], own[1])), None)
-                if other is None:
-                    rest.append(c)
-                else:
-                    links.append((other[0], sid))
-                    hit = c + hit
-            components = [*rest, hit]
-        if links:
-            yield flush()
-
-
-def _home_links(docs: DataFrame, by_class: DataFrame, lists: DataFrame, size: int) -> DataFrame:
-    """Links found where each class meets its longest list's neighbours in size order."""
-    lengths = lists.groupBy("h").agg(F.count(F.lit(1)).alias("length"))
-    homes = lists.join(lengths, "h").groupBy("sid").agg(F.max_by(F.struct("h", "n"), F.struct("length", "h")).alias("home")).select("sid", "home.h", "home.n")
-    order = Window.partitionBy("h").orderBy("n", "sid")
-    place = F.floor((F.row_number().over(order) - 1) / HOME_ROWS) + F.floor(F.sum(F.col("n").cast("bigint")).over(order.rowsBetween(Window.unboundedPreceding, 0)) / HOME_GRAMS)
-    alone = F.count(F.lit(1)).over(Window.partitionBy("h"))
-    homes = checkpointed(homes.withColumn("chunk", place).withColumn("_all", alone).where("_all > 1").drop("_all").join(by_class, "sid"))
-    sets = _sets(docs, by_class, homes.select("sid"), size, 1).select("doc_id", "part")
-    met = homes.where("first is not null").join(sets, F.col("first") == F.col("doc_id")).select("h", "chunk", "n", "sid", "part")
+def _home_links(docs: DataFrame, order: Order, by_class: DataFrame, lists: DataFrame, size: int) -> DataFrame:
+    """Links (a, b) found where each class meets its longest list's stretch."""
     parts = max(1, int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")))
-    return met.repartition(parts, "h", "chunk").sortWithinPartitions("h", "chunk", "n", "sid").mapInArrow(_link_stretches, "a bigint, b bigint")
+    length = F.count(F.lit(1)).over(Window.partitionBy("h", "salt"))
+    homes = lists.withColumn("length", length).groupBy("sid").agg(F.max_by(F.struct("h", "salt", "n"), F.struct("length", "h")).alias("home")).select("sid", "home.*")
+    within = Window.partitionBy("h", "salt").orderBy("n", "sid")
+    place = F.floor((F.row_number().over(within) - 1) / HOME_ROWS) + F.floor(F.sum(F.col("n").cast("bigint")).over(within.rowsBetween(Window.unboundedPreceding, 0)) / HOME_GRAMS)
+    homes = homes.withColumn("chunk", place.cast("int")).withColumn("_all", F.count(F.lit(1)).over(Window.partitionBy("h", "salt"))).where("_all > 1")
+    homes = checkpointed(homes.join(by_class.select("sid", "key"), "sid").select("key", "sid", *STRETCH))
+    tags = "h bigint, salt int, chunk int"
+    heads = _fragments(docs, order, homes, tags, size, lambda f: f == 0)
+    proposed = checkpointed(heads.repartition(parts, *STRETCH).sortWithinPartitions(*STRETCH, "n", "sid").mapInArrow(tidy(_propose), PROPOSED))
+    members = proposed.select(F.col("a").alias("sid")).union(proposed.select("b")).distinct()
+    rest = _fragments(docs, order, homes.join(members, "sid", "left_semi"), tags, size, lambda f: f > 0)
+    none = lambda kind: F.lit(None).cast(kind)
+    fragment = rest.select(*STRETCH, "frag", F.col("sid").alias("a"), none("bigint").alias("b"), none("int").alias("na"), none("int").alias("nb"), "part")
+    pairs = proposed.select(*STRETCH, F.explode(F.array(*map(F.lit, range(1, FRAGMENTS)))).alias("frag"), "a", "b", "na", "nb", none("binary").alias("part"))
+    stream = pairs.unionByName(fragment).withColumn("_kind", F.col("part").isNotNull()).repartition(parts, *STRETCH, "frag").sortWithinPartitions(*STRETCH, "frag", "_kind")
+    counted = stream.drop("_kind").mapInArrow(tidy(_count_stretch), COUNTED)
+    summed = counted.unionByName(proposed.select("a", "b", "na", "nb", "both")).groupBy("a", "b", "na", "nb").agg(F.sum("both").alias("both"))
+    return summed.where(_similar()).select("a", "b")
 
 
 def _overlaps(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Overlap of each pair in one fragment, and how many n-grams of each side it holds."""
+    empty = np.zeros(0, np.uint64)
     for batch in batches:
-        cols = [(np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64)) for x, y in zip(batch.column("part_a").to_pylist(), batch.column("part_b").to_pylist(), strict=True)]
+        cols = [
+            tuple(empty if p is None else np.frombuffer(p, np.uint64) for p in both)
+            for both in zip(batch.column("part_a").to_pylist(), batch.column("part_b").to_pylist(), strict=True)
+        ]
         counts = [[len(np.intersect1d(x, y, assume_unique=True)) for x, y in cols], [len(x) for x, _ in cols], [len(y) for _, y in cols]]
         yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in ("a", "b", "na", "nb")), *(pa.array(c, pa.int64()) for c in counts)], names=["a", "b", "na", "nb", "both", "la", "lb"])
 
 
-def _partial(docs: DataFrame, by_class: DataFrame, pairs: DataFrame, frags: range, size: int) -> DataFrame:
-    """Overlaps of the pairs summed over some fragments: a, b, na, nb, both, la, lb."""
+def _partial(docs: DataFrame, order: Order, by_class: DataFrame, pairs: DataFrame, frags: range, size: int) -> DataFrame:
+    """Overlaps of the pairs (a, b, na, nb) summed over some fragments: a, b, na, nb, both, la, lb."""
     sids = pairs.select(F.col("a").alias("sid")).union(pairs.select("b")).distinct()
-    parts = _fragments(docs, by_class, sids, size, frags)
-    wanted = pairs.select("a", "b", F.explode(F.array(*map(F.lit, frags))).alias("frag"))
-    left = wanted.join(parts.select(F.col("sid").alias("a"), "frag", F.col("n").alias("na"), F.col("part").alias("part_a")), ["a", "frag"])
-    both = left.join(parts.select(F.col("sid").alias("b"), "frag", F.col("n").alias("nb"), F.col("part").alias("part_b")), ["b", "frag"])
-    partial = both.select("a", "b", "na", "nb", "part_a", "part_b").mapInArrow(_overlaps, "a bigint, b bigint, na int, nb int, both bigint, la bigint, lb bigint")
+    parts = _fragments(docs, order, by_class.join(sids, "sid").select("key", "sid"), "", size, lambda f: f in frags).groupBy("sid", "frag").agg(F.first("part").alias("part"))
+    wanted = pairs.select("a", "b", "na", "nb", F.explode(F.array(*map(F.lit, frags))).alias("frag"))
+    # A set may hold nothing in a fragment.
+    left = wanted.join(parts.select(F.col("sid").alias("a"), "frag", F.col("part").alias("part_a")), ["a", "frag"], "left")
+    both = left.join(parts.select(F.col("sid").alias("b"), "frag", F.col("part").alias("part_b")), ["b", "frag"], "left")
+    partial = both.select("a", "b", "na", "nb", "part_a", "part_b").mapInArrow(tidy(_overlaps), "a bigint, b bigint, na int, nb int, both bigint, la bigint, lb bigint")
     return partial.groupBy("a", "b", "na", "nb").agg(*[F.sum(c).alias(c) for c in ("both", "la", "lb")])
 
 
-def verify(docs: DataFrame, by_class: DataFrame, pairs: DataFrame, size: int = SIZE) -> DataFrame:
-    """The pairs (a, b) of set hashes that are similar enough, with sizes and overlap.
+def verify(docs: DataFrame, order: Order, by_class: DataFrame, pairs: DataFrame, size: int = SIZE) -> DataFrame:
+    """The pairs (a, b) of set hashes, given with their sizes (na, nb), that are similar enough.
 
-    The first fragments go alone: pairs that could not reach their least overlap even if all the rest agreed end there, before the
+    The heads go alone: pairs that could not reach their least overlap even if all the rest agreed end there, before the
     other fragments of their sets are sent.
     """
-    similar = F.col("both") * 100 >= PERCENT * (F.col("na") + F.col("nb") - F.col("both"))
     at_best = F.col("both") + F.least(F.col("na") - F.col("la"), F.col("nb") - F.col("lb"))
-    head = _partial(docs, by_class, checkpointed(pairs), range(FIRST), size)
-    open_ = checkpointed(head.where(at_best * 100 >= PERCENT * (F.col("na") + F.col("nb") - at_best)).select("a", "b", F.col("both").alias("so_far")))
-    rest = _partial(docs, by_class, open_, range(FIRST, FRAGMENTS), size)
-    return rest.join(open_, ["a", "b"]).withColumn("both", F.col("both") + F.col("so_far")).where(similar).select("a", "b", "na", "nb", "both")
+    head = _partial(docs, order, by_class, pairs, range(1), size)
+    open_ = checkpointed(head.where(at_best * 100 >= PERCENT * (F.col("na") + F.col("nb") - at_best)).select("a", "b", "na", "nb", F.col("both").alias("so_far")))
+    rest = _partial(docs, order, by_class, open_.drop("so_far"), range(1, FRAGMENTS), size)
+    return rest.join(open_.select("a", "b", "so_far"), ["a", "b"]).withColumn("both", F.col("both") + F.col("so_far")).where(_similar()).select("a", "b")
 
 
 def near_duplicates(docs: DataFrame, size: int = SIZE) -> DataFrame:
     """Per document: doc_id, n_shingles, component_id (the smallest doc_id reachable by links, itself included)."""
     spark = docs.sparkSession
     docs = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text")
+    docs = docs.withColumn("key", F.coalesce("doc_id", F.xxhash64("text")))
     survey = checkpointed(_survey(docs, size))
-    members = survey.where("n >= 0").select("doc_id", "n", "sid")
-    by_class = members.where("sid is not null").groupBy("sid").agg(F.min("doc_id").alias("first"))
-    order = _order_table(survey)
+    members = survey.where("n >= 0").select("doc_id", "n", "sid", "key")
+    by_class = members.where("sid is not null").groupBy("sid").agg(F.min("doc_id").alias("first"), F.min("key").alias("key"))
+    order = _order(survey)
 
     with scratch(spark) as path:
-        within = Window.partitionBy("h").orderBy("n", "sid")
-        lists = _postings(docs, order, size).withColumn("_before", F.lag("sid").over(within)).withColumn("_after", F.lead("sid").over(within))
-        lists.where((F.col("_before") != F.col("sid")) | (F.col("_after") != F.col("sid"))).drop("_before", "_after").write.parquet(f"{path}/lists")
+        _lists(docs, order, size).write.parquet(f"{path}/lists")
         lists = spark.read.parquet(f"{path}/lists")
-        links = checkpointed(_home_links(docs, by_class, lists, size))
+        release(spark)
+        links = checkpointed(_home_links(docs, order, by_class, lists, size))
         component = checkpointed(connected_components(links))
         release(spark)
-        for _ in range(ROUNDS):
-            found = checkpointed(verify(docs, by_class, _neighbours(lists, component), size).select("a", "b"))
-            if found.isEmpty():
-                break
-            links = links.unionByName(found)
-            component = checkpointed(connected_components(links))
+        for propose in [_neighbours] * ROUNDS + [_remaining]:
+            pairs = checkpointed(propose(lists, component))
+            if pairs.isEmpty():
+                continue
+            found = checkpointed(verify(docs, order, by_class, pairs, size))
+            if not found.isEmpty():
+                links = links.unionByName(found)
+                component = checkpointed(connected_components(links))
             release(spark)
-        found = checkpointed(verify(docs, by_class, _remaining(lists, component), size).select("a", "b"))
-        if not found.isEmpty():
-            component = checkpointed(connected_components(links.unionByName(found)))
     joined = by_class.join(component.withColumnRenamed("node", "sid"), "sid", "left").withColumn("component", F.coalesce("component", "sid"))
     smallest = joined.groupBy("component").agg(F.min("first").alias("component_id"))
     classes = joined.join(smallest, "component").select("sid", "component_id")
@@ -352,32 +436,35 @@ def near_duplicates(docs: DataFrame, size: int = SIZE) -> DataFrame:
     return members.join(classes, "sid", "left").select("doc_id", F.col("n").cast("bigint").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"))
 
 
-def _with_component(lists: DataFrame, component: DataFrame | None) -> DataFrame:
-    if component is None:
-        return lists.withColumn("c", F.col("sid"))
+def _with_component(lists: DataFrame, component: DataFrame) -> DataFrame:
     return lists.join(component.withColumnRenamed("node", "sid"), "sid", "left").withColumn("c", F.coalesce("component", "sid")).drop("component")
 
 
-def _neighbours(lists: DataFrame, component: DataFrame | None) -> DataFrame:
+def _neighbours(lists: DataFrame, component: DataFrame) -> DataFrame:
     """Each class's most often proposed partner before and after it in size order, among list neighbours in other components."""
-    within = Window.partitionBy("h").orderBy("n", "sid")
-    near = _with_component(lists, component).select("sid", "n", "c", *[F.lead(x).over(within).alias(f"next_{x}") for x in ("sid", "n", "c")])
-    near = near.where((F.col("c") != F.col("next_c")) & (F.col("n") * 100 >= PERCENT * F.col("next_n")))
-    pairs = near.groupBy(F.col("sid").alias("a"), F.col("next_sid").alias("b")).agg(F.count(F.lit(1)).alias("times"))
+    within = Window.partitionBy("h", "salt").orderBy("n", "sid")
+    near = _with_component(lists, component).select("sid", "n", "pos", "c", *[F.lead(x).over(within).alias(f"next_{x}") for x in ("sid", "n", "pos", "c")])
+    near = near.where((F.col("c") != F.col("next_c")) & _allowed("n", "pos", "next_n", "next_pos"))
+    pairs = near.groupBy(F.col("sid").alias("a"), F.col("next_sid").alias("b")).agg(F.count(F.lit(1)).alias("times"), F.first("n").alias("na"), F.first("next_n").alias("nb"))
     pairs = checkpointed(pairs)
-    forward = pairs.groupBy("a").agg(F.max_by("b", F.struct("times", "b")).alias("b"))
-    backward = pairs.groupBy("b").agg(F.max_by("a", F.struct("times", "a")).alias("a")).select("a", "b")
+    forward = pairs.groupBy("a").agg(F.max_by(F.struct("b", "na", "nb"), F.struct("times", "b")).alias("x")).select("a", "x.*")
+    backward = pairs.groupBy("b").agg(F.max_by(F.struct("a", "na", "nb"), F.struct("times", "a")).alias("x")).select("x.a", "b", "x.na", "x.nb")
     return forward.union(backward).distinct()
 
 
-def _remaining(lists: DataFrame, component: DataFrame | None) -> DataFrame:
+def _allowed(n_x: str, pos_x: str, n_y: str, pos_y: str) -> Column:
+    """Length and position bounds of a pair that shares an n-gram, the smaller set first."""
+    least = F.ceil(F.lit(PERCENT) * (F.col(n_x) + F.col(n_y)) / F.lit(100 + PERCENT))  # overlap that the pair needs
+    after = F.least(F.col(n_x) - F.col(pos_x), F.col(n_y) - F.col(pos_y))  # the shared n-gram and what can follow it
+    return (F.col(n_x) * 100 >= PERCENT * F.col(n_y)) & (after >= least)
+
+
+def _remaining(lists: DataFrame, component: DataFrame) -> DataFrame:
     """All pairs of one list in different components that the length and position bounds allow."""
     tagged = _with_component(lists, component)
     mixed = tagged.groupBy("h").agg(F.min("c").alias("lo"), F.max("c").alias("hi")).where("lo <> hi").select("h")
     rows = tagged.join(mixed, "h", "left_semi").dropDuplicates(["h", "sid"])
     x, y = rows.select("h", *[F.col(k).alias(f"{k}_x") for k in ("sid", "n", "pos", "c")]), rows.select("h", *[F.col(k).alias(f"{k}_y") for k in ("sid", "n", "pos", "c")])
-    least = F.ceil(F.lit(PERCENT) * (F.col("n_x") + F.col("n_y")) / F.lit(100 + PERCENT))  # overlap that the pair needs
-    after = F.least(F.col("n_x") - F.col("pos_x"), F.col("n_y") - F.col("pos_y"))  # the shared n-gram and what can follow it
     ordered = (F.col("n_x") < F.col("n_y")) | (F.col("n_x") == F.col("n_y")) & (F.col("sid_x") < F.col("sid_y"))
-    kept = x.join(y, "h").where(ordered & (F.col("c_x") != F.col("c_y")) & (F.col("n_x") * 100 >= PERCENT * F.col("n_y")) & (after >= least))
-    return kept.select(F.col("sid_x").alias("a"), F.col("sid_y").alias("b")).distinct()
+    kept = x.join(y, "h").where(ordered & (F.col("c_x") != F.col("c_y")) & _allowed("n_x", "pos_x", "n_y", "pos_y"))
+    return kept.select(F.col("sid_x").alias("a"), F.col("sid_y").alias("b"), F.col("n_x").alias("na"), F.col("n_y").alias("nb")).distinct()
