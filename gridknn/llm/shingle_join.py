@@ -11,12 +11,13 @@ counts are summed per pair.
 2. Two sets of similarity t or more share an n-gram among the first (1 - t) share of each (the prefix).  Prefix n-grams are
    shuffled by n-gram and sorted by set size; n-grams of one class only fall away.  N-grams that the counts show to be hot are salted
    by class for everything that needs order within a list.
-3. Every class goes to the longest list it stands in.  Stretches of ``HOME_ROWS`` classes of a list meet in memory, head fragments first: a
-   maximum spanning forest by the heads' similarity names the pairs to count in the other fragments, at most one a class.
-4. A round proposes, in each n-gram's list, neighbours in size order that are not connected yet, and keeps each class's most often
-   proposed partner on either side.  So a group of near copies costs about one verification a member, not one a pair.
-5. A last round takes every remaining pair of a list that lies in different components and passes the length and position bounds:
-   no link is lost.
+3. Every class goes to the longest list it stands in, its home.  Stretches of ``HOME_ROWS`` classes of a home meet: their fragments
+   arrive one after the other, the partial overlaps of a fragment are counted for all open pairs at once, as a product of incidence matrices, and added
+   up; pairs that could not reach their least overlap even if all fragments to come agreed are closed.  A spanning
+   forest of the links leaves the task, never a row a pair.
+4. Stretches of one home that follow one another meet likewise, which joins the stretches of a large group of near copies.
+5. Pairs that share a list, lie in different components and have not met (other homes, other stretches): one of the two visits the
+   other's stretch, in blocks, as hosts and visitors meet.  No link is lost, and no pair is named before it is counted.
 
 Hashes of n-grams and sets have 64 bits; sets are told apart by hash and size.
 
@@ -27,7 +28,7 @@ rows and copies fall in one class; a null key forms rows of its own class as any
 from __future__ import annotations
 
 import zlib
-from collections.abc import Callable, Iterator
+from collections.abc import Iterator
 from typing import NamedTuple
 
 import numpy as np
@@ -44,8 +45,6 @@ SIZE, PERCENT = 5, 75
 SKETCH_BITS = 20
 FRAGMENTS, HEAD = 7, 0.25
 FILTER_BITS = 24
-#: Rounds of proposals before all remaining pairs are verified; only a matter of speed.
-ROUNDS = 1
 #: Classes and n-grams of a list that one task links in memory; longer lists go in stretches.
 HOME_ROWS, HOME_GRAMS = 1024, 4_000_000
 #: An n-gram whose cell counts this many more than four mean cells is salted, by so many rows a salt.
@@ -145,7 +144,7 @@ def _counts(raw: bytes) -> np.ndarray:
     return np.frombuffer(raw, np.uint32 if len(raw) == 4 << SKETCH_BITS else np.uint64)
 
 
-POSTINGS = "h bigint, salt int, sid bigint, n int, pos int"
+POSTINGS = "h bigint, salt int, sid bigint, n int"
 
 
 def _postings(docs: DataFrame, order: Order, size: int) -> DataFrame:
@@ -167,7 +166,7 @@ def _postings(docs: DataFrame, order: Order, size: int) -> DataFrame:
                     h, sizes = np.concatenate([f for f, _, _ in found]), [len(f) for f, _, _ in found]
                     sid = np.repeat(np.array([s for _, s, _ in found], np.int64), sizes)
                     salt = ((sid >> 7) % order.salts[order.cells(h)]).astype(np.int32)
-                    yield _batch(POSTINGS, h.view(np.int64), salt, sid, np.repeat(np.array([n for _, _, n in found], np.int32), sizes), np.concatenate([np.arange(n, dtype=np.int32) for n in sizes]))
+                    yield _batch(POSTINGS, h.view(np.int64), salt, sid, np.repeat(np.array([n for _, _, n in found], np.int32), sizes))
 
     return docs.select("text").mapInArrow(tidy(run), POSTINGS)
 
@@ -183,7 +182,7 @@ def _lists(docs: DataFrame, order: Order, size: int) -> DataFrame:
             h, sid = (batch.column(c).to_numpy().view(np.uint64) for c in ("h", "sid"))
             other = lambda c: batch.column(c).is_valid().to_numpy(zero_copy_only=False) & (batch.column(c).fill_null(0).to_numpy().view(np.uint64) != sid)  # noqa: E731, B023
             wanted = other("_before") | other("_after") | hot.value[(h >> np.uint64(64 - SKETCH_BITS)).view(np.int64)]
-            yield pa.RecordBatch.from_arrays([batch.column(i).filter(pa.array(wanted)) for i in range(5)], names=batch.schema.names[:5])
+            yield pa.RecordBatch.from_arrays([batch.column(i).filter(pa.array(wanted)) for i in range(4)], names=batch.schema.names[:4])
 
     if not (order.salts > 1).any():
         return postings.where((F.col("_before") != F.col("sid")) | (F.col("_after") != F.col("sid"))).drop("_before", "_after")
@@ -220,17 +219,17 @@ def _filter_of(ids: DataFrame) -> np.ndarray:
     return total
 
 
-def _fragments(docs: DataFrame, order: Order, wanted: DataFrame, tags: str, size: int, pick: Callable[[int], bool]) -> DataFrame:
-    """(sid, n, frag, part, tags): the wanted classes' sets, cut by the pivots, as far as ``pick`` takes a fragment.
+def _fragments(docs: DataFrame, order: Order, wanted: DataFrame, tags: str, size: int) -> DataFrame:
+    """(sid, n, frag, part, tags): the wanted classes' sets, cut by the pivots; empty fragments are left out but for the head.
 
-    ``wanted`` has one row (key, sid, tags) a class, ``key`` being that of one of its documents.  A bit filter keeps the texts of most other
+    ``wanted`` has rows (key, sid, tags), ``key`` being that of one of the class's documents.  A bit filter keeps the texts of most other
     documents from moving; only texts move here, which compress, and sets leave the task in fragments.
     """
     wanted = checkpointed(wanted)
     passes = docs.sparkSession.sparkContext.broadcast(_filter_of(wanted.select("key")))
     shared = docs.sparkSession.sparkContext.broadcast(order)
-    names = [t.split(" ")[0] for t in tags.split(", ")] if tags else []
-    schema = "sid bigint, n int, frag int, part binary" + (", " + tags if tags else "")
+    names = [t.split(" ")[0] for t in tags.split(", ")]
+    schema = f"sid bigint, n int, frag int, part binary, {tags}"
     mask = (1 << FILTER_BITS) - 1
 
     def let_pass(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -244,7 +243,7 @@ def _fragments(docs: DataFrame, order: Order, wanted: DataFrame, tags: str, size
             for first, sets in shingle_sets(batch.column(0), size):
                 rows = [
                     (sids[i], len(h), f, part.tobytes(), i)
-                    for i, h in enumerate(sets, first) if len(h) and _set_hash(h) == sids[i] for f, part in enumerate(order.cut(h)) if pick(f) and len(part)
+                    for i, h in enumerate(sets, first) if len(h) and _set_hash(h) == sids[i] for f, part in enumerate(order.cut(h)) if len(part) or f == 0
                 ]
                 if rows:
                     *columns, at = zip(*rows, strict=True)
@@ -254,153 +253,195 @@ def _fragments(docs: DataFrame, order: Order, wanted: DataFrame, tags: str, size
     return texts.join(wanted, "key").select("text", "sid", *names).mapInArrow(tidy(run), schema)
 
 
-STRETCH = ["h", "salt", "chunk"]
-PROPOSED = "h bigint, salt int, chunk int, a bigint, b bigint, na int, nb int, both bigint"
-
-
-def spanning_pairs(n: np.ndarray, heads: list[np.ndarray]) -> list[tuple[int, int, int]]:
-    """Pairs (i, j, overlap of the heads) of a maximum spanning forest by the heads' similarity, among pairs that could still reach their least overlap."""
-    m, size = len(n), np.array([len(h) for h in heads])
-    grams, column = np.unique(np.concatenate(heads), return_inverse=True)
-    row = np.repeat(np.arange(m), size)
-    shared = np.bincount(column, minlength=len(grams)) > 1
-    place = np.cumsum(shared) - 1
-    keep = shared[column]
+GROUP = ["g", "stretch", "block"]
+TAGS = "g bigint, stretch bigint, block int, visits int"
+SMALL = 6
+
+
+def partial_overlaps(own: list[np.ndarray], other: list[np.ndarray] | None, open_: np.ndarray) -> np.ndarray:
+    """Overlap in one fragment of each open pair of two lists of sets, or of one list with itself."""
+    sets = own if other is None else own + other
+    m, shift = len(own), 0 if other is None else len(own)
+    both = np.zeros(open_.shape, np.float64)
+    if open_.sum() <= SMALL:
+        for i, j in zip(*np.nonzero(open_), strict=True):
+            both[i, j] = len(np.intersect1d(sets[i], sets[j + shift], assume_unique=True))
+        return both
+    # Only sets that are in an open pair, and n-grams that two of them hold.
+    use = open_.any(1) | (open_.any(0) if other is None else False)
+    use = use if other is None else np.concatenate([use, open_.any(0)])
+    row = np.repeat(np.flatnonzero(use), [len(sets[i]) for i in np.flatnonzero(use)])
+    if not len(row):
+        return both
+    _, column, times = np.unique(np.concatenate([sets[i] for i in np.flatnonzero(use)]), return_inverse=True, return_counts=True)
+    keep, place = (times > 1)[column], np.cumsum(times > 1) - 1
     row, column = row[keep], place[column[keep]]
     by_column = np.argsort(column, kind="stable")
     row, column = row[by_column], column[by_column]
-    both = np.zeros((m, m), np.float32)
-    for low in range(0, int(shared.sum()), COLUMNS):
+    for low in range(0, int((times > 1).sum()), COLUMNS):
         a, b = np.searchsorted(column, (low, low + COLUMNS))
-        block = np.zeros((m, COLUMNS), np.float32)
+        block = np.zeros((len(sets), COLUMNS), np.float32)
         block[row[a:b], column[a:b] - low] = 1
-        both += block @ block.T
-    at_best = both + np.minimum((n - size)[:, None], (n - size)[None])
-    open_ = 100 * at_best >= PERCENT * (n[:, None] + n[None] - at_best)
-    np.fill_diagonal(open_, False)
-    score = np.where(open_, both / np.maximum(1, size[:, None] + size[None] - both), -1.0)
-    # Prim's algorithm; a tree ends where no open pair leads on.
-    out, best, via, left = [], np.full(m, -1.0), np.full(m, -1), np.ones(m, bool)
-    for _ in range(m):
-        i = int(np.argmax(np.where(left, best, -2.0)))
-        left[i] = False
-        if best[i] >= 0:
-            out.append((int(via[i]), i, int(both[via[i], i])))
-        closer = left & (score[i] > best)
-        best[closer], via[closer] = score[i][closer], i
+        both += block[:m] @ block[shift:].T
+    return both
+
+
+def spanning(linked: np.ndarray, one_list: bool) -> list[tuple[int, int]]:
+    """Pairs (i, j) of a spanning forest of the graph that a matrix of links gives."""
+    out, seen_i, seen_j = [], np.zeros(linked.shape[0], bool), np.zeros(linked.shape[1], bool)
+    if one_list:
+        linked, seen_j = linked | linked.T, seen_i
+    for first in np.flatnonzero(linked.any(1)):
+        if seen_i[first]:
+            continue
+        seen_i[first] = True
+        todo = [(int(first), True)]
+        while todo:
+            at, is_row = todo.pop()
+            new = np.flatnonzero((linked[at] & ~seen_j) if is_row else (linked[:, at] & ~seen_i))
+            (seen_j if is_row else seen_i)[new] = True
+            out += [(at, int(x)) if is_row else (int(x), at) for x in new]
+            todo += [(int(x), one_list or not is_row) for x in new]
     return out
 
 
-def _propose(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Proposals of each stretch (rows of equal h, salt and chunk, which come together) from its head fragments."""
-    key, held = None, {}
-
-    def close() -> Iterator[pa.RecordBatch]:
-        if len(held) > 1:
-            sids, n = list(held), np.array([x for x, _ in held.values()])
-            if pairs := spanning_pairs(n, [np.frombuffer(p, np.uint64) for _, p in held.values()]):
-                a, b = ([p[i] for p in pairs] for i in (0, 1))
-                yield _batch(PROPOSED, *([k] * len(pairs) for k in key), [sids[i] for i in a], [sids[i] for i in b], n[a].astype(np.int32), n[b].astype(np.int32), [p[2] for p in pairs])
+class _Meeting:
+    """A stretch's classes, or hosts and visitors: partial overlaps are added up fragment by fragment until no pair can still reach its least overlap."""
+
+    def __init__(self):
+        self.sids: tuple[list, list] = ([], [])
+        self.n: tuple[list, list] = ([], [])
+        self.at: dict = {}
+        self.frag, self.parts, self.sum = 0, {}, None
+
+    def add(self, visits: int, sid: int, n: int, frag: int, part: bytes) -> None:
+        if frag != self.frag:
+            self.count()
+            self.frag = frag
+        if self.sum is not None and not self.open.any():
+            return
+        if frag == 0:
+            if (visits, sid) in self.at:
+                return
+            self.at[visits, sid] = len(self.sids[visits])
+            self.sids[visits].append(sid)
+            self.n[visits].append(n)
+        if (visits, sid) in self.at:
+            self.parts[visits, self.at[visits, sid]] = np.frombuffer(part, np.uint64)
+
+    def count(self) -> None:
+        """Add the fragment that is complete."""
+        alone, none = not self.sids[1], np.zeros(0, np.uint64)
+        if self.sum is None:
+            na, nb = np.array(self.n[0], float), np.array(self.n[0] if alone else self.n[1], float)
+            self.least = np.ceil(PERCENT * (na[:, None] + nb[None]) / (100 + PERCENT))
+            self.sum, self.left = np.zeros(self.least.shape), (na, nb)
+            self.open = 100 * np.minimum(na[:, None], nb[None]) >= PERCENT * np.maximum(na[:, None], nb[None])
+            if alone:
+                self.open &= np.triu(np.ones(self.open.shape, bool), 1)
+        if self.open.any():
+            own, other = ([self.parts.get((v, i), none) for i in range(len(self.sids[v]))] for v in (0, 1))
+            self.sum += partial_overlaps(own, None if alone else other, self.open)
+            self.left = tuple(x - np.array([len(p) for p in s], float) for x, s in zip(self.left, (own, own if alone else other), strict=True))
+            self.open &= self.sum + np.minimum(self.left[0][:, None], self.left[1][None]) >= self.least
+        self.parts = {}
+
+    def links(self) -> list[tuple[int, int]]:
+        if not self.sids[0]:
+            return []
+        self.count()
+        other = self.sids[1] or self.sids[0]
+        return [(self.sids[0][i], other[j]) for i, j in spanning(self.open, not self.sids[1])]
+
+
+def _link_groups(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Links of each group (rows of equal g, stretch and block come together, in the order of the fragments)."""
+    key, meeting, links = None, _Meeting(), []
+
+    def flush() -> pa.RecordBatch:
+        out = _batch("a bigint, b bigint", [a for a, _ in links], [b for _, b in links])
+        links.clear()
+        return out
 
     for batch in batches:
-        for *at, sid, n, part in zip(*(batch.column(c).to_pylist() for c in (*STRETCH, "sid", "n", "part")), strict=True):
-            if tuple(at) != key:
-                if key is not None:
-                    yield from close()
-                key, held = tuple(at), {}
-            held[sid] = (n, part)
-    if key is not None:
-        yield from close()
+        for g, stretch, block, visits, sid, n, frag, part in zip(*(batch.column(c).to_pylist() for c in (*GROUP, "visits", "sid", "n", "frag", "part")), strict=True):
+            if (g, stretch, block) != key:
+                links += meeting.links()
+                key, meeting = (g, stretch, block), _Meeting()
+            meeting.add(visits, sid, n, frag, part)
+        if links:
+            yield flush()
+    links += meeting.links()
+    if links:
+        yield flush()
+
+
+def _met(docs: DataFrame, order: Order, by_class: DataFrame, groups: DataFrame, size: int) -> DataFrame:
+    """Links (a, b) within groups of classes (sid, g, stretch, block, visits): of hosts (visits = 0) with visitors, or among hosts where none visit."""
+    parts = max(1, int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+    rows = _fragments(docs, order, groups.join(by_class.select("sid", "key"), "sid").select("key", "sid", *GROUP, "visits"), TAGS, size)
+    return rows.repartition(parts, *GROUP).sortWithinPartitions(*GROUP, "frag", "visits", "n", "sid").mapInArrow(tidy(_link_groups), "a bigint, b bigint")
 
 
-COUNTED = "a bigint, b bigint, na int, nb int, both bigint"
+def _stretches(rows: DataFrame, *by: str) -> Column:
+    """Number of the stretch of at most HOME_ROWS classes and some HOME_GRAMS n-grams in which a class stands, in size order."""
+    within = Window.partitionBy(*by).orderBy("n", "sid")
+    grams = F.sum(F.col("n").cast("bigint")).over(within.rowsBetween(Window.unboundedPreceding, 0))
+    return F.floor((F.row_number().over(within) - 1) / HOME_ROWS) + F.floor(grams / HOME_GRAMS)
 
 
-def _count_stretch(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Partial overlaps of a stretch's proposals in one fragment: the proposals come first, then the fragment of each class."""
-    key, pairs, parts = None, [], {}
+def _homes(lists: DataFrame) -> DataFrame:
+    """(sid, n, g, stretch): each class's longest list and its stretch there."""
+    length = F.count(F.lit(1)).over(Window.partitionBy("h", "salt"))
+    homes = lists.withColumn("length", length).groupBy("sid").agg(F.max_by(F.struct("h", "salt", "n"), F.struct("length", "h")).alias("home")).select("sid", F.col("home.h").alias("g"), "home.salt", "home.n")
+    return homes.withColumn("stretch", F.shiftleft(F.col("salt").cast("bigint"), 32) + _stretches(homes, "g", "salt")).select("sid", "n", "g", "stretch")
 
-    def close() -> Iterator[pa.RecordBatch]:
-        found = [(a, b, na, nb, len(np.intersect1d(parts[a], parts[b], assume_unique=True))) for a, b, na, nb in pairs if a in parts and b in parts]
-        if found:
-            yield _batch(COUNTED, *zip(*found, strict=True))
 
-    for batch in batches:
-        for *at, a, b, na, nb, part in zip(*(batch.column(c).to_pylist() for c in (*STRETCH, "frag", "a", "b", "na", "nb", "part")), strict=True):
-            if tuple(at) != key:
-                if key is not None:
-                    yield from close()
-                key, pairs, parts = tuple(at), [], {}
-            if part is None:
-                pairs.append((a, b, na, nb))
-            else:
-                parts[a] = np.frombuffer(part, np.uint64)
-    if key is not None:
-        yield from close()
+def _visiting(visits: DataFrame, hosts: DataFrame) -> DataFrame:
+    """Groups for visits (sid, n, g, stretch) to hosts (sid, g, stretch): visitors in blocks, the hosts with each block."""
+    visits = visits.withColumn("block", _stretches(visits, "g", "stretch").cast("int"))
+    blocks = visits.select(*GROUP).distinct()
+    return visits.select("sid", *GROUP, F.lit(1).alias("visits")).unionByName(hosts.join(blocks, ["g", "stretch"]).select("sid", *GROUP, F.lit(0).alias("visits")))
 
 
-def _similar() -> Column:
-    return F.col("both") * 100 >= PERCENT * (F.col("na") + F.col("nb") - F.col("both"))
+def _next_stretches(homes: DataFrame) -> DataFrame:
+    """Every stretch of a list visits the one after it, so that stretches of near copies hang together."""
+    places = homes.select("g", "stretch").distinct()
+    after = places.withColumn("to", F.lead("stretch").over(Window.partitionBy("g").orderBy("stretch"))).where("to is not null")
+    visits = homes.join(after, ["g", "stretch"]).select("sid", "n", "g", F.col("to").alias("stretch"))
+    return _visiting(visits, homes.join(after.select("g", F.col("to").alias("stretch")), ["g", "stretch"]).select("sid", "g", "stretch"))
 
 
-def _home_links(docs: DataFrame, order: Order, by_class: DataFrame, lists: DataFrame, size: int) -> DataFrame:
-    """Links (a, b) found where each class meets its longest list's stretch."""
-    parts = max(1, int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")))
-    length = F.count(F.lit(1)).over(Window.partitionBy("h", "salt"))
-    homes = lists.withColumn("length", length).groupBy("sid").agg(F.max_by(F.struct("h", "salt", "n"), F.struct("length", "h")).alias("home")).select("sid", "home.*")
-    within = Window.partitionBy("h", "salt").orderBy("n", "sid")
-    place = F.floor((F.row_number().over(within) - 1) / HOME_ROWS) + F.floor(F.sum(F.col("n").cast("bigint")).over(within.rowsBetween(Window.unboundedPreceding, 0)) / HOME_GRAMS)
-    homes = homes.withColumn("chunk", place.cast("int")).withColumn("_all", F.count(F.lit(1)).over(Window.partitionBy("h", "salt"))).where("_all > 1")
-    homes = checkpointed(homes.join(by_class.select("sid", "key"), "sid").select("key", "sid", *STRETCH))
-    tags = "h bigint, salt int, chunk int"
-    heads = _fragments(docs, order, homes, tags, size, lambda f: f == 0)
-    proposed = checkpointed(heads.repartition(parts, *STRETCH).sortWithinPartitions(*STRETCH, "n", "sid").mapInArrow(tidy(_propose), PROPOSED))
-    members = proposed.select(F.col("a").alias("sid")).union(proposed.select("b")).distinct()
-    rest = _fragments(docs, order, homes.join(members, "sid", "left_semi"), tags, size, lambda f: f > 0)
-    none = lambda kind: F.lit(None).cast(kind)
-    fragment = rest.select(*STRETCH, "frag", F.col("sid").alias("a"), none("bigint").alias("b"), none("int").alias("na"), none("int").alias("nb"), "part")
-    pairs = proposed.select(*STRETCH, F.explode(F.array(*map(F.lit, range(1, FRAGMENTS)))).alias("frag"), "a", "b", "na", "nb", none("binary").alias("part"))
-    stream = pairs.unionByName(fragment).withColumn("_kind", F.col("part").isNotNull()).repartition(parts, *STRETCH, "frag").sortWithinPartitions(*STRETCH, "frag", "_kind")
-    counted = stream.drop("_kind").mapInArrow(tidy(_count_stretch), COUNTED)
-    summed = counted.unionByName(proposed.select("a", "b", "na", "nb", "both")).groupBy("a", "b", "na", "nb").agg(F.sum("both").alias("both"))
-    return summed.where(_similar()).select("a", "b")
-
-
-def _overlaps(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Overlap of each pair in one fragment, and how many n-grams of each side it holds."""
-    empty = np.zeros(0, np.uint64)
-    for batch in batches:
-        cols = [
-            tuple(empty if p is None else np.frombuffer(p, np.uint64) for p in both)
-            for both in zip(batch.column("part_a").to_pylist(), batch.column("part_b").to_pylist(), strict=True)
-        ]
-        counts = [[len(np.intersect1d(x, y, assume_unique=True)) for x, y in cols], [len(x) for x, _ in cols], [len(y) for _, y in cols]]
-        yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in ("a", "b", "na", "nb")), *(pa.array(c, pa.int64()) for c in counts)], names=["a", "b", "na", "nb", "both", "la", "lb"])
-
-
-def _partial(docs: DataFrame, order: Order, by_class: DataFrame, pairs: DataFrame, frags: range, size: int) -> DataFrame:
-    """Overlaps of the pairs (a, b, na, nb) summed over some fragments: a, b, na, nb, both, la, lb."""
-    sids = pairs.select(F.col("a").alias("sid")).union(pairs.select("b")).distinct()
-    parts = _fragments(docs, order, by_class.join(sids, "sid").select("key", "sid"), "", size, lambda f: f in frags).groupBy("sid", "frag").agg(F.first("part").alias("part"))
-    wanted = pairs.select("a", "b", "na", "nb", F.explode(F.array(*map(F.lit, frags))).alias("frag"))
-    # A set may hold nothing in a fragment.
-    left = wanted.join(parts.select(F.col("sid").alias("a"), "frag", F.col("part").alias("part_a")), ["a", "frag"], "left")
-    both = left.join(parts.select(F.col("sid").alias("b"), "frag", F.col("part").alias("part_b")), ["b", "frag"], "left")
-    partial = both.select("a", "b", "na", "nb", "part_a", "part_b").mapInArrow(tidy(_overlaps), "a bigint, b bigint, na int, nb int, both bigint, la bigint, lb bigint")
-    return partial.groupBy("a", "b", "na", "nb").agg(*[F.sum(c).alias(c) for c in ("both", "la", "lb")])
-
-
-def verify(docs: DataFrame, order: Order, by_class: DataFrame, pairs: DataFrame, size: int = SIZE) -> DataFrame:
-    """The pairs (a, b) of set hashes, given with their sizes (na, nb), that are similar enough.
-
-    The heads go alone: pairs that could not reach their least overlap even if all the rest agreed end there, before the
-    other fragments of their sets are sent.
+def _remaining(lists: DataFrame, homes: DataFrame, component: DataFrame) -> DataFrame:
+    """Groups for all pairs that share a list, lie in different components and have not met.
+
+    Within a list of homes, classes outside its largest component visit the other stretches.  In other lists, classes visit those stretches
+    whose classes stand there, those of the most frequent home being hosts.  So no pair of a list is named alone.
     """
-    at_best = F.col("both") + F.least(F.col("na") - F.col("la"), F.col("nb") - F.col("lb"))
-    head = _partial(docs, order, by_class, pairs, range(1), size)
-    open_ = checkpointed(head.where(at_best * 100 >= PERCENT * (F.col("na") + F.col("nb") - at_best)).select("a", "b", "na", "nb", F.col("both").alias("so_far")))
-    rest = _partial(docs, order, by_class, open_.drop("so_far"), range(1, FRAGMENTS), size)
-    return rest.join(open_.select("a", "b", "so_far"), ["a", "b"]).withColumn("both", F.col("both") + F.col("so_far")).where(_similar()).select("a", "b")
+    tagged = checkpointed(homes.join(component.withColumnRenamed("node", "sid"), "sid", "left").withColumn("c", F.coalesce("component", "sid")).drop("component"))
+    span = [F.min("n").alias("low"), F.max("n").alias("high"), F.min("c").alias("c_low"), F.max("c").alias("c_high")]
+    useful = (F.col("n") * 100 >= PERCENT * F.col("low")) & (F.col("high") * 100 >= PERCENT * F.col("n")) & ((F.col("c_low") != F.col("c")) | (F.col("c_high") != F.col("c")))
+
+    # Stretches of one home list.
+    places = tagged.groupBy("g", "stretch").agg(*span)
+    several = places.groupBy("g").agg(F.count(F.lit(1)).alias("k"), F.min("c_low").alias("lo"), F.max("c_high").alias("hi")).where("k > 1 and lo <> hi").select("g")
+    largest = tagged.join(several, "g").groupBy("g", "c").count().groupBy("g").agg(F.max_by("c", F.struct("count", "c")).alias("most"))
+    strays = tagged.join(largest, "g").where("c <> most").select("sid", "n", "c", "g", F.col("stretch").alias("own"))
+    inner = strays.join(places.join(several, "g"), "g").where((F.col("own") != F.col("stretch")) & useful).select("sid", "n", "g", "stretch")
+    inner_hosts = tagged.join(inner.select("g", "stretch").distinct(), ["g", "stretch"]).select("sid", "g", "stretch")
+
+    # Lists that classes of several homes share.
+    rows = lists.select("h", "sid").join(tagged, "sid")
+    mixed = rows.groupBy("h").agg(F.min("g").alias("g_lo"), F.max("g").alias("g_hi"), F.min("c").alias("c_lo"), F.max("c").alias("c_hi")).where("g_lo <> g_hi and c_lo <> c_hi").select("h")
+    rows = checkpointed(rows.join(mixed, "h", "left_semi").distinct())
+    main = rows.groupBy("h", "g").count().groupBy("h").agg(F.max_by("g", F.struct("count", "g")).alias("main"))
+    there = rows.groupBy("h", "g", "stretch").agg(*span)
+    guests = rows.join(main, "h").where("g <> main").select("h", "sid", "n", "c", "main", F.col("g").alias("own"))
+    calls = guests.join(there, "h").where((F.col("own") != F.col("g")) & ((F.col("g") == F.col("main")) | (F.col("g") > F.col("own"))) & useful)
+    calls = checkpointed(calls.select("h", "sid", "n", "g", "stretch"))
+    outer_hosts = rows.join(calls.select("h", "g", "stretch").distinct(), ["h", "g", "stretch"], "left_semi").select("sid", "g", "stretch")
+    visits = calls.select("sid", "n", "g", "stretch").union(inner).distinct()
+    return _visiting(visits, outer_hosts.union(inner_hosts).distinct())
 
 
 def near_duplicates(docs: DataFrame, size: int = SIZE) -> DataFrame:
@@ -417,54 +458,20 @@ def near_duplicates(docs: DataFrame, size: int = SIZE) -> DataFrame:
         _lists(docs, order, size).write.parquet(f"{path}/lists")
         lists = spark.read.parquet(f"{path}/lists")
         release(spark)
-        links = checkpointed(_home_links(docs, order, by_class, lists, size))
+        homes = checkpointed(_homes(lists))
+        several = F.count(F.lit(1)).over(Window.partitionBy("g", "stretch"))
+        groups = homes.withColumn("_all", several).where("_all > 1").select("sid", "g", "stretch", F.lit(0).alias("block"), F.lit(0).alias("visits"))
+        links = checkpointed(_met(docs, order, by_class, groups, size))
         component = checkpointed(connected_components(links))
         release(spark)
-        for propose in [_neighbours] * ROUNDS + [_remaining]:
-            pairs = checkpointed(propose(lists, component))
-            if pairs.isEmpty():
-                continue
-            found = checkpointed(verify(docs, order, by_class, pairs, size))
-            if not found.isEmpty():
-                links = links.unionByName(found)
+        for rest in (lambda: _next_stretches(homes), lambda: _remaining(lists, homes, component)):
+            groups = checkpointed(rest())
+            if not groups.isEmpty():
+                links = links.unionByName(checkpointed(_met(docs, order, by_class, groups, size)))
                 component = checkpointed(connected_components(links))
-            release(spark)
+                release(spark)
     joined = by_class.join(component.withColumnRenamed("node", "sid"), "sid", "left").withColumn("component", F.coalesce("component", "sid"))
     smallest = joined.groupBy("component").agg(F.min("first").alias("component_id"))
     classes = joined.join(smallest, "component").select("sid", "component_id")
     # A hot class is a hot key on the documents' side only; the class side has one row a key.
     return members.join(classes, "sid", "left").select("doc_id", F.col("n").cast("bigint").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"))
-
-
-def _with_component(lists: DataFrame, component: DataFrame) -> DataFrame:
-    return lists.join(component.withColumnRenamed("node", "sid"), "sid", "left").withColumn("c", F.coalesce("component", "sid")).drop("component")
-
-
-def _neighbours(lists: DataFrame, component: DataFrame) -> DataFrame:
-    """Each class's most often proposed partner before and after it in size order, among list neighbours in other components."""
-    within = Window.partitionBy("h", "salt").orderBy("n", "sid")
-    near = _with_component(lists, component).select("sid", "n", "pos", "c", *[F.lead(x).over(within).alias(f"next_{x}") for x in ("sid", "n", "pos", "c")])
-    near = near.where((F.col("c") != F.col("next_c")) & _allowed("n", "pos", "next_n", "next_pos"))
-    pairs = near.groupBy(F.col("sid").alias("a"), F.col("next_sid").alias("b")).agg(F.count(F.lit(1)).alias("times"), F.first("n").alias("na"), F.first("next_n").alias("nb"))
-    pairs = checkpointed(pairs)
-    forward = pairs.groupBy("a").agg(F.max_by(F.struct("b", "na", "nb"), F.struct("times", "b")).alias("x")).select("a", "x.*")
-    backward = pairs.groupBy("b").agg(F.max_by(F.struct("a", "na", "nb"), F.struct("times", "a")).alias("x")).select("x.a", "b", "x.na", "x.nb")
-    return forward.union(backward).distinct()
-
-
-def _allowed(n_x: str, pos_x: str, n_y: str, pos_y: str) -> Column:
-    """Length and position bounds of a pair that shares an n-gram, the smaller set first."""
-    least = F.ceil(F.lit(PERCENT) * (F.col(n_x) + F.col(n_y)) / F.lit(100 + PERCENT))  # overlap that the pair needs
-    after = F.least(F.col(n_x) - F.col(pos_x), F.col(n_y) - F.col(pos_y))  # the shared n-gram and what can follow it
-    return (F.col(n_x) * 100 >= PERCENT * F.col(n_y)) & (after >= least)
-
-
-def _remaining(lists: DataFrame, component: DataFrame) -> DataFrame:
-    """All pairs of one list in different components that the length and position bounds allow."""
-    tagged = _with_component(lists, component)
-    mixed = tagged.groupBy("h").agg(F.min("c").alias("lo"), F.max("c").alias("hi")).where("lo <> hi").select("h")
-    rows = tagged.join(mixed, "h", "left_semi").dropDuplicates(["h", "sid"])
-    x, y = rows.select("h", *[F.col(k).alias(f"{k}_x") for k in ("sid", "n", "pos", "c")]), rows.select("h", *[F.col(k).alias(f"{k}_y") for k in ("sid", "n", "pos", "c")])
-    ordered = (F.col("n_x") < F.col("n_y")) | (F.col("n_x") == F.col("n_y")) & (F.col("sid_x") < F.col("sid_y"))
-    kept = x.join(y, "h").where(ordered & (F.col("c_x") != F.col("c_y")) & _allowed("n_x", "pos_x", "n_y", "pos_y"))
-    return kept.select(F.col("sid_x").alias("a"), F.col("sid_y").alias("b"), F.col("n_x").alias("na"), F.col("n_y").alias("nb")).distinct()

@@ -46,9 +46,9 @@ def components(docs):
     return root, {d: len(s) for d, s in sets.items()}
 
 
-def test_near_duplicates(spark):
-    rng, docs = random.Random(4), []
-    for base in range(12):
+def near_copies(seed=4, bases=12):
+    rng, docs = random.Random(seed), []
+    for base in range(bases):
         words = sentences(rng, 8).split()
         docs.append((len(docs), " ".join(words)))
         for _ in range(rng.randrange(6)):
@@ -56,6 +56,11 @@ def test_near_duplicates(spark):
             for _ in range(rng.randrange(4)):
                 w[rng.randrange(len(w))] = rng.choice(["new", "words", "here"])
             docs.append((len(docs), " ".join(w).upper() if rng.random() < 0.2 else " ".join(w)))
+    return docs
+
+
+def test_near_duplicates(spark):
+    docs = near_copies()
     docs += [(500, None), (501, ""), (502, " \n"), (503, "One two"), (504, "one TWO"), (505, "one two three four five"), (506, "É É É")]
     df = spark.createDataFrame(docs, "doc_id bigint, text string")
     got = {r.doc_id: (r.component_id, r.n_shingles) for r in shingle_join.near_duplicates(df).collect()}
@@ -63,6 +68,34 @@ def test_near_duplicates(spark):
     assert got == {d: (root[d], sizes[d]) for d, _ in docs}
 
 
+@pytest.mark.parametrize(("rows", "hot"), [(2, 1 << 20), (2, 3), (1, 2), (1024, 2)])
+def test_no_link_is_lost_between_stretches(spark, monkeypatch, rows, hot):
+    """Copies of one text that are less and less alike, in stretches and salts of a few classes."""
+    monkeypatch.setattr(shingle_join, "HOME_ROWS", rows)
+    monkeypatch.setattr(shingle_join, "HOT_ROWS", hot)
+    rng = random.Random(rows + hot)
+    words = [f"w{i}" for i in range(90)]
+    docs = near_copies(7, 5)
+    for i in range(25):
+        w = list(words)
+        for _ in range(rng.randrange(1, 5)):
+            w[rng.randrange(len(w))] = f"x{rng.randrange(40)}"
+        docs.append((100 + i, " ".join(w[rng.randrange(8):])))
+    df = spark.createDataFrame(docs, "doc_id bigint, text string").repartition(3)
+    root, _ = components(docs)
+    assert {r.doc_id: r.component_id for r in shingle_join.near_duplicates(df).collect()} == {d: root[d] for d, _ in docs}
+
+
+def test_partial_overlaps_add_up():
+    rng = np.random.default_rng(3)
+    for m in (2, 9, 40):
+        sets = [np.unique(rng.integers(0, 60, rng.integers(0, 40)).astype(np.uint64)) for _ in range(m)]
+        open_ = np.triu(np.ones((m, m), bool), 1)
+        want = np.array([[len(np.intersect1d(x, y)) for y in sets] for x in sets])
+        assert (shingle_join.partial_overlaps(sets, None, open_)[open_] == want[open_]).all()
+        assert (shingle_join.partial_overlaps(sets[: m // 2], sets[m // 2 :], np.ones((m // 2, m - m // 2), bool)) == want[: m // 2, m // 2 :]).all()
+
+
 def test_near_duplicates_edges(odd, empty):
     assert shingle_join.near_duplicates(empty).count() == 0
     assert shingle_join.near_duplicates(odd).count() == len(ODD)
