@@ -144,7 +144,8 @@ def _counts(raw: bytes) -> np.ndarray:
     return np.frombuffer(raw, np.uint32 if len(raw) == 4 << SKETCH_BITS else np.uint64)
 
 
-POSTINGS = "h bigint, salt int, sid bigint, n int"
+#: A posting's place: set size in the upper half, place of the n-gram in the set's order in the lower.
+POSTINGS = "h bigint, salt int, sid bigint, place bigint"
 
 
 def _postings(docs: DataFrame, order: Order, size: int) -> DataFrame:
@@ -166,14 +167,14 @@ def _postings(docs: DataFrame, order: Order, size: int) -> DataFrame:
                     h, sizes = np.concatenate([f for f, _, _ in found]), [len(f) for f, _, _ in found]
                     sid = np.repeat(np.array([s for _, s, _ in found], np.int64), sizes)
                     salt = ((sid >> 7) % order.salts[order.cells(h)]).astype(np.int32)
-                    yield _batch(POSTINGS, h.view(np.int64), salt, sid, np.repeat(np.array([n for _, _, n in found], np.int32), sizes))
+                    yield _batch(POSTINGS, h.view(np.int64), salt, sid, (np.repeat(np.array([n for _, _, n in found], np.int64), sizes) << 32) + np.concatenate([np.arange(n) for n in sizes]))
 
     return docs.select("text").mapInArrow(tidy(run), POSTINGS)
 
 
 def _lists(docs: DataFrame, order: Order, size: int) -> DataFrame:
     """Postings of n-grams that several classes share.  A salt of a hot n-gram may hold one class; it stays, since the n-gram's other salts may hold more."""
-    within = Window.partitionBy("h", "salt").orderBy("n", "sid")
+    within = Window.partitionBy("h", "salt").orderBy("place", "sid")
     postings = _postings(docs, order, size).withColumn("_before", F.lag("sid").over(within)).withColumn("_after", F.lead("sid").over(within))
     hot = docs.sparkSession.sparkContext.broadcast(order.salts > 1)
 
@@ -219,8 +220,8 @@ def _filter_of(ids: DataFrame) -> np.ndarray:
     return total
 
 
-def _fragments(docs: DataFrame, order: Order, wanted: DataFrame, tags: str, size: int) -> DataFrame:
-    """(sid, n, frag, part, tags): the wanted classes' sets, cut by the pivots; empty fragments are left out but for the head.
+def _fragments(docs: DataFrame, order: Order, wanted: DataFrame, tags: str, size: int, frags: range) -> DataFrame:
+    """(sid, n, frag, part, tags): some fragments of the wanted classes' sets, cut by the pivots; empty fragments are left out but for the head.
 
     ``wanted`` has rows (key, sid, tags), ``key`` being that of one of the class's documents.  A bit filter keeps the texts of most other
     documents from moving; only texts move here, which compress, and sets leave the task in fragments.
@@ -243,7 +244,7 @@ def _fragments(docs: DataFrame, order: Order, wanted: DataFrame, tags: str, size
             for first, sets in shingle_sets(batch.column(0), size):
                 rows = [
                     (sids[i], len(h), f, part.tobytes(), i)
-                    for i, h in enumerate(sets, first) if len(h) and _set_hash(h) == sids[i] for f, part in enumerate(order.cut(h)) if len(part) or f == 0
+                    for i, h in enumerate(sets, first) if len(h) and _set_hash(h) == sids[i] for f, part in enumerate(order.cut(h)) if f in frags and (len(part) or f == 0)
                 ]
                 if rows:
                     *columns, at = zip(*rows, strict=True)
@@ -346,41 +347,64 @@ class _Meeting:
             self.open &= self.sum + np.minimum(self.left[0][:, None], self.left[1][None]) >= self.least
         self.parts = {}
 
+    def members(self) -> list[tuple[int, int]]:
+        """(visits, sid) of the sets in open pairs."""
+        self.count()
+        if not self.sids[1]:
+            return [(0, self.sids[0][i]) for i in np.flatnonzero(self.open.any(0) | self.open.any(1))]
+        return [(v, self.sids[v][i]) for v in (0, 1) for i in np.flatnonzero(self.open.any(1 - v))]
+
     def links(self) -> list[tuple[int, int]]:
-        if not self.sids[0]:
-            return []
         self.count()
         other = self.sids[1] or self.sids[0]
         return [(self.sids[0][i], other[j]) for i, j in spanning(self.open, not self.sids[1])]
 
 
-def _link_groups(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Links of each group (rows of equal g, stretch and block come together, in the order of the fragments)."""
-    key, meeting, links = None, _Meeting(), []
-
-    def flush() -> pa.RecordBatch:
-        out = _batch("a bigint, b bigint", [a for a, _ in links], [b for _, b in links])
-        links.clear()
-        return out
-
+def _groups(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[tuple, _Meeting]]:
+    """Each group's key and meeting, when all its rows have come; rows of one group come together, in the order of the fragments."""
+    key, meeting = None, _Meeting()
     for batch in batches:
-        for g, stretch, block, visits, sid, n, frag, part in zip(*(batch.column(c).to_pylist() for c in (*GROUP, "visits", "sid", "n", "frag", "part")), strict=True):
-            if (g, stretch, block) != key:
-                links += meeting.links()
-                key, meeting = (g, stretch, block), _Meeting()
+        for *at, visits, sid, n, frag, part in zip(*(batch.column(c).to_pylist() for c in (*GROUP, "visits", "sid", "n", "frag", "part")), strict=True):
+            if at != key:
+                if key is not None:
+                    yield key, meeting
+                key, meeting = at, _Meeting()
             meeting.add(visits, sid, n, frag, part)
-        if links:
-            yield flush()
-    links += meeting.links()
-    if links:
-        yield flush()
+    if key is not None:
+        yield key, meeting
+
+
+OPEN = "sid bigint, g bigint, stretch bigint, block int, visits int"
+
+
+def _open_members(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The members of each group that are in a pair which the heads leave open."""
+    for key, meeting in _groups(batches):
+        if members := meeting.members():
+            visits, sids = zip(*members, strict=True)
+            yield _batch(OPEN, sids, *([k] * len(sids) for k in key), visits)
+
+
+def _link_groups(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for _, meeting in _groups(batches):
+        if links := meeting.links():
+            yield _batch("a bigint, b bigint", *zip(*links, strict=True))
 
 
 def _met(docs: DataFrame, order: Order, by_class: DataFrame, groups: DataFrame, size: int) -> DataFrame:
-    """Links (a, b) within groups of classes (sid, g, stretch, block, visits): of hosts (visits = 0) with visitors, or among hosts where none visit."""
+    """Links (a, b) within groups of classes (sid, g, stretch, block, visits): of hosts (visits = 0) with visitors, or among hosts where none visit.
+
+    The heads are sent first; only classes in pairs that the heads leave open are sent whole.
+    """
     parts = max(1, int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")))
-    rows = _fragments(docs, order, groups.join(by_class.select("sid", "key"), "sid").select("key", "sid", *GROUP, "visits"), TAGS, size)
-    return rows.repartition(parts, *GROUP).sortWithinPartitions(*GROUP, "frag", "visits", "n", "sid").mapInArrow(tidy(_link_groups), "a bigint, b bigint")
+
+    def gathered(members: DataFrame, frags: range) -> DataFrame:
+        wanted = members.join(by_class.select("sid", "key"), "sid").select("key", "sid", *GROUP, "visits")
+        return _fragments(docs, order, wanted, TAGS, size, frags).repartition(parts, *GROUP).sortWithinPartitions(*GROUP, "frag", "visits", "n", "sid")
+
+    open_ = checkpointed(gathered(groups, range(1)).mapInArrow(tidy(_open_members), OPEN))
+    release(docs.sparkSession)
+    return gathered(open_, range(FRAGMENTS)).mapInArrow(tidy(_link_groups), "a bigint, b bigint")
 
 
 def _stretches(rows: DataFrame, *by: str) -> Column:
@@ -393,7 +417,7 @@ def _stretches(rows: DataFrame, *by: str) -> Column:
 def _homes(lists: DataFrame) -> DataFrame:
     """(sid, n, g, stretch): each class's longest list and its stretch there."""
     length = F.count(F.lit(1)).over(Window.partitionBy("h", "salt"))
-    homes = lists.withColumn("length", length).groupBy("sid").agg(F.max_by(F.struct("h", "salt", "n"), F.struct("length", "h")).alias("home")).select("sid", F.col("home.h").alias("g"), "home.salt", "home.n")
+    homes = lists.withColumn("length", length).groupBy("sid").agg(F.max_by(F.struct("h", "salt", "place"), F.struct("length", "h")).alias("home")).select("sid", F.col("home.h").alias("g"), "home.salt", F.shiftright("home.place", 32).cast("int").alias("n"))
     return homes.withColumn("stretch", F.shiftleft(F.col("salt").cast("bigint"), 32) + _stretches(homes, "g", "salt")).select("sid", "n", "g", "stretch")
 
 
@@ -430,16 +454,18 @@ def _remaining(lists: DataFrame, homes: DataFrame, component: DataFrame) -> Data
     inner = strays.join(places.join(several, "g"), "g").where((F.col("own") != F.col("stretch")) & useful).select("sid", "n", "g", "stretch")
     inner_hosts = tagged.join(inner.select("g", "stretch").distinct(), ["g", "stretch"]).select("sid", "g", "stretch")
 
-    # Lists that classes of several homes share.
-    rows = lists.select("h", "sid").join(tagged, "sid")
+    # Lists that classes of several homes share.  ``after``: the n-gram itself and what follows it in the set's order, the most that a pair can share.
+    rows = lists.select("h", "sid", F.col("place").bitwiseAND(0xFFFFFFFF).alias("pos")).join(tagged, "sid").withColumn("after", F.col("n") - F.col("pos")).drop("pos")
     mixed = rows.groupBy("h").agg(F.min("g").alias("g_lo"), F.max("g").alias("g_hi"), F.min("c").alias("c_lo"), F.max("c").alias("c_hi")).where("g_lo <> g_hi and c_lo <> c_hi").select("h")
     rows = checkpointed(rows.join(mixed, "h", "left_semi").distinct())
     main = rows.groupBy("h", "g").count().groupBy("h").agg(F.max_by("g", F.struct("count", "g")).alias("main"))
-    there = rows.groupBy("h", "g", "stretch").agg(*span)
-    guests = rows.join(main, "h").where("g <> main").select("h", "sid", "n", "c", "main", F.col("g").alias("own"))
+    there = rows.groupBy("h", "g", "stretch").agg(*span, F.max("after").alias("reach"))
+    guests = rows.join(main, "h").where("g <> main").select("h", "sid", "n", "c", "after", "main", F.col("g").alias("own"))
+    least = lambda n, low: F.ceil(F.lit(PERCENT) * (F.col(n) + F.greatest(F.col(low), F.ceil(F.col(n) * PERCENT / 100))) / F.lit(100 + PERCENT))
     calls = guests.join(there, "h").where((F.col("own") != F.col("g")) & ((F.col("g") == F.col("main")) | (F.col("g") > F.col("own"))) & useful)
-    calls = checkpointed(calls.select("h", "sid", "n", "g", "stretch"))
-    outer_hosts = rows.join(calls.select("h", "g", "stretch").distinct(), ["h", "g", "stretch"], "left_semi").select("sid", "g", "stretch")
+    calls = checkpointed(calls.where(F.least("after", "reach") >= least("n", "low")).select("h", "sid", "n", "g", "stretch"))
+    called = calls.groupBy("h", "g", "stretch").agg(F.min("n").alias("low"))
+    outer_hosts = rows.join(called, ["h", "g", "stretch"]).where(F.col("after") >= least("n", "low")).select("sid", "g", "stretch")
     visits = calls.select("sid", "n", "g", "stretch").union(inner).distinct()
     return _visiting(visits, outer_hosts.union(inner_hosts).distinct())
 
