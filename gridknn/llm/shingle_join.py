@@ -8,9 +8,10 @@ counts are summed per pair.
 
 1. One pass over the texts gives each document's set size and set hash, and the counts for the order.  Documents with equal
    sets become one class; only classes go on.
-2. Two sets of similarity t or more share an n-gram among the first (1 - t) share of each (the prefix).  Prefix n-grams are
-   shuffled by n-gram and sorted by set size; n-grams of one class only fall away.  N-grams that the counts show to be hot are salted
-   by class for everything that needs order within a list.
+2. Two sets of similarity t or more share an n-gram among the first (1 - t) share of each (the prefix), and k n-grams where the
+   prefixes are longer by k - 1; k grows with the set.  Prefix n-grams are shuffled by n-gram and sorted by set size; n-grams of one class
+   only fall away, and so do classes that are left with fewer than k.  N-grams that the counts show to be hot are salted by class for
+   everything that needs order within a list.
 3. Every class goes to the longest list it stands in, its home.  Stretches of ``HOME_ROWS`` classes of a home meet: their fragments
    arrive one after the other, the partial overlaps of a fragment are counted for all open pairs at once, as a product of incidence matrices, and added
    up; pairs that could not reach their least overlap even if all fragments to come agreed are closed.  A spanning
@@ -42,6 +43,8 @@ from gridknn.llm.graph import connected_components
 from gridknn.llm.shingles import shingle_sets
 
 SIZE, PERCENT = 5, 75
+#: The prefix is longer by one n-gram for so many of the set, and so many more n-grams of it must be shared.
+SHARED_STEP = 100
 SKETCH_BITS = 20
 FRAGMENTS, HEAD = 7, 0.25
 FILTER_BITS = 24
@@ -83,7 +86,12 @@ def need(n: int) -> int:
 
 
 def prefix_length(n: int) -> int:
-    return n - need(n) + 1
+    return min(n, n - need(n) + 1 + n // SHARED_STEP)
+
+
+def least_shared(n: Column) -> Column:
+    """N-grams that a set of n n-grams shares at least, prefix with prefix, with any similar set: such a set may be smaller, with a shorter prefix."""
+    return 1 + F.floor(F.ceil(n * PERCENT / 100) / SHARED_STEP)
 
 
 def _batch(schema: str, *columns) -> pa.RecordBatch:
@@ -415,10 +423,12 @@ def _stretches(rows: DataFrame, *by: str) -> Column:
 
 
 def _homes(lists: DataFrame) -> DataFrame:
-    """(sid, n, g, stretch): each class's longest list and its stretch there."""
+    """(sid, n, g, stretch, length): each class's longest list, its stretch there and the list's length, of classes that share enough."""
     length = F.count(F.lit(1)).over(Window.partitionBy("h", "salt"))
-    homes = lists.withColumn("length", length).groupBy("sid").agg(F.max_by(F.struct("h", "salt", "place"), F.struct("length", "h")).alias("home")).select("sid", F.col("home.h").alias("g"), "home.salt", F.shiftright("home.place", 32).cast("int").alias("n"))
-    return homes.withColumn("stretch", F.shiftleft(F.col("salt").cast("bigint"), 32) + _stretches(homes, "g", "salt")).select("sid", "n", "g", "stretch")
+    best = F.max_by(F.struct("h", "salt", "place", "length"), F.struct("length", "h")).alias("home")
+    homes = lists.withColumn("length", length).groupBy("sid").agg(best, F.count(F.lit(1)).alias("shared"))
+    homes = homes.select("sid", "shared", "home.length", F.col("home.h").alias("g"), "home.salt", F.shiftright("home.place", 32).cast("int").alias("n")).where(F.col("shared") >= least_shared(F.col("n")))
+    return homes.withColumn("stretch", F.shiftleft(F.col("salt").cast("bigint"), 32) + _stretches(homes, "g", "salt")).select("sid", "n", "g", "stretch", "length")
 
 
 def _visiting(visits: DataFrame, hosts: DataFrame) -> DataFrame:
@@ -439,8 +449,8 @@ def _next_stretches(homes: DataFrame) -> DataFrame:
 def _remaining(lists: DataFrame, homes: DataFrame, component: DataFrame) -> DataFrame:
     """Groups for all pairs that share a list, lie in different components and have not met.
 
-    Within a list of homes, classes outside its largest component visit the other stretches.  In other lists, classes visit those stretches
-    whose classes stand there, those of the most frequent home being hosts.  So no pair of a list is named alone.
+    Within a list of homes, classes outside its largest component visit the other stretches.  In other lists, classes visit the
+    stretches of those that stand there.  So no pair of a list is named alone.
     """
     tagged = checkpointed(homes.join(component.withColumnRenamed("node", "sid"), "sid", "left").withColumn("c", F.coalesce("component", "sid")).drop("component"))
     span = [F.min("n").alias("low"), F.max("n").alias("high"), F.min("c").alias("c_low"), F.max("c").alias("c_high")]
@@ -454,18 +464,19 @@ def _remaining(lists: DataFrame, homes: DataFrame, component: DataFrame) -> Data
     inner = strays.join(places.join(several, "g"), "g").where((F.col("own") != F.col("stretch")) & useful).select("sid", "n", "g", "stretch")
     inner_hosts = tagged.join(inner.select("g", "stretch").distinct(), ["g", "stretch"]).select("sid", "g", "stretch")
 
-    # Lists that classes of several homes share.  ``after``: the n-gram itself and what follows it in the set's order, the most that a pair can share.
-    rows = lists.select("h", "sid", F.col("place").bitwiseAND(0xFFFFFFFF).alias("pos")).join(tagged, "sid").withColumn("after", F.col("n") - F.col("pos")).drop("pos")
+    # Lists that classes of several homes share; who has the shorter home visits.  ``after``: the n-gram itself and what follows it in
+    # the set's order; a similar pair shares no more than that from here on, and fewer than k n-grams came before.
+    rows = lists.select("h", "sid", F.col("place").bitwiseAND(0xFFFFFFFF).alias("pos")).join(tagged, "sid").withColumn("after", F.col("n") - F.col("pos") + F.floor(F.col("n") / SHARED_STEP)).drop("pos")
     mixed = rows.groupBy("h").agg(F.min("g").alias("g_lo"), F.max("g").alias("g_hi"), F.min("c").alias("c_lo"), F.max("c").alias("c_hi")).where("g_lo <> g_hi and c_lo <> c_hi").select("h")
     rows = checkpointed(rows.join(mixed, "h", "left_semi").distinct())
-    main = rows.groupBy("h", "g").count().groupBy("h").agg(F.max_by("g", F.struct("count", "g")).alias("main"))
-    there = rows.groupBy("h", "g", "stretch").agg(*span, F.max("after").alias("reach"))
-    guests = rows.join(main, "h").where("g <> main").select("h", "sid", "n", "c", "after", "main", F.col("g").alias("own"))
-    least = lambda n, low: F.ceil(F.lit(PERCENT) * (F.col(n) + F.greatest(F.col(low), F.ceil(F.col(n) * PERCENT / 100))) / F.lit(100 + PERCENT))
-    calls = guests.join(there, "h").where((F.col("own") != F.col("g")) & ((F.col("g") == F.col("main")) | (F.col("g") > F.col("own"))) & useful)
-    calls = checkpointed(calls.where(F.least("after", "reach") >= least("n", "low")).select("h", "sid", "n", "g", "stretch"))
+    there = rows.groupBy("h", "g", "stretch").agg(*span, F.max("after").alias("reach"), F.struct(F.first("length"), "g").alias("to"))
+    guests = rows.select("h", "sid", "n", "c", "after", F.struct("length", "g").alias("own"))
+    least = F.ceil(F.lit(PERCENT) * (F.col("n") + F.greatest(F.col("low"), F.ceil(F.col("n") * PERCENT / 100))) / F.lit(100 + PERCENT))
+    calls = guests.join(there, "h").where((F.col("own") < F.col("to")) & useful & (F.least("after", "reach") >= least)).select("h", "sid", "n", "g", "stretch")
+    calls = checkpointed(calls.withColumn("_shared", F.count(F.lit(1)).over(Window.partitionBy("sid", "g", "stretch"))).where(F.col("_shared") >= least_shared(F.col("n"))).drop("_shared"))
     called = calls.groupBy("h", "g", "stretch").agg(F.min("n").alias("low"))
-    outer_hosts = rows.join(called, ["h", "g", "stretch"]).where(F.col("after") >= least("n", "low")).select("sid", "g", "stretch")
+    hosts = rows.join(called, ["h", "g", "stretch"]).where(F.col("after") >= least).groupBy("sid", "n", "g", "stretch").agg(F.count(F.lit(1)).alias("shared"))
+    outer_hosts = hosts.where(F.col("shared") >= least_shared(F.col("n"))).select("sid", "g", "stretch")
     visits = calls.select("sid", "n", "g", "stretch").union(inner).distinct()
     return _visiting(visits, outer_hosts.union(inner_hosts).distinct())
 
