@@ -2,8 +2,9 @@
 
 The encoding of a prefix is determined by its last token: among the tokens that end a prefix, exactly one can follow the
 encoding of what stands before it.  So with the last token of every shorter prefix known, the next one is found by trying
-the tokens that end there, and its count is one more than that of the prefix before it.  Whether two tokens may stand side
-by side is decided from the merge ranks alone (:meth:`PrefixCounter._joins`).
+the tokens that end there (a suffix automaton over the vocabulary names them, longest first), and its count is one more than that
+of the prefix before it.  Whether two tokens may stand side by side is decided from the merge ranks alone
+(:meth:`PrefixCounter._joins`).  The counts at all prefixes of a piece are kept; budgets are answered from them.
 
 Pre-tokenisation is that of the vocabulary file: a pattern cuts the text into pieces, each is encoded alone.  Counts of
 prefixes that end inside a piece follow the pattern as if the text ended there.
@@ -14,35 +15,42 @@ tokenizers library does by default; repeated rows are counted each; other column
 
 from __future__ import annotations
 
+import gc
 import json
+from array import array
 from bisect import bisect_right
 from collections.abc import Iterator
 from functools import lru_cache
-from itertools import accumulate
+from itertools import accumulate, chain
 
+import ahocorasick
 import numpy as np
 import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import types as T
 
+from gridknn.llm.common import tidy
+
 #: Fixed values of the byte-level format: the pre-tokenisation pattern and the bytes that stand for themselves.
 PATTERN = r"'(?:[sdmt]|ll|ve|re)| ?\p{L}+| ?\p{N}+| ?[^\p{White_Space}\p{L}\p{N}]+|\p{White_Space}+(?!\P{White_Space})|\p{White_Space}+"
 PRINTABLE = [*range(0x21, 0x7F), *range(0xA1, 0xAD), *range(0xAE, 0x100)]
 
-CACHE_ENTRIES = 600_000
-LEARN_ROWS = 2000
+#: Pieces whose counts are kept; chunks whose totals are kept.
+PIECES, CHUNKS = 400_000, 600_000
+#: Characters of text whose new pieces are counted together.
+SLICE = 4_000_000
 
 
 class _Memo(dict):
     """A dict that computes what it lacks and starts anew when full."""
 
-    def __init__(self, make):
+    def __init__(self, make, limit: int):
         super().__init__()
-        self.make = make
+        self.make, self.limit = make, limit
 
     def __missing__(self, key):
-        if len(self) >= CACHE_ENTRIES:
+        if len(self) >= self.limit:
             self.clear()
         self[key] = value = self.make(key)
         return value
@@ -67,15 +75,18 @@ class PrefixCounter:
                 self.number[joined] = len(self.parts)
                 self.parts.append((left, right))
             self.pair.setdefault((left, right), self.number[joined])
-        self.longest = max(map(len, self.number))
         self.special = [t["content"] for t in spec.get("added_tokens", [])]
         self._special = regex.compile("(" + "|".join(map(regex.escape, self.special)) + ")") if self.special else None
         self._pattern = regex.compile(PATTERN)
         self._odd = regex.compile(r" \p{White_Space}|\p{White_Space} ")
-        self._pairs = _Memo(lambda ab: self._joins(*ab))
-        self._prefixes = _Memo(lambda s: self._chunk(s).tobytes())
-        self._piece = _Memo(lambda s: self.piece_prefixes(s.encode("utf-8", "surrogatepass"))[-1])
-        self._total = _Memo(lambda s: sum(map(self._piece.__getitem__, self._pattern.findall(s))))
+        # Every token that ends at a byte, longest first.
+        self._ends = ahocorasick.Automaton()
+        for token, n in self.number.items():
+            self._ends.add_word(token.decode("latin-1"), (len(token), n))
+        self._ends.make_automaton()
+        self._pairs = _Memo(lambda ab: self._joins(*divmod(ab, len(self.parts))), 2 * PIECES)
+        self._piece = _Memo(lambda s: self._packed(s.encode("utf-8", "surrogatepass")), PIECES)
+        self._total = _Memo(lambda s: sum(self._piece[p][-1] for p in self._pattern.findall(s)), CHUNKS)
 
     def _joins(self, a: int, b: int) -> bool:
         """Whether a then b is what BPE makes of their bytes: no merge across the border is due before both are complete.
@@ -96,62 +107,56 @@ class PrefixCounter:
 
     def piece_prefixes(self, piece: bytes) -> list[int]:
         """Token counts of all byte prefixes of one piece, from 0."""
-        last, count = [-1], [0]
-        self._extend(piece, last, count)
+        last, count, pairs, n, size = [-1], [0], self._pairs, 0, len(self.parts)
+        for end, (length, token) in self._ends.iter(piece.decode("latin-1")):
+            if end == n:
+                start = end + 1 - length
+                if start == 0 or pairs[last[start] * size + token]:
+                    last.append(token)
+                    count.append(count[start] + 1)
+                    n += 1
         return count
 
-    def _extend(self, piece: bytes, last: list[int], count: list[int]) -> None:
-        """Continue the last tokens and counts of a piece's first prefixes to all of them."""
-        number, longest, pairs = self.number, self.longest, self._pairs
-        for end in range(len(last), len(piece) + 1):
-            for start in range(max(0, end - longest), end):
-                t = number.get(piece[start:end])
-                if t is not None and (start == 0 or pairs[last[start], t]):
-                    last.append(t)
-                    count.append(count[start] + 1)
-                    break
+    def _packed(self, piece: bytes) -> bytes | array:
+        """The counts, one byte each where that is enough."""
+        count = self.piece_prefixes(piece)
+        return bytes(count) if count[-1] < 256 else array("L", count)
 
-    def learn(self, texts: list[str]) -> None:
-        """Count the pieces that are new in a batch, in sorted order: each goes on from the prefixes it shares with the one before."""
+    def learn(self, chunks: list[list[str]]) -> None:
+        """Count what is new in the chunks of some texts, each piece once."""
         known, total = self._piece, self._total
-        chunks = {c for t in texts for c in (self._chunks(t) or ()) if c not in total}
-        split = {c: self._pattern.findall(c) for c in chunks}
-        new = sorted({p.encode("utf-8", "surrogatepass") for ps in split.values() for p in ps if p not in known})
-        if len(known) + len(new) > CACHE_ENTRIES:
-            known.clear()
+        new = set().union(*chunks).difference(total)
+        if len(total) + len(new) > CHUNKS:
             total.clear()
-        before, last, count = b"", [-1], [0]
-        for piece in new:
-            same = 0
-            for x, y in zip(before, piece, strict=False):
-                if x != y:
-                    break
-                same += 1
-            del last[same + 1 :], count[same + 1 :]
-            self._extend(piece, last, count)
-            known[piece.decode("utf-8", "surrogatepass")] = count[-1]
-            before = piece
-        if len(total) + len(split) > 1.5 * CACHE_ENTRIES:
-            total.clear()
-        for c, ps in split.items():
-            total[c] = sum(map(known.__getitem__, ps))
+            new = set().union(*chunks)
+        new = list(new)
+        find = self._pattern.findall
+        # A blank and plain letters are one piece by the pattern.
+        split = [[c] if c[:1] == " " and c.isascii() and c[1:].isalpha() else find(c) for c in new]
+        pieces = set(chain.from_iterable(split)).difference(known)
+        if len(known) + len(pieces) > PIECES:
+            known.clear()
+            pieces = set(chain.from_iterable(split))
+        for p in pieces:
+            known[p] = self._packed(p.encode("utf-8", "surrogatepass"))
+        for c, ps in zip(new, split, strict=True):
+            total[c] = known[ps[0]][-1] if len(ps) == 1 else sum(known[p][-1] for p in ps)
 
     def _chunk(self, text: str) -> np.ndarray:
         """Counts at every non-empty code point prefix of a text without special strings."""
         out: list[int] = []
         before = total = 0  # tokens up to the piece before, up to this piece
         previous = ""
-        for m in self._pattern.finditer(text):
-            piece = m.group()
-            raw = piece.encode("utf-8", "surrogatepass")
-            counts, at, own = self.piece_prefixes(raw), 0, []
-            for c in piece:
-                at += len(c.encode("utf-8", "surrogatepass"))
-                own.append(total + counts[at])
+        for piece in self._pattern.findall(text):
+            counts = self._piece[piece]
+            if len(counts) == len(piece) + 1:
+                own = [total + n for n in counts[1:]]
+            else:
+                own = [total + counts[at] for at in accumulate(len(c.encode("utf-8", "surrogatepass")) for c in piece)]
             if len(piece) == 3 and piece[0] == "'" and piece[1:] in ("ll", "ve", "re"):
                 own[1] = total + 2  # as the end of a text, the quote and the letter are two pieces
             if previous.isspace() and piece[0].isspace():  # as the end of a text, the run is one piece
-                own[0] = before + self.piece_prefixes((previous + piece[0]).encode())[-1]
+                own[0] = before + self._piece[previous + piece[0]][-1]
             out += own
             before, total, previous = total, total + counts[-1], piece
         return np.array(out, dtype=np.uint32)
@@ -163,13 +168,13 @@ class PrefixCounter:
         words = text.split(" ")
         return [words[0], *map(" ".__add__, words[1:])]
 
-    def count(self, text: str) -> int:
+    def count(self, text: str, chunks: list[str] | None = None) -> int:
         if self._special and self._special.search(text):
             parts = self._special.split(text)
             return sum(1 if i % 2 else self.count(p) for i, p in enumerate(parts) if p)
-        chunks = self._chunks(text)
+        chunks = chunks or self._chunks(text)
         if chunks is None:
-            return sum(map(self._piece.__getitem__, self._pattern.findall(text)))
+            return sum(self._piece[p][-1] for p in self._pattern.findall(text))
         return sum(map(self._total.__getitem__, chunks))
 
     def prefix_counts(self, text: str) -> np.ndarray:
@@ -185,13 +190,13 @@ class PrefixCounter:
         if chunks is None:
             return np.concatenate([np.zeros(1, np.uint32), self._chunk(text)])
         totals = np.cumsum([0, *map(self._total.__getitem__, chunks)])[:-1]
-        flat = np.frombuffer(b"".join(map(self._prefixes.__getitem__, chunks)), dtype=np.uint32)
+        flat = np.concatenate([np.zeros(0, np.int64), *map(self._chunk, chunks)])
         base = np.repeat(totals, [len(c) for c in chunks])
         return np.concatenate([np.zeros(1, np.int64), flat + base])
 
-    def fit(self, text: str, budget: int) -> int:
+    def fit(self, text: str, budget: int, chunks: list[str] | None = None) -> int:
         """Code points of the longest prefix of at most ``budget`` tokens."""
-        chunks = None if self._special and self._special.search(text) else self._chunks(text)
+        chunks = None if self._special and self._special.search(text) else chunks or self._chunks(text)
         if chunks is None:
             return int(np.flatnonzero(self.prefix_counts(text) <= budget)[-1])
         # Totals up to each chunk grow, so only the chunk in which the budget ends is looked into.
@@ -220,17 +225,30 @@ def token_counts(df: DataFrame, path: str, text: str = "text", budgets: tuple[in
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         count = counter(path)
-        for batch in batches:
-            texts = [x or "" for x in batch.column(text).to_pylist()]
-            for i in range(0, len(texts), LEARN_ROWS):
-                count.learn(texts[i : i + LEARN_ROWS])
-            totals = [count.count(x) for x in texts]
-            columns = [batch.column(f.name) for f in kept]
-            columns += [pa.array([len(x.encode("utf-8", "surrogatepass")) for x in texts], pa.int64()), pa.array(totals, pa.int64())]
-            for b in budgets:
-                columns.append(pa.array([len(x) if n <= b else count.fit(x, b) for x, n in zip(texts, totals, strict=True)], pa.int64()))
-            if prefixes:
-                columns.append(pa.array([count.prefix_counts(x).astype(np.int32) for x in texts], pa.list_(pa.int32())))
-            yield pa.RecordBatch.from_arrays(columns, names=[f.name for f in schema.fields])
-
-    return df.mapInArrow(run, schema)
+        gc.disable()  # millions of strings and no cycles
+        try:
+            for batch in batches:
+                row = 0
+                while row < batch.num_rows:
+                    texts, size = [], 0
+                    while row + len(texts) < batch.num_rows and (size < SLICE or not texts):
+                        texts.append(batch.column(text)[row + len(texts)].as_py() or "")
+                        size += len(texts[-1])
+                    yield counted(count, batch.slice(row, len(texts)), texts)
+                    row += len(texts)
+        finally:
+            gc.enable()
+
+    def counted(count: PrefixCounter, batch: pa.RecordBatch, texts: list[str]) -> pa.RecordBatch:
+        chunks = list(map(count._chunks, texts))
+        count.learn([c for c in chunks if c])
+        totals = list(map(count.count, texts, chunks))
+        columns = [batch.column(f.name) for f in kept]
+        columns += [pa.array([len(x.encode("utf-8", "surrogatepass")) for x in texts], pa.int64()), pa.array(totals, pa.int64())]
+        for b in budgets:
+            columns.append(pa.array([len(x) if n <= b else count.fit(x, b, c) for x, n, c in zip(texts, totals, chunks, strict=True)], pa.int64()))
+        if prefixes:
+            columns.append(pa.array([count.prefix_counts(x).astype(np.int32) for x in texts], pa.list_(pa.int32())))
+        return pa.RecordBatch.from_arrays(columns, names=[f.name for f in schema.fields])
+
+    return df.mapInArrow(tidy(run), schema)
