@@ -8,25 +8,27 @@ the end of a sentence or line, before a piece that its own text marks as a begin
 Lines of at least ``LINE_WORDS`` words are hashed; the few shorter ones belong to the line before them (a second hash tells
 whether they agree as well).  Words are what white space separates.
 
-1. Of each line hash that several documents hold, the first document (smallest doc_id) keeps its copy.  Hashes that only one
+1. Of each line hash that several documents hold, the first holder (smallest doc_id) keeps its copy.  Hashes that only one
    document holds fall away in the aggregation, so a document's partners are found through the lines it shares.
-2. Each later document meets the first holders of its shared lines, rarest first: one partner for each line, never all pairs of
-   a line's documents, so a line that a third of all documents hold costs one row a document.
-3. Patience alignment of the two line sequences: lines that occur once on both sides, in their longest increasing order, are
-   anchors, and matches grow from them both ways.  What remains is aligned again until no common line is left, so a passage
-   that was moved or that stands twice in a document is found too.
-4. Aligned runs of at least ``BLOCK_WORDS`` words are deleted from the later document; nothing else changes.
+2. Each later document is paired with the first holders of its shared lines: one partner for each line, never all pairs of
+   a line's documents, so a line that a third of all documents hold costs one row a document.  Of the partner only those lines are sent
+   that a common block around a line of this kind can reach.
+3. Patience alignment of the two line sequences, rarest partners first: lines that occur once on both sides, in their longest increasing
+   order, are anchors, and matches grow from them both ways; between anchors it goes on, by the longest common run where no line is single.
+4. Common blocks (aligned lines that follow one another on both sides) of at least ``BLOCK_WORDS`` words are deleted from the later
+   document; nothing else changes.  While an alignment finds such a block, the lines left are aligned anew, so a passage that was moved or
+   that stands twice in a document is found too.  Lines that both documents hold in another order, or scattered, stay.
 
 Edge cases: null and empty texts stay as they are; documents with a null doc_id are neither partners nor changed; rows that
-share a doc_id count as one holder, and lose the same lines; a document that is a copy of an earlier one ends empty
-or with its shorter runs; other columns are carried through untouched.
+share a doc_id are never partners of one another, and equal ones lose the same lines; a document that is a copy of an earlier one ends
+empty or with its shorter runs; other columns are carried through untouched.
 """
 
 from __future__ import annotations
 
 import bisect
 import re
-from collections import Counter
+from collections import Counter, defaultdict
 from collections.abc import Iterator
 
 import numpy as np
@@ -36,7 +38,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from gridknn.llm.common import checkpointed, scratch
+from gridknn.llm.common import checkpointed, scratch, tidy
 
 LINE_WORDS = 4
 #: A piece of more words is cut further, and a joined line takes no more pieces from then on.
@@ -44,7 +46,6 @@ LONG_WORDS = 32
 #: One of so many words or short pieces, chosen by its text, begins a new line.
 JOINED = 8
 BLOCK_WORDS = 30
-PASSES = 8
 #: White space that holds a line feed, follows a sentence or precedes a capital; it begins with one character class, so that the search skips to it.
 END = re.compile(r"\s(?:(?<=[\n])\s*|(?<=[.!?]\s)\s*|\s*\n\s*|\s*(?=[A-ZÀ-ÖØ-Þ]))")
 WORD = re.compile(r"\S+")
@@ -118,24 +119,28 @@ def ends(text: str) -> list[tuple[int, int, int]]:
     return found
 
 
+LINES = "doc_id bigint, tid bigint, hs array<bigint>, wholes array<bigint>, words array<int>, own array<bigint>, spans array<bigint>"
+
+
+def _signed(h: int) -> int:
+    return h - (1 << 64) if h >> 63 else h
+
+
 def _line_rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    schema = pa.schema([("doc_id", pa.int64()), ("pos", pa.int32()), ("h", pa.int64()), ("whole", pa.int64()), ("words", pa.int32()), ("times", pa.int32()), ("opens", pa.int32())])
+    """Per document its lines' hashes (0: no short lines after), and for each different line its first and last place, in the two halves of a number."""
+    kinds = [pa.int64(), pa.int64(), *(pa.list_(k) for k in (pa.int64(), pa.int64(), pa.int32(), pa.int64(), pa.int64()))]
+    names = [c.split(" ")[0] for c in LINES.split(", ")]
     for batch in batches:
-        cols: list[list] = [[] for _ in range(7)]
-        for key, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+        rows: list[tuple] = []
+        for key, tid, text in zip(*(batch.column(i).to_pylist() for i in range(3)), strict=True):
             if not text or key is None or not (lines := hashed_lines(text)):
                 continue
-            hashes, wholes, words = zip(*lines, strict=True)
-            times = Counter(hashes)
-            new = {h: 1 for h in hashes} if len(times) < len(hashes) else None
-            for c, values in zip(cols, (
-                [key] * len(lines), range(len(lines)), hashes, wholes, words,
-                [times[h] for h in hashes] if new else [1] * len(lines), [new.pop(h, 0) for h in hashes] if new else [1] * len(lines),
-            ), strict=True):
-                c.extend(values)
-        cols[2] = np.array(cols[2], dtype=np.uint64).view(np.int64)
-        cols[3] = [None if w is None else w - (1 << 64) if w >> 63 else w for w in cols[3]]
-        yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(cols, schema, strict=True)], schema=schema)
+            hashes = [_signed(h) for h, _, _ in lines]
+            last = {h: i for i, h in enumerate(hashes)}
+            first = {h: i for i, h in zip(range(len(hashes) - 1, -1, -1), reversed(hashes), strict=True)}
+            rows.append((key, tid, hashes, [_signed(w or 0) for _, w, _ in lines], [n for *_, n in lines], list(first), [i << 32 | last[h] for h, i in first.items()]))
+        if rows:
+            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], names=names)
 
 
 def increasing(values: list[int], strictly: bool = True) -> list[int]:
@@ -158,80 +163,132 @@ def increasing(values: list[int], strictly: bool = True) -> list[int]:
     return out[::-1]
 
 
-def patience(own: list[tuple[int, int]], other: dict[int, tuple[int, int]]) -> list[int]:
-    """Indices of ``own`` lines (position, hash) aligned with the other document's lines (hash -> first position, times)."""
-    times = Counter(h for _, h in own)
-    anchors = [i for i, (_, h) in enumerate(own) if times[h] == 1 and other[h][1] == 1]
-    aligned = {anchors[j] for j in increasing([other[own[i][1]][0] for i in anchors])}
-    # Matches grow from the anchors: the next line here is the next one there.
-    for step in (1, -1):
-        for i in sorted(aligned, reverse=step < 0):
-            j, k = i + step, i
-            while 0 <= j < len(own) and j not in aligned and own[j][0] - own[k][0] == step and other[own[j][1]][0] - other[own[k][1]][0] == step:
-                aligned.add(j)
-                j, k = j + step, j
-    if not aligned and own:  # no line occurs once on both sides: first occurrences there in order, all copies here
-        aligned = {*increasing([other[h][0] for _, h in own], strictly=False)}
-    return sorted(aligned)
-
-
-def common_lines(shared: list[dict]) -> dict[int, bool]:
-    """Positions of a document's lines that its partners hold before it, and whether the short lines after agree too."""
-    found: dict[int, bool] = {}
-    partners: dict[int, list[dict]] = {}
-    for r in shared:
-        partners.setdefault(r["first"], []).append(r)
-    # Rarest lines first: the partner that shares the least common line.
-    for rows in sorted(partners.values(), key=lambda rs: (min(r["holders"] for r in rs), rs[0]["first"])):
-        rows.sort(key=lambda r: r["pos"])
-        other = {r["h"]: (r["at"], r["times"]) for r in rows}
-        left = [r for r in rows if r["pos"] not in found]
-        for again in range(PASSES):
-            if not left:
-                break
-            # In the last pass every line that is left is a block of its own.
-            got = set(patience([(r["pos"], r["h"]) for r in left], other)) if again < PASSES - 1 else set(range(len(left)))
-            found |= {left[i]["pos"]: left[i]["agree"] for i in got}
-            left = [r for i, r in enumerate(left) if i not in got]
+def patience(own: list[int], other: list[int]) -> list[tuple[int, int]]:
+    """(i, j) of anchors: lines that occur once in both lists, in their longest common order."""
+    times, there = Counter(own), Counter(other)
+    at = {h: j for j, h in enumerate(other)}
+    single = [(i, at[h]) for i, h in enumerate(own) if times[h] == 1 and there.get(h) == 1]
+    return [single[k] for k in increasing([j for _, j in single])]
+
+
+def longest_run(own: list[int], other: list[int]) -> tuple[int, int, int]:
+    """(i, j, length) of the longest run of lines common to both lists, the first of equally long ones."""
+    at = defaultdict(list)
+    for j, h in enumerate(other):
+        at[h].append(j)
+    best, ends = (0, 0, 0), {}
+    for i, h in enumerate(own):
+        now = {}
+        for j in at.get(h, ()):
+            now[j] = k = ends.get(j - 1, 0) + 1
+            if k > best[2]:
+                best = (i - k + 1, j - k + 1, k)
+        ends = now
+    return best
+
+
+def align(own: list[int], other: list[int]) -> list[tuple[int, int]]:
+    """Patience alignment of two lists of line hashes: pairs (i, j), increasing on both sides."""
+    out: list[tuple[int, int]] = []
+    todo = [(0, len(own), 0, len(other))]
+    while todo:
+        a, b, c, d = todo.pop()
+        if a >= b or c >= d:
+            continue
+        anchors = [(a + i, c + j) for i, j in patience(own[a:b], other[c:d])]
+        if not anchors:
+            i, j, k = longest_run(own[a:b], other[c:d])
+            if k:
+                out += [(a + i + x, c + j + x) for x in range(k)]
+                todo += [(a, a + i, c, c + j), (a + i + k, b, c + j + k, d)]
+            continue
+        # Matches grow from the anchors; what lies between the grown blocks is aligned in turn.
+        at, to = a, c
+        for (i, j), (high, top) in zip(anchors, [*anchors[1:], (b, d)], strict=True):
+            if i < at:  # already inside the block before
+                continue
+            x, y = i, j
+            while x > at and y > to and own[x - 1] == other[y - 1]:
+                x, y = x - 1, y - 1
+            todo.append((at, x, to, y))
+            while i + 1 < b and j + 1 < d and own[i + 1] == other[j + 1] and (i + 1 < high or (i + 1, j + 1) == (high, top)):
+                i, j = i + 1, j + 1
+                if (i, j) == (high, top):
+                    break
+            out += [(x + k, y + k) for k in range(i - x + 1)]
+            at, to = i + 1, j + 1
+            if (i, j) == (high, top):
+                # The next anchor ends this block; it grows on from there.
+                out.pop()
+                at, to = i, j
+        todo.append((at, b, to, d))
+    return sorted(out)
+
+
+def common_blocks(own: list[int], other: list[int], words: list[int]) -> list[list[tuple[int, int]]]:
+    """Blocks of aligned lines that follow one another on both sides and have enough words; aligned again while there are any."""
+    own, held, found = list(own), set(other), []
+    while sum(n for h, n in zip(own, words, strict=True) if h in held) >= BLOCK_WORDS:
+        new, block = [], []
+        for pair in [*align(own, other), None]:
+            if block and (pair is None or pair != (block[-1][0] + 1, block[-1][1] + 1)):
+                if sum(words[i] for i, _ in block) >= BLOCK_WORDS:
+                    new.append(block)
+                block = []
+            block.append(pair)
+        if not new:
+            break
+        found += new
+        for block in new:
+            for i, _ in block:
+                own[i] = None  # matches nothing from now on
     return found
 
 
+def shared_lines(own: list[int], wholes: list[int], words: list[int], partners: list[dict]) -> dict[int, bool]:
+    """Positions of the lines that go, and whether the short lines after them agree as well: blocks shared with one partner each, rarest first."""
+    gone: dict[int, bool] = {}
+    left = list(own)
+    for p in sorted(partners, key=lambda p: (p["holders"], p["first"], p["hs"])):
+        for block in common_blocks(left, p["hs"], words):
+            for i, j in block:
+                gone[i], left[i] = wholes[i] == p["wholes"][j], None
+    return gone
+
+
 def _deletions(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    kinds = [pa.int64(), pa.int64(), pa.list_(pa.int32()), pa.list_(pa.bool_())]
     for batch in batches:
-        out: tuple[list, list, list] = ([], [], [])
-        for key, shared in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-            words = {r["pos"]: r["words"] for r in shared}
-            found = common_lines(shared)
-            run: list[int] = []
-            drop: list[int] = []
-            for pos in [*sorted(found), None]:
-                if run and (pos is None or pos != run[-1] + 1):
-                    if sum(words[p] for p in run) >= BLOCK_WORDS:
-                        drop += run
-                    run = []
-                run.append(pos)
-            if drop:
-                out[0].append(key)
-                out[1].append(drop)
-                out[2].append([found[p] for p in drop])
-        yield pa.RecordBatch.from_arrays([pa.array(out[0], pa.int64()), pa.array(out[1], pa.list_(pa.int32())), pa.array(out[2], pa.list_(pa.bool_()))], names=["doc_id", "drop", "agree"])
+        rows = []
+        for key, tid, hs, wholes, words, partners in zip(*(batch.column(i).to_pylist() for i in range(6)), strict=True):
+            if gone := shared_lines(hs, wholes, words, partners):
+                rows.append((key, tid, sorted(gone), [gone[p] for p in sorted(gone)]))
+        if rows:
+            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], names=["doc_id", "tid", "drop", "agree"])
 
 
 def deletions(docs: DataFrame) -> DataFrame:
-    """One row for each later document that loses lines: doc_id, drop (which of its hashed lines), agree (with the short lines after)."""
+    """One row for each later document that loses lines: doc_id, tid (of its text), drop (which of its hashed lines), agree (with the short lines after)."""
     spark = docs.sparkSession
-    rows = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text").mapInArrow(_line_rows, "doc_id bigint, pos int, h bigint, whole bigint, words int, times int, opens int")
+    rows = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.xxhash64("text").alias("tid"), "text").mapInArrow(tidy(_line_rows), LINES)
     with scratch(spark) as path:
         rows.write.parquet(f"{path}/lines")
         lines = spark.read.parquet(f"{path}/lines")
-        # What the first holder has of each line, and how many hold it; combined before the shuffle, so a hot line is one row a task.
-        first = lines.groupBy("h").agg(F.min(F.struct("doc_id", "pos", "whole", "times")).alias("f"), F.sum("opens").alias("holders")).where("holders > 1")
-        first = first.select("h", "holders", F.col("f.doc_id").alias("first"), F.col("f.pos").alias("at"), F.col("f.whole").alias("whole_there"), F.col("f.times").alias("first_times"))
-        later = lines.select("h", "doc_id", "pos", "whole", "words").join(first, "h").where(F.col("doc_id") > F.col("first"))
-        row = F.struct("first", "pos", "h", "at", F.col("first_times").alias("times"), "holders", "words", F.col("whole").eqNullSafe(F.col("whole_there")).alias("agree"))
-        # A document's own shared lines: at most as many as it has.
-        shared = later.groupBy("doc_id").agg(F.collect_list(row).alias("shared"))
-        return checkpointed(shared.mapInArrow(_deletions, "doc_id bigint, drop array<int>, agree array<boolean>"))
+        each = lines.select("doc_id", "tid", F.explode(F.arrays_zip("own", "spans")).alias("l")).select("doc_id", "tid", F.col("l.own").alias("h"), F.col("l.spans").alias("span"))
+        # The first holder of each line and how many hold it; combined before the shuffle, so a hot line is one row a task.
+        first = each.groupBy("h").agg(F.min("doc_id").alias("first"), F.min_by("span", "doc_id").alias("span"), F.count(F.lit(1)).alias("holders")).where("holders > 1")
+        later = each.select("h", "doc_id", "tid").join(first, "h").where(F.col("doc_id") > F.col("first"))
+        pairs = later.groupBy("doc_id", "tid", "first").agg(F.min("holders").alias("holders"), F.shiftright(F.min("span"), 32).alias("low"), F.max(F.col("span").bitwiseAND(0xFFFFFFFF)).alias("high"))
+        mine = lines.select("doc_id", "tid", "hs", "wholes", "words").dropDuplicates(["doc_id", "tid"])
+        # A block around a line of the pair is no longer than the later document, so that many lines of the partner on both sides are enough.
+        pairs = pairs.join(mine.select("doc_id", "tid", F.size("hs").alias("n")), ["doc_id", "tid"])
+        start = F.greatest(F.lit(1), F.col("low") + 1 - F.col("n")).cast("int")
+        length = (F.col("high") + 1 + F.col("n") - start + 1).cast("int")
+        theirs = mine.select(F.col("doc_id").alias("first"), "hs", "wholes")
+        sent = pairs.join(theirs, "first").select("doc_id", "tid", F.struct("first", "holders", F.slice("hs", start, length).alias("hs"), F.slice("wholes", start, length).alias("wholes")).alias("p"))
+        # A document's partners: at most as many as it has lines.
+        partners = sent.groupBy("doc_id", "tid").agg(F.collect_list("p").alias("partners"))
+        return checkpointed(mine.join(partners, ["doc_id", "tid"]).mapInArrow(tidy(_deletions), "doc_id bigint, tid bigint, drop array<int>, agree array<boolean>"))
 
 
 def _apply(text_at: int, fields: list[str]):
@@ -261,7 +318,7 @@ def _apply(text_at: int, fields: list[str]):
 def dedup_lines(docs: DataFrame) -> DataFrame:
     """``docs`` with the repeated passages taken out of ``text`` of later documents, and n_dropped, the number of lines taken."""
     docs = docs.drop("n_dropped")
-    drops = deletions(docs).select(F.col("doc_id").alias("_doc"), "drop", "agree")
-    joined = docs.join(drops, docs["doc_id"] == drops["_doc"], "left").select(*[docs[c] for c in docs.columns], "drop", "agree")
+    drops = deletions(docs).select(F.col("doc_id").alias("_doc"), F.col("tid").alias("_tid"), F.col("drop").alias("_drop"), F.col("agree").alias("_agree"))
+    joined = docs.join(drops, (docs["doc_id"] == drops["_doc"]) & (F.xxhash64(docs["text"]) == drops["_tid"]), "left").select(*[docs[c] for c in docs.columns], "_drop", "_agree")
     schema = T.StructType([*docs.schema.fields, T.StructField("n_dropped", T.IntegerType())])
-    return joined.mapInArrow(_apply(docs.columns.index("text"), docs.columns), schema)
+    return joined.mapInArrow(tidy(_apply(docs.columns.index("text"), docs.columns)), schema)

@@ -140,7 +140,58 @@ def test_line_dedup_edges(odd, empty):
 
 def test_alignment_keeps_order():
     assert line_dedup.increasing([3, 1, 2, 5, 4]) in ([1, 2, 4], [1, 2, 3])
-    assert line_dedup.patience([(0, 7), (1, 8), (2, 9)], {7: (4, 1), 8: (5, 1), 9: (0, 1)}) == [0, 1]
+    assert line_dedup.patience([7, 8, 9], [9, 1, 2, 3, 7, 8]) == [(0, 4), (1, 5)]
+    assert line_dedup.align([1, 2, 3, 4, 5], [1, 2, 9, 4, 5]) == [(0, 0), (1, 1), (3, 3), (4, 4)]
+    assert line_dedup.align([5, 5, 5], [5, 5]) == [(0, 0), (1, 1)] and line_dedup.align([], [1]) == []
+
+
+def test_alignment_by_its_definition():
+    """Aligned pairs are equal lines, in order on both sides; blocks are maximal common runs; anchors are kept."""
+    rng = random.Random(5)
+    for _ in range(400):
+        own, other = ([rng.randrange(rng.choice((4, 12, 40))) for _ in range(rng.randrange(25))] for _ in range(2))
+        if rng.random() < 0.5:
+            cut = rng.randrange(len(other) + 1)
+            own = own[:5] + other[cut : cut + 9] + own[5:] + other[:cut][:6]
+        pairs = line_dedup.align(own, other)
+        assert all(own[i] == other[j] for i, j in pairs)
+        assert all(a < c and b < d for (a, b), (c, d) in zip(pairs, pairs[1:]))
+        assert set(line_dedup.patience(own, other)) <= set(pairs)
+        for (a, b), (c, d) in zip([(-1, -1), *pairs], [*pairs, (len(own), len(other))]):
+            assert not set(own[a + 1 : c]) & set(other[b + 1 : d])  # nothing in common is left between
+
+
+def brute_blocks(own, other, words):
+    """Lines in a run of enough words common to both lists: no alignment deletes more."""
+    out = set()
+    for i in range(len(own)):
+        for j in range(len(other)):
+            k = 0
+            while i + k < len(own) and j + k < len(other) and own[i + k] == other[j + k]:
+                k += 1
+            if sum(words[i : i + k]) >= line_dedup.BLOCK_WORDS:
+                out |= set(range(i, i + k))
+    return out
+
+
+def test_blocks_against_all_common_runs():
+    rng = random.Random(11)
+    for trial in range(400):
+        other = [rng.randrange(1000) for _ in range(rng.randrange(1, 30))]
+        own = [rng.randrange(1000, 2000) for _ in range(rng.randrange(12))]
+        for _ in range(rng.randrange(4)):  # copied, moved and doubled passages
+            a, at = rng.randrange(len(other)), rng.randrange(len(own) + 1)
+            own[at:at] = other[a : a + rng.randrange(1, 9)]
+        words = [rng.randrange(4, 15) for _ in own]
+        got = {i for b in line_dedup.common_blocks(own, other, words) for i, _ in b}
+        assert got <= brute_blocks(own, other, words)
+        # Of a passage with no repeated line nothing is missed but what a longer block took apart.
+        if len(set(own)) == len(own) and len(set(other)) == len(other):
+            assert got == brute_blocks(own, other, words), (own, other, words)
+    reversed_ = list(range(12))
+    assert line_dedup.common_blocks(reversed_[::-1], reversed_, [20] * 12) == []
+    three = [{"first": f, "holders": 3 - f, "hs": hs, "wholes": [0] * 3} for f, hs in ((1, [1, 2, 3]), (2, [3, 4, 5]))]
+    assert line_dedup.shared_lines([1, 2, 3, 4, 5], [0] * 5, [11] * 5, three) == dict.fromkeys((2, 3, 4), True)
 
 
 # mixing
