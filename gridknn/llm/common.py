@@ -7,8 +7,10 @@ import ctypes
 import gc
 import tempfile
 import uuid
+import zlib
 from collections.abc import Callable, Iterator
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -16,6 +18,9 @@ from pyspark.sql import functions as F
 #: White space that separates words: space, tab, line feed, vertical tab, form feed, carriage return.
 WORD_JAVA = r"[^\x20\x09-\x0D]+"
 
+#: Bits of the filters that tell most ids of a small set from others.
+FILTER_MASK = (1 << 24) - 1
+
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir.rstrip('/')}/{name}.parquet")
@@ -81,3 +86,33 @@ def tidy(run: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]) ->
                 ctypes.CDLL(None).malloc_trim(0)
 
     return tidied
+
+
+def id_filter(ids: DataFrame) -> np.ndarray:
+    """A bit array of fixed size with a bit for each id of a one-column table without nulls; tells most other ids apart before a shuffle."""
+    size = FILTER_MASK + 1
+
+    def packed(bits: np.ndarray) -> pa.RecordBatch:
+        return pa.RecordBatch.from_pydict({"bits": [zlib.compress(np.packbits(bits).tobytes(), 1)]}, schema=pa.schema([("bits", pa.binary())]))
+
+    def unpacked(raw: bytes) -> np.ndarray:
+        return np.unpackbits(np.frombuffer(zlib.decompress(raw), np.uint8)).astype(bool)
+
+    def mark(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        bits = np.zeros(size, bool)
+        for batch in batches:
+            bits[batch.column(0).to_numpy() & FILTER_MASK] = True
+        if bits.any():
+            yield packed(bits)
+
+    def merge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        bits = np.zeros(size, bool)
+        for batch in batches:
+            for raw in batch.column(0):
+                bits |= unpacked(raw.as_py())
+        yield packed(bits)
+
+    total = np.zeros(size, bool)
+    for r in ids.mapInArrow(tidy(mark), "bits binary").coalesce(8).mapInArrow(tidy(merge), "bits binary").collect():
+        total |= unpacked(bytes(r.bits))
+    return total

@@ -32,15 +32,18 @@ from collections import Counter, defaultdict
 from collections.abc import Iterator
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from gridknn.llm.common import checkpointed, scratch, tidy
+from gridknn.llm.common import FILTER_MASK, checkpointed, id_filter, scratch, tidy
 
 LINE_WORDS = 4
+#: Words of the short lines after a line, at most.
+TAIL_WORDS = LINE_WORDS - 1
 #: A piece of more words is cut further, and a joined line takes no more pieces from then on.
 LONG_WORDS = 32
 #: One of so many words or short pieces, chosen by its text, begins a new line.
@@ -119,7 +122,7 @@ def ends(text: str) -> list[tuple[int, int, int]]:
     return found
 
 
-LINES = "doc_id bigint, tid bigint, hs array<bigint>, wholes array<bigint>, words array<int>, own array<bigint>, spans array<bigint>"
+LINES = "doc_id bigint, tid bigint, n int, hs array<bigint>, wholes array<bigint>, words array<int>, own array<bigint>, spans array<bigint>"
 
 
 def _signed(h: int) -> int:
@@ -127,20 +130,38 @@ def _signed(h: int) -> int:
 
 
 def _line_rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Per document its lines' hashes (0: no short lines after), and for each different line its first and last place, in the two halves of a number."""
-    kinds = [pa.int64(), pa.int64(), *(pa.list_(k) for k in (pa.int64(), pa.int64(), pa.int32(), pa.int64(), pa.int64()))]
+    """Per document its lines' hashes (whole 0: no short lines after), and for each different line its words (in 15 bits), first and last place (24 bits each)."""
     names = [c.split(" ")[0] for c in LINES.split(", ")]
     for batch in batches:
-        rows: list[tuple] = []
+        ids, tids, sizes, kinds = [], [], [], []
+        hs, wholes, words, own, spans = [], [], [], [], []
         for key, tid, text in zip(*(batch.column(i).to_pylist() for i in range(3)), strict=True):
             if not text or key is None or not (lines := hashed_lines(text)):
                 continue
-            hashes = [_signed(h) for h, _, _ in lines]
-            last = {h: i for i, h in enumerate(hashes)}
-            first = {h: i for i, h in zip(range(len(hashes) - 1, -1, -1), reversed(hashes), strict=True)}
-            rows.append((key, tid, hashes, [_signed(w or 0) for _, w, _ in lines], [n for *_, n in lines], list(first), [i << 32 | last[h] for h, i in first.items()]))
-        if rows:
-            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], names=names)
+            n = len(lines)
+            h, w, count = zip(*lines, strict=True)
+            ids.append(key)
+            tids.append(tid)
+            sizes.append(n)
+            hs += h
+            wholes += w
+            words += count
+            last = dict(zip(h, range(n), strict=True))
+            kinds.append(len(last))
+            own += last
+            if len(last) == n:
+                spans += [min(x, 32767) << 48 | i << 24 | i for i, x in enumerate(count)]
+            else:
+                first = dict(zip(h[::-1], range(n - 1, -1, -1), strict=True))
+                spans += [min(count[first[x]], 32767) << 48 | first[x] << 24 | i for x, i in last.items()]
+        if ids:
+            signed = lambda x: pa.array(np.array(x, dtype=np.uint64).view(np.int64))
+            starts, others = (pa.array(np.concatenate([[0], np.cumsum(x)]).astype(np.int32)) for x in (sizes, kinds))
+            whole = signed([w or 0 for w in wholes])
+            columns = [pa.array(ids), pa.array(tids), pa.array(sizes, pa.int32())]
+            columns += [pa.ListArray.from_arrays(starts, x) for x in (signed(hs), whole, pa.array(words, pa.int32()))]
+            columns += [pa.ListArray.from_arrays(others, x) for x in (signed(own), pa.array(spans, pa.int64()))]
+            yield pa.RecordBatch.from_arrays(columns, names=names)
 
 
 def increasing(values: list[int], strictly: bool = True) -> list[int]:
@@ -278,17 +299,25 @@ def deletions(docs: DataFrame) -> DataFrame:
         # The first holder of each line and how many hold it; combined before the shuffle, so a hot line is one row a task.
         first = each.groupBy("h").agg(F.min("doc_id").alias("first"), F.min_by("span", "doc_id").alias("span"), F.count(F.lit(1)).alias("holders")).where("holders > 1")
         later = each.select("h", "doc_id", "tid").join(first, "h").where(F.col("doc_id") > F.col("first"))
-        pairs = later.groupBy("doc_id", "tid", "first").agg(F.min("holders").alias("holders"), F.shiftright(F.min("span"), 32).alias("low"), F.max(F.col("span").bitwiseAND(0xFFFFFFFF)).alias("high"))
-        mine = lines.select("doc_id", "tid", "hs", "wholes", "words").dropDuplicates(["doc_id", "tid"])
+        place = lambda shift: F.shiftright("span", shift).bitwiseAND(0xFFFFFF)
+        pairs = later.groupBy("doc_id", "tid", "first").agg(
+            F.min("holders").alias("holders"), F.min(place(24)).alias("low"), F.max(place(0)).alias("high"), F.sum(F.shiftright("span", 48) + TAIL_WORDS).alias("words")
+        )
+        # Documents that share too few words with all their partners have no block; a line's short lines after it may differ.
+        all_words = F.sum("words").over(Window.partitionBy("doc_id", "tid"))
+        pairs = pairs.withColumn("_all", all_words).where(F.col("_all") >= BLOCK_WORDS).drop("_all", "words").join(lines.select("doc_id", "tid", "n").distinct(), ["doc_id", "tid"])
+        pairs = checkpointed(pairs)
         # A block around a line of the pair is no longer than the later document, so that many lines of the partner on both sides are enough.
-        pairs = pairs.join(mine.select("doc_id", "tid", F.size("hs").alias("n")), ["doc_id", "tid"])
         start = F.greatest(F.lit(1), F.col("low") + 1 - F.col("n")).cast("int")
         length = (F.col("high") + 1 + F.col("n") - start + 1).cast("int")
-        theirs = mine.select(F.col("doc_id").alias("first"), "hs", "wholes")
+        theirs = lines.select(F.col("doc_id").alias("first"), "tid", "hs", "wholes").join(pairs.select("first").distinct(), "first", "left_semi")
+        theirs = theirs.dropDuplicates(["first", "tid"]).select("first", "hs", "wholes")
         sent = pairs.join(theirs, "first").select("doc_id", "tid", F.struct("first", "holders", F.slice("hs", start, length).alias("hs"), F.slice("wholes", start, length).alias("wholes")).alias("p"))
         # A document's partners: at most as many as it has lines.
         partners = sent.groupBy("doc_id", "tid").agg(F.collect_list("p").alias("partners"))
-        return checkpointed(mine.join(partners, ["doc_id", "tid"]).mapInArrow(tidy(_deletions), "doc_id bigint, tid bigint, drop array<int>, agree array<boolean>"))
+        mine = lines.select("doc_id", "tid", "hs", "wholes", "words")
+        found = mine.join(partners, ["doc_id", "tid"]).mapInArrow(tidy(_deletions), "doc_id bigint, tid bigint, drop array<int>, agree array<boolean>")
+        return checkpointed(found.dropDuplicates(["doc_id", "tid"]))
 
 
 def _apply(text_at: int, fields: list[str]):
@@ -316,9 +345,21 @@ def _apply(text_at: int, fields: list[str]):
 
 
 def dedup_lines(docs: DataFrame) -> DataFrame:
-    """``docs`` with the repeated passages taken out of ``text`` of later documents, and n_dropped, the number of lines taken."""
+    """``docs`` with the repeated passages taken out of ``text`` of later documents, and n_dropped, the number of lines taken.
+
+    Only documents that may lose lines, by a bit filter on their ids, are joined with their deletions; the others stay where they are.
+    """
     docs = docs.drop("n_dropped")
     drops = deletions(docs).select(F.col("doc_id").alias("_doc"), F.col("tid").alias("_tid"), F.col("drop").alias("_drop"), F.col("agree").alias("_agree"))
-    joined = docs.join(drops, (docs["doc_id"] == drops["_doc"]) & (F.xxhash64(docs["text"]) == drops["_tid"]), "left").select(*[docs[c] for c in docs.columns], "_drop", "_agree")
+    bits = docs.sparkSession.sparkContext.broadcast(id_filter(drops.select("_doc")))
+
+    @F.pandas_udf("boolean")
+    def may_lose(ids: pd.Series) -> pd.Series:
+        return pd.Series(bits.value[ids.to_numpy() & FILTER_MASK])
+
+    marked = docs.withColumn("_may", may_lose(F.coalesce(docs["doc_id"].cast("bigint"), F.lit(0))))
+    some = marked.where("_may").drop("_may")
+    joined = some.join(drops, (some["doc_id"] == drops["_doc"]) & (F.xxhash64(some["text"]) == drops["_tid"]), "left").select(*[some[c] for c in docs.columns], "_drop", "_agree")
     schema = T.StructType([*docs.schema.fields, T.StructField("n_dropped", T.IntegerType())])
-    return joined.mapInArrow(tidy(_apply(docs.columns.index("text"), docs.columns)), schema)
+    changed = joined.mapInArrow(tidy(_apply(docs.columns.index("text"), docs.columns)), schema)
+    return marked.where("not _may").drop("_may").withColumn("n_dropped", F.lit(0)).union(changed)

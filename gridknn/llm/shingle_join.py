@@ -38,7 +38,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from gridknn.llm.common import checkpointed, release, scratch, tidy
+from gridknn.llm.common import FILTER_MASK, checkpointed, id_filter, release, scratch, tidy
 from gridknn.llm.graph import connected_components
 from gridknn.llm.shingles import shingle_sets
 
@@ -47,7 +47,6 @@ SIZE, PERCENT = 5, 75
 SHARED_STEP = 100
 SKETCH_BITS = 20
 FRAGMENTS, HEAD = 7, 0.25
-FILTER_BITS = 24
 #: Classes and n-grams of a list that one task links in memory; longer lists go in stretches.
 HOME_ROWS, HOME_GRAMS = 1024, 4_000_000
 #: An n-gram whose cell counts this many more than four mean cells is salted, by so many rows a salt.
@@ -198,36 +197,6 @@ def _lists(docs: DataFrame, order: Order, size: int) -> DataFrame:
     return postings.mapInArrow(tidy(keep), POSTINGS)
 
 
-def _filter_of(ids: DataFrame) -> np.ndarray:
-    """A bit array of fixed size with a bit for each id; tells most other ids apart before a shuffle."""
-    mask = (1 << FILTER_BITS) - 1
-
-    def pack(bits: np.ndarray) -> pa.RecordBatch:
-        return _batch("bits binary", [zlib.compress(np.packbits(bits).tobytes(), 1)])
-
-    def unpack(raw: bytes) -> np.ndarray:
-        return np.unpackbits(np.frombuffer(zlib.decompress(raw), np.uint8)).astype(bool)
-
-    def mark(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        bits = np.zeros(1 << FILTER_BITS, bool)
-        for batch in batches:
-            bits[batch.column(0).to_numpy() & mask] = True
-        if bits.any():
-            yield pack(bits)
-
-    def merge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        bits = np.zeros(1 << FILTER_BITS, bool)
-        for batch in batches:
-            for raw in batch.column(0):
-                bits |= unpack(raw.as_py())
-        yield pack(bits)
-
-    total = np.zeros(1 << FILTER_BITS, bool)
-    for r in ids.mapInArrow(tidy(mark), "bits binary").coalesce(8).mapInArrow(tidy(merge), "bits binary").collect():
-        total |= unpack(bytes(r.bits))
-    return total
-
-
 def _fragments(docs: DataFrame, order: Order, wanted: DataFrame, tags: str, size: int, frags: range) -> DataFrame:
     """(sid, n, frag, part, tags): some fragments of the wanted classes' sets, cut by the pivots; empty fragments are left out but for the head.
 
@@ -235,15 +204,14 @@ def _fragments(docs: DataFrame, order: Order, wanted: DataFrame, tags: str, size
     documents from moving; only texts move here, which compress, and sets leave the task in fragments.
     """
     wanted = checkpointed(wanted)
-    passes = docs.sparkSession.sparkContext.broadcast(_filter_of(wanted.select("key")))
+    passes = docs.sparkSession.sparkContext.broadcast(id_filter(wanted.select("key")))
     shared = docs.sparkSession.sparkContext.broadcast(order)
     names = [t.split(" ")[0] for t in tags.split(", ")]
     schema = f"sid bigint, n int, frag int, part binary, {tags}"
-    mask = (1 << FILTER_BITS) - 1
 
     def let_pass(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            yield batch.filter(pa.array(passes.value[batch.column(0).to_numpy() & mask]))
+            yield batch.filter(pa.array(passes.value[batch.column(0).to_numpy() & FILTER_MASK]))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         order = shared.value
