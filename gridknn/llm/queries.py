@@ -14,7 +14,7 @@ from gridknn.llm.common import table
 
 
 def op1_shingle_join(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return shingle_join.near_duplicates(table(spark, sf_dir, "documents"))
+    return shingle_join.near_duplicates(table(spark, sf_dir, "documents")).select("doc_id", "n_shingles", "component_id")
 
 
 def op2_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -99,7 +99,7 @@ def _batch(schema: str, *columns) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([c if isinstance(c, pa.Array) else pa.array(c, k) for c, (_, k) in zip(columns, fields, strict=True)], names=[n for n, _ in fields])
 
 
-SURVEY = "doc_id bigint, key bigint, n int, sid bigint, counts binary"
+SURVEY = "doc_id bigint, tid bigint, key bigint, n int, sid bigint, counts binary"
 
 
 def _survey(docs: DataFrame, size: int) -> DataFrame:
@@ -108,14 +108,14 @@ def _survey(docs: DataFrame, size: int) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         counts = np.zeros(1 << SKETCH_BITS, np.uint32)
         for batch in batches:
-            for first, sets in shingle_sets(batch.column(2), size):
+            for first, sets in shingle_sets(batch.column(3), size):
                 for h in sets:
                     np.add.at(counts, (h >> np.uint64(64 - SKETCH_BITS)).view(np.int64), 1)
-                ids, keys = (batch.column(i).slice(first, len(sets)) for i in (0, 1))
-                yield _batch(SURVEY, ids, keys, [len(h) for h in sets], [_set_hash(h) if len(h) else None for h in sets], pa.nulls(len(sets), pa.binary()))
-        yield _batch(SURVEY, [None], [None], [-1], [None], [zlib.compress(counts.tobytes(), 1)])
+                ids = [batch.column(i).slice(first, len(sets)) for i in range(3)]
+                yield _batch(SURVEY, *ids, [len(h) for h in sets], [_set_hash(h) if len(h) else None for h in sets], pa.nulls(len(sets), pa.binary()))
+        yield _batch(SURVEY, [None], [None], [None], [-1], [None], [zlib.compress(counts.tobytes(), 1)])
 
-    return docs.select("doc_id", "key", "text").mapInArrow(tidy(run), SURVEY)
+    return docs.select("doc_id", "tid", "key", "text").mapInArrow(tidy(run), SURVEY)
 
 
 def _order(survey: DataFrame) -> Order:
@@ -450,12 +450,15 @@ def _remaining(lists: DataFrame, homes: DataFrame, component: DataFrame) -> Data
 
 
 def near_duplicates(docs: DataFrame, size: int = SIZE) -> DataFrame:
-    """Per document: doc_id, n_shingles, component_id (the smallest doc_id reachable by links, itself included)."""
+    """Per document: doc_id, n_shingles, component_id (the smallest doc_id reachable by links, itself included).
+
+    Also tid, the xxhash64 of the text, and component, which tells components apart even where all their keys are null (null without words).
+    """
     spark = docs.sparkSession
     docs = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text")
-    docs = docs.withColumn("key", F.coalesce("doc_id", F.xxhash64("text")))
+    docs = docs.withColumn("tid", F.xxhash64("text")).withColumn("key", F.coalesce("doc_id", "tid"))
     survey = checkpointed(_survey(docs, size))
-    members = survey.where("n >= 0").select("doc_id", "n", "sid", "key")
+    members = survey.where("n >= 0").select("doc_id", "tid", "n", "sid", "key")
     by_class = members.where("sid is not null").groupBy("sid").agg(F.min("doc_id").alias("first"), F.min("key").alias("key"))
     order = _order(survey)
 
@@ -477,6 +480,6 @@ def near_duplicates(docs: DataFrame, size: int = SIZE) -> DataFrame:
                 release(spark)
     joined = by_class.join(component.withColumnRenamed("node", "sid"), "sid", "left").withColumn("component", F.coalesce("component", "sid"))
     smallest = joined.groupBy("component").agg(F.min("first").alias("component_id"))
-    classes = joined.join(smallest, "component").select("sid", "component_id")
+    classes = joined.join(smallest, "component").select("sid", "component", "component_id")
     # A hot class is a hot key on the documents' side only; the class side has one row a key.
-    return members.join(classes, "sid", "left").select("doc_id", F.col("n").cast("bigint").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"))
+    return members.join(classes, "sid", "left").select("doc_id", F.col("n").cast("bigint").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"), "tid", "component")

@@ -38,3 +38,23 @@ def test_stages(spark, tmp_path):
     coded = stages["SentencePiece encoding and decoding"](spark, mixed, str(tmp_path))
     assert coded.count() == mixed.count() and all(r.round_trip and r.ids[-1] == 2 for r in coded.collect())
     assert corpus_pipeline.run(spark, str(tmp_path)).count() == mixed.count()
+
+
+def test_near_duplicates_by_row(spark, tmp_path):
+    """Null keys, repeated rows, one key on two texts, clashing columns, an empty table."""
+    a, b, c = (" ".join(f"{x}{i}" for i in range(40)) for x in "abc")
+    rows = [(1, a), (2, a), (2, b), (None, a), (None, c), (None, c), (3, c), (3, c), (4, None), (4, None), (5, ""), (None, "odd one out here")]
+    columns = ", ".join(f"{n} int" for n in ("tid", "sid", "component", "n_shingles", "key", "times", "stays"))
+    docs = spark.createDataFrame([(*r, *range(7)) for r in rows], f"doc_id bigint, text string, {columns}")
+    stage = dict(corpus_pipeline.STAGES)["n-gram Jaccard join"]
+    got = stage(spark, docs, "")
+    assert got.columns == docs.columns
+    key = lambda r: (str(r[0]), str(r[1]))
+    assert sorted(((r.doc_id, r.text) for r in got.collect()), key=key) == sorted([(1, a), (2, b), (3, c), (4, None), (4, None), (5, ""), (None, "odd one out here")], key=key)
+
+
+def test_empty_tables(spark, tmp_path):
+    empty = spark.createDataFrame([], "doc_id bigint, text string, lang string, source string, n_chars bigint, n_dropped int, size int")
+    empty.write.parquet(str(tmp_path / "documents.parquet"))
+    spark.createDataFrame([], "doc_id bigint, quality int, toxic int").write.parquet(str(tmp_path / "labels.parquet"))
+    assert corpus_pipeline.run(spark, str(tmp_path)).count() == 0
