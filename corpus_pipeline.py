@@ -2,11 +2,14 @@
 
 Each stage takes (spark, docs, sf_dir), works on all rows of ``docs`` and returns the columns of documents; the last returns the
 encoded documents.  ``run`` writes every stage's result as a table and reads it back for the next.
+
+Edge cases: an empty table gives an empty table at every stage; null and empty texts are never toxic, never repeated and never near
+duplicates, so they stay up to the mix, whose rules for rows of size 0 are those of the mixing operator; rows with a null doc_id
+are documents like others, but line dedup neither changes them nor compares with them; other columns are carried along.
 """
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 
 from gridknn import _tokenizer_assets
@@ -14,7 +17,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from gridknn.llm import line_dedup, mixing, piece_codec, shingle_join, toxicity
-from gridknn.llm.common import table
+from gridknn.llm.common import checkpointed, remove, shared_folder, table
 
 #: A document goes if its toxicity is at least this.
 TOXIC_FROM = 0.5
@@ -33,9 +36,21 @@ def drop_repeated_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Da
 
 
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near duplicates, that with the smallest doc_id; texts without words stay."""
-    groups = shingle_join.near_duplicates(docs).where(F.col("doc_id") != F.col("component_id")).select("doc_id").distinct()
-    return docs.join(groups, "doc_id", "left_anti").select(*docs.columns)
+    """One document of each group of near duplicates; texts without words stay.
+
+    The row with the smallest doc_id stays (null last), of several texts with that doc_id the one with the smallest hash, and of rows alike in
+    both any one.  Rows are told apart by doc_id and text, so another text with a dropped row's doc_id stays.
+    """
+    rows = shingle_join.near_duplicates(docs).where("n_shingles > 0").groupBy("component", "doc_id", "tid").agg(F.count(F.lit(1)).alias("times"))
+    rows = checkpointed(rows.select("component", "doc_id", "tid", "times", F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "tid").alias("place")))
+    first = rows.groupBy("component").agg(F.min("place").alias("first"))
+    marked = checkpointed(rows.join(first, "component").withColumn("stays", F.col("place") == F.col("first")).where("not stays or times > 1").select(F.col("doc_id").alias("_doc"), F.col("tid").alias("_tid"), "stays"))
+    tid = F.xxhash64(docs["text"])
+    same = docs["doc_id"].eqNullSafe(marked["_doc"]) & (tid == marked["_tid"])
+    kept = docs.join(marked, same, "left_anti")
+    repeated = marked.where("stays")
+    once = docs.join(repeated, docs["doc_id"].eqNullSafe(repeated["_doc"]) & (tid == repeated["_tid"]), "left_semi").withColumn("_tid", F.xxhash64("text")).dropDuplicates(["doc_id", "_tid"]).drop("_tid")
+    return kept.unionByName(once)
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -63,10 +78,14 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    base = (spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="pipeline-")).rstrip("/")
-    base = f"{base}/pipeline-{uuid.uuid4().hex}"
+    """The encoded documents, read from the table of the last stage; the tables of the others are removed."""
+    base = f"{shared_folder(spark)}/pipeline-{uuid.uuid4().hex}"
     docs = table(spark, sf_dir, "documents")
     for k, (_, stage) in enumerate(STAGES):
-        stage(spark, docs, sf_dir).write.parquet(f"{base}/{k}")
+        try:
+            stage(spark, docs, sf_dir).write.parquet(f"{base}/{k}")
+        finally:
+            if k:
+                remove(spark, f"{base}/{k - 1}")
         docs = spark.read.parquet(f"{base}/{k}")
     return docs
