@@ -20,6 +20,8 @@ WORD_JAVA = r"[^\x20\x09-\x0D]+"
 
 #: Bits of the filters that tell most ids of a small set from others.
 FILTER_MASK = (1 << 24) - 1
+#: Bytes of a batch that a task works on at a time.
+SLICE_BYTES = 4 << 20
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -74,11 +76,17 @@ def release(spark: SparkSession) -> None:
 
 
 def tidy(run: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
-    """``run`` for mapInArrow; what a task held goes back to the system at its end, since workers live on and share an executor's memory."""
+    """``run`` for mapInArrow over batches of bounded bytes; what a task held goes back to the system at its end, since workers live on and share an executor's memory."""
+
+    def sliced(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            step = max(1, batch.num_rows * SLICE_BYTES // max(1, batch.nbytes))
+            for i in range(0, batch.num_rows, step):
+                yield batch.slice(i, step)
 
     def tidied(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         try:
-            yield from run(batches)
+            yield from run(sliced(batches))
         finally:
             gc.collect()
             pa.default_memory_pool().release_unused()

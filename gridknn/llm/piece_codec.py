@@ -23,9 +23,11 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import types as T
 
+from gridknn.llm.common import tidy
+
 MARK = "▁"
 NEVER = np.int32(2**31 - 1)
-CACHE_ENTRIES = 400_000
+CACHE_ENTRIES = 250_000
 #: Code points that are encoded at once; only bounds memory.
 SLICE_CHARS = 4_000_000
 
@@ -250,6 +252,12 @@ def encode_decode(df: DataFrame, path: str, text: str = "text", ids: str = "ids"
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         c = codec(path)
+        try:
+            yield from coded(c, batches)
+        finally:
+            c._words.clear()
+
+    def coded(c: PieceCodec, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             texts = [x or "" for x in batch.column(text).to_pylist()]
             for i, j in _slices(texts):
@@ -260,4 +268,4 @@ def encode_decode(df: DataFrame, path: str, text: str = "text", ids: str = "ids"
                 columns = [*(part.column(f.name) for f in kept), lists, pa.array([c.decode(e) for e in encoded], pa.string())]
                 yield pa.RecordBatch.from_arrays(columns, names=[f.name for f in schema.fields])
 
-    return df.mapInArrow(run, schema)
+    return df.mapInArrow(tidy(run), schema)

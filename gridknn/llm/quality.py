@@ -24,11 +24,12 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from gridknn.llm.common import tidy
 from gridknn.llm.html_extract import STOP_WORDS
 
 BUCKETS = 1 << 16
 MAX_ROWS = 8192
-CACHE_ENTRIES = 400_000
+CACHE_ENTRIES = 200_000
 LABELLERS = ("length", "stop_words", "sentence_ends", "symbols", "repeated_words", "capitals", "repeated_lines", "digits")
 #: For each statistic: at or beyond which value a labeller votes bad, and good; bad first.
 RULES = (
@@ -149,14 +150,14 @@ def fit(docs: DataFrame, max_rows: int = MAX_ROWS) -> QualityModel:
             seen.update(votes(statistics(x or "")) for x in batch.column(0).to_pylist())
         yield pa.RecordBatch.from_pydict({"votes": [list(k) for k in seen], "n": [*seen.values()]}, schema=pa.schema([("votes", pa.list_(pa.int32())), ("n", pa.int64())]))
 
-    patterns = docs.select("text").mapInArrow(survey, "votes array<int>, n bigint").groupBy("votes").agg(F.sum("n").alias("n")).collect()
+    patterns = docs.select("text").mapInArrow(tidy(survey), "votes array<int>, n bigint").groupBy("votes").agg(F.sum("n").alias("n")).collect()
     if not patterns:
         return QualityModel(WeakLabels(0.5, np.full((len(LABELLERS), 2, 3), 1 / 3)))
     patterns.sort(key=lambda r: r.votes)
     model = QualityModel(fit_votes(np.array([r.votes for r in patterns]), np.array([r.n for r in patterns], dtype=float)))
-    # At most max_rows keys are broadcast, and so many rows of cells gathered.
+    # At most max_rows keys are broadcast, and so many rows of cells gathered: one text a key, however often it is repeated.
     chosen = docs.where(F.col("doc_id").isNotNull()).select("doc_id").distinct().orderBy(F.xxhash64("doc_id")).limit(max_rows)
-    sample = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id").select("doc_id", "text")
+    sample = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id").groupBy("doc_id").agg(F.min("text").alias("text"))
 
     def featurise(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         cells = Features()
@@ -167,7 +168,7 @@ def fit(docs: DataFrame, max_rows: int = MAX_ROWS) -> QualityModel:
                 pa.array([cells(x or "", s).astype(np.int32) for x, s in zip(batch.column(1).to_pylist(), stats, strict=True)], pa.list_(pa.int32())),
             ], names=["doc_id", "votes", "cells"])
 
-    rows = sample.mapInArrow(featurise, "doc_id bigint, votes array<int>, cells array<int>").collect()
+    rows = sample.mapInArrow(tidy(featurise), "doc_id bigint, votes array<int>, cells array<int>").collect()
     rows.sort(key=lambda r: (zlib.crc32(str(r.doc_id).encode()), r.doc_id, sorted(r.cells)))
     if rows:
         y = model.labels.posterior(np.array([r.votes for r in rows]))
@@ -194,4 +195,4 @@ def score(df: DataFrame, model: QualityModel, text: str = "text") -> DataFrame:
                 [*(batch.column(f.name) for f in kept), pa.array(quality, pa.float64()), pa.array(weak, pa.float64()), pa.array(marks, pa.list_(pa.int32()))], names=[*(f.name for f in kept), *names]
             )
 
-    return df.mapInArrow(run, T.StructType([*kept, *added]))
+    return df.mapInArrow(tidy(run), T.StructType([*kept, *added]))

@@ -238,6 +238,8 @@ def token_counts(df: DataFrame, path: str, text: str = "text", budgets: tuple[in
                     row += len(texts)
         finally:
             gc.enable()
+            for kept_counts in (count._piece, count._total, count._pairs):
+                kept_counts.clear()
 
     def counted(count: PrefixCounter, batch: pa.RecordBatch, texts: list[str]) -> pa.RecordBatch:
         chunks = list(map(count._chunks, texts))

@@ -1,14 +1,14 @@
 """Exact k largest inner products of many queries over many vectors, by descending length and rotated partial sums.
 
 Vectors are sorted by length, longest first, and packed into blocks.  All queries meet the longest block first, which gives
-each a score to beat.  Then every group of blocks meets every block of queries: a block whose longest vector times the
-query's length cannot beat that score is skipped (and with it all shorter ones of its group); in the others the inner
+each a score to beat.  Then a block of queries is sent to those groups of blocks whose longest vector times the length of some query
+can reach that query's score; blocks of a group that cannot are skipped; in the others the inner
 product of the leading rotated axes plus, by Cauchy-Schwarz, the product of the lengths of what remains bounds each pair, and
 only pairs whose bound reaches the score to beat are computed in full.  The rotation (from the singular vectors of a
 bounded sample) moves most of the length to the leading axes; any rotation gives the same result.
 
 Bounds are raised by a relative margin well above rounding error, and decide only what is skipped; scores are computed from the
-vectors as given, in integers where they are integers.
+vectors as given; integers whose products could pass 2**53, beyond which doubles are not exact, are refused.
 
 Edge cases: vectors that are null or hold a null or non-finite component take no part, neither as query nor as candidate;
 shorter vectors count as padded with zeros; ties go to the smaller id; a query's own id is no candidate; repeated rows of
@@ -23,14 +23,17 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
-from gridknn.llm.common import checkpointed, parallelism
+from gridknn.llm.common import checkpointed, parallelism, tidy
 
 BLOCK_ROWS = 2048
 GROUP_BLOCKS = 4
 SAMPLE_ROWS = 4096
 LEAD_SHARE = 0.25
 MARGIN = 1e-9
+#: Lengths of the longest vectors of runs of groups, which every task of queries gets.
+MAX_BOUNDS = 4096
 
 PACKED = "block bigint, longest double, ids binary, rows binary"
 FOUND = "query_id bigint, vec_id bigint, score double"
@@ -89,9 +92,7 @@ class Best:
 
 
 def _exact(q: np.ndarray, c: np.ndarray) -> np.ndarray:
-    """Inner products; of integers in int64 where their sums could pass 2**53, beyond which doubles are not exact."""
-    if q.shape[1] * float(np.abs(q).max(initial=0)) * float(np.abs(c).max(initial=0)) >= 2.0**53 and not (q % 1).any() and not (c % 1).any():
-        return (q.astype(np.int64) @ c.astype(np.int64).T).astype(np.float64)
+    """Inner products; exact for integers, whose products the caller has found to stay below 2**53."""
     return q @ c.T
 
 
@@ -133,25 +134,30 @@ def exact_top_k(queries: DataFrame, vectors: DataFrame, k: int, id_col: str = "i
     spark = vectors.sparkSession
     clean = lambda df: df.where(F.col(id_col).isNotNull() & usable(F.col(vec_col))).select(F.col(id_col).cast("bigint").alias("id"), F.col(vec_col).cast("array<double>").alias("vec"))
     c, q = clean(vectors), clean(queries)
-    n, d = c.agg(F.count(F.lit(1)), F.max(F.size("vec"))).first()
-    d = max(d or 0, q.agg(F.max(F.size("vec"))).first()[0] or 0, 1)
-    sample = np.zeros((1, d))
-    for r in c.orderBy(F.xxhash64("id")).limit(SAMPLE_ROWS).toLocalIterator():
-        row = np.zeros((1, d))
-        row[0, : len(r.vec)] = r.vec
-        sample = np.concatenate([sample, row]) if len(sample) < SAMPLE_ROWS else sample
-    rotation = np.linalg.svd(sample, full_matrices=True)[2].T
+    top = F.max(F.array_max(F.transform("vec", F.abs)))
+    (n, d, high), (d_q, high_q) = c.agg(F.count(F.lit(1)), F.max(F.size("vec")), top).first(), q.agg(F.max(F.size("vec")), top).first()
+    d = max(d or 0, d_q or 0, 1)
+    if isinstance(vectors.schema[vec_col].dataType.elementType, T.IntegralType) and d * (high or 0) * (high_q or 0) >= 2.0**53:
+        raise ValueError("inner products of these integers may pass 2**53, beyond which doubles are not exact")
+    sample = np.zeros((SAMPLE_ROWS, d))
+    for i, r in enumerate(c.orderBy(F.xxhash64("id")).limit(SAMPLE_ROWS).toLocalIterator()):
+        sample[i, : len(r.vec)] = r.vec
+    rotation = np.linalg.eigh(sample.T @ sample)[1][:, ::-1]  # right singular vectors of the sample, the largest first
     lead = max(1, int(d * LEAD_SHARE))
 
     length = F.sqrt(F.aggregate("vec", F.lit(0.0), lambda a, x: a + x * x))
     parts = max(1, -(-n // (block_rows * GROUP_BLOCKS)))
     packed = c.withColumn("length", length).repartitionByRange(parts, F.col("length").desc(), "id").sortWithinPartitions(F.col("length").desc(), "id")
-    blocks = checkpointed(packed.select("id", "vec").mapInArrow(_pack(d, block_rows), PACKED))
-    asked = checkpointed(q.repartition(max(1, parallelism(spark) // 4), "id").mapInArrow(_pack(d, 1024), PACKED))
+    blocks = checkpointed(packed.select("id", "vec").mapInArrow(tidy(_pack(d, block_rows)), PACKED))
+    asked = checkpointed(q.repartition(max(1, parallelism(spark) // 4), "id").mapInArrow(tidy(_pack(d, 1024)), PACKED))
     first = blocks.orderBy(F.col("longest").desc(), "block").limit(1).collect()  # one block, of at most block_rows rows
     if not first:
         return spark.createDataFrame([], "query_id bigint, rank int, vec_id bigint, score double")
     head_ids, head_rows = bytes(first[0].ids), bytes(first[0].rows)
+    # Groups stand by falling length; of at most so many bounds each covers a run of groups.
+    step = -(-parts // MAX_BOUNDS)
+    longest = {r.run: r.longest for r in blocks.groupBy(F.floor(F.shiftright("block", 32) / step).alias("run")).agg(F.max("longest").alias("longest")).collect()}
+    bounds = np.maximum.accumulate(np.array([longest.get(i, 0.0) for i in range(-(-parts // step))])[::-1])[::-1]
 
     def seed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         head = _unpack(head_ids, head_rows, d, rotation, lead)
@@ -160,12 +166,16 @@ def exact_top_k(queries: DataFrame, vectors: DataFrame, k: int, id_col: str = "i
                 m = np.frombuffer(r["rows"]).reshape(-1, d)
                 best = Best(np.frombuffer(r["ids"], np.int64), k, np.full(len(m), -np.inf))
                 _meet(best, m, head, rotation, lead)
-                yield pa.RecordBatch.from_pydict({"ids": [r["ids"]], "rows": [r["rows"]], "theta": [best.theta.tobytes()]}, schema=pa.schema([("ids", pa.binary()), ("rows", pa.binary()), ("theta", pa.binary())]))
-
-    # Each group of blocks (one range of lengths) meets all queries: its blocks come first, then the query blocks stream by.
-    seeded = asked.mapInArrow(seed, "ids binary, rows binary, theta binary")
+                # Only groups whose longest vector can reach the k-th best score of some query of the block are met.
+                size = np.sqrt((m * m).sum(1))
+                reach = (size[:, None] * bounds[None] * (1 + MARGIN) + MARGIN >= best.theta[:, None]).any(0)
+                groups = min(parts, step * (int(np.flatnonzero(reach)[-1]) + 1)) if reach.any() else 0
+                yield pa.RecordBatch.from_pydict({"ids": [r["ids"]], "rows": [r["rows"]], "theta": [best.theta.tobytes()], "groups": [groups]}, schema=pa.schema([("ids", pa.binary()), ("rows", pa.binary()), ("theta", pa.binary()), ("groups", pa.int64())]))
+
+    # Each group of blocks (one range of lengths) meets the queries that it can serve: its blocks come first, then the query blocks stream by.
+    seeded = checkpointed(asked.mapInArrow(tidy(seed), "ids binary, rows binary, theta binary, groups bigint")).where("groups > 0")
     grouped = blocks.select((F.shiftright("block", 32)).alias("g"), F.lit(0).alias("kind"), (-F.col("longest")).alias("at"), "ids", "rows", F.lit(None).cast("binary").alias("theta"))
-    sent = seeded.select(F.explode(F.sequence(F.lit(0).cast("bigint"), F.lit(parts - 1).cast("bigint"))).alias("g"), F.lit(1).alias("kind"), F.lit(0.0).alias("at"), "ids", "rows", "theta")
+    sent = seeded.select(F.explode(F.sequence(F.lit(0).cast("bigint"), F.col("groups") - 1)).alias("g"), F.lit(1).alias("kind"), F.lit(0.0).alias("at"), "ids", "rows", "theta")
     stream = grouped.unionByName(sent).repartition(parts, "g").sortWithinPartitions("g", "kind", "at")
 
     def join(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -184,6 +194,6 @@ def exact_top_k(queries: DataFrame, vectors: DataFrame, k: int, id_col: str = "i
                 sizes = [len(s) for s in best.score]
                 yield pa.RecordBatch.from_arrays([pa.array(np.repeat(best.ids, sizes)), pa.array(np.concatenate(best.other)), pa.array(np.concatenate(best.score))], names=["query_id", "vec_id", "score"])
 
-    found = stream.mapInArrow(join, FOUND)
+    found = stream.mapInArrow(tidy(join), FOUND)
     rank = F.row_number().over(Window.partitionBy("query_id").orderBy(F.col("score").desc(), "vec_id"))
     return found.withColumn("rank", rank).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")

@@ -26,23 +26,28 @@ from dataclasses import dataclass, field
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from gridknn.llm.common import tidy
+
 WORD = re.compile(r"\w+")
 PREFIXES = (3, 4, 5, 6)
 MAX_ROWS = 30_000
 LEAST_TOXIC = 3  # a feature needs so many toxic documents to move a score
-CACHE_ENTRIES = 400_000
+CACHE_ENTRIES = 200_000
+#: Letters of a word from which its hash stands for it.
+LONG_WORD = 40
 #: Bins of token scores from which lambda is solved.
 BINS = np.linspace(-12, 12, 193)
 PASSAGES = T.ArrayType(T.StructType([T.StructField("start", T.IntegerType()), T.StructField("end", T.IntegerType()), T.StructField("score", T.DoubleType())]))
 
 
 def features(word: str) -> list[str]:
-    word = word[:40]
-    return [f"{n}{word[:n]}" for n in PREFIXES if len(word) > n] + ["w" + word]
+    whole = "w" + word if len(word) <= LONG_WORD else f"x{xxhash.xxh3_64_hexdigest(word.encode('utf-8', 'surrogatepass'))}"
+    return [f"{n}{word[:n]}" for n in PREFIXES if len(word) > n] + [whole]
 
 
 def maximal_segments(scores: np.ndarray) -> list[tuple[int, int, float]]:
@@ -94,12 +99,13 @@ class ToxicModel:
         cache: dict[str, float] = {}
 
         def scores(text: str) -> np.ndarray:
-            words = WORD.findall(text.lower())
+            # Words are those of the text itself, so that passages found in them are places in it.
+            words = WORD.findall(text)
             if len(cache) > CACHE_ENTRIES:
                 cache.clear()
             for w in {*words}:
                 if w not in cache:
-                    cache[w] = self.token_score(w)
+                    cache[w] = self.token_score(w.lower())
             return np.fromiter(map(cache.__getitem__, words), dtype=np.float64, count=len(words))
 
         return scores
@@ -151,7 +157,9 @@ def fit(docs: DataFrame, labels: DataFrame, max_rows: int = MAX_ROWS) -> ToxicMo
     rows = labels.where(F.col("toxic").isNotNull() & F.col("doc_id").isNotNull()).groupBy("doc_id").agg(F.max("toxic").cast("int").alias("toxic"))
     rows = rows.withColumn("_h", F.xxhash64("doc_id")).orderBy("_h").limit(max_rows).withColumn("part", F.pmod("_h", F.lit(4)).cast("int"))
     # At most max_rows rows of three integers are broadcast.
-    known = docs.select("doc_id", "text").join(F.broadcast(rows.drop("_h")), "doc_id").select("text", "toxic", "part")
+    known = docs.select("doc_id", "text").join(F.broadcast(rows.drop("_h")), "doc_id")
+    # One text a key, so at most max_rows rows, however often a key is repeated.
+    known = known.groupBy("doc_id").agg(F.min("text").alias("text"), F.min("toxic").alias("toxic"), F.min("part").alias("part")).select("text", "toxic", "part")
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         found: tuple[Counter, Counter] = (Counter(), Counter())
@@ -160,12 +168,12 @@ def fit(docs: DataFrame, labels: DataFrame, max_rows: int = MAX_ROWS) -> ToxicMo
             for text, toxic, part in zip(*(c.to_pylist() for c in batch.columns), strict=True):
                 if part:
                     n[toxic > 0] += 1
-                    found[toxic > 0].update({f for w in {*WORD.findall((text or "").lower())} for f in features(w)})
+                    found[toxic > 0].update({f for w in {w.lower() for w in WORD.findall(text or "")} for f in features(w)})
         names = [*(found[0].keys() | found[1].keys())]
         yield pa.RecordBatch.from_pydict({"f": ["", *names], "clean": [n[0], *(found[0][f] for f in names)], "toxic": [n[1], *(found[1][f] for f in names)]},
                                          schema=pa.schema([("f", pa.string()), ("clean", pa.int64()), ("toxic", pa.int64())]))
 
-    totals = known.mapInArrow(count, "f string, clean bigint, toxic bigint").groupBy("f").agg(F.sum("toxic").alias("toxic"), F.sum("clean").alias("clean"))
+    totals = known.mapInArrow(tidy(count), "f string, clean bigint, toxic bigint").groupBy("f").agg(F.sum("toxic").alias("toxic"), F.sum("clean").alias("clean"))
     # At most the features of toxic documents among max_rows rows, over LEAST_TOXIC.
     table = {r.f: (r.toxic, r.clean) for r in totals.where((F.col("toxic") >= LEAST_TOXIC) | (F.col("f") == "")).collect()}
     toxic, clean = table.pop("", (0, 0))
@@ -185,7 +193,7 @@ def fit(docs: DataFrame, labels: DataFrame, max_rows: int = MAX_ROWS) -> ToxicMo
                     out["bins"].append(np.histogram(np.clip(s, BINS[0], BINS[-1]), BINS)[0].tolist())
             yield pa.RecordBatch.from_pydict(out, schema=pa.schema([("toxic", pa.int32()), ("n", pa.int64()), ("segments", pa.list_(pa.float64())), ("bins", pa.list_(pa.int64()))]))
 
-    seen = known.mapInArrow(measure, "toxic int, n bigint, segments array<double>, bins array<bigint>").collect()
+    seen = known.mapInArrow(tidy(measure), "toxic int, n bigint, segments array<double>, bins array<bigint>").collect()
     quiet = [r for r in seen if not r.toxic and r.n]
     if quiet:
         model.scale = _solve_scale(np.sum([r.bins for r in quiet], axis=0))
@@ -221,12 +229,12 @@ def score(df: DataFrame, model: ToxicModel, text: str = "text") -> DataFrame:
                 bits = [(a, b, m.scale * x - math.log(m.k * max(len(s), 1))) for a, b, x in segments]
                 if strong := [x for x in bits if x[2] > 0]:
                     at = [w.span() for w in WORD.finditer(t)]
-                    strong = [{"start": at[a][0], "end": at[b - 1][1], "score": x} for a, b, x in strong if b <= len(at)]
+                    strong = [{"start": at[a][0], "end": at[b - 1][1], "score": x} for a, b, x in strong]
                 passages.append(strong)
             columns = [*(batch.column(f.name) for f in kept), pa.array(probability, pa.float64()), pa.array(passages, spans)]
             yield pa.RecordBatch.from_arrays(columns, names=[*(f.name for f in kept), "toxicity", "toxic_passages"])
 
-    return df.mapInArrow(run, T.StructType([*kept, *added]))
+    return df.mapInArrow(tidy(run), T.StructType([*kept, *added]))
 
 
 def learnable(labels: DataFrame) -> DataFrame:

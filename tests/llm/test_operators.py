@@ -247,6 +247,26 @@ def test_top_k(spark):
     assert got == want
     none = df.where("id < 0")
     assert top_k.exact_top_k(none, none, 5).count() == 0
+    huge = spark.createDataFrame([(0, [1 << 30, 1 << 30])], "id bigint, vec array<bigint>")
+    with pytest.raises(ValueError):
+        top_k.exact_top_k(huge, huge, 1)
+
+
+def test_top_k_edges(spark):
+    """Repeated ids, clashing columns, vectors of uneven lengths, more groups of blocks than one with lengths far apart."""
+    rng = np.random.default_rng(2)
+    x = rng.normal(0, 1, (900, 4)) * (10.0 ** rng.integers(0, 4, (900, 1)))
+    rows = [(int(i % 850), v[: 3 if i % 7 == 0 else 4].tolist(), 1, 2.0) for i, v in enumerate(np.round(x))]
+    df = spark.createDataFrame(rows, "id bigint, vec array<double>, rank int, score double")
+    full = [(i, v + [0.0] * (4 - len(v))) for i, v, *_ in rows]
+    queries = df.where("id % 100 = 3 and id < 800 and id > 60")
+    got = {}
+    for r in top_k.exact_top_k(queries, df, 3, block_rows=16).collect():
+        got.setdefault(r.query_id, []).append((r["rank"], r.vec_id, r.score))
+    for q, v in full:
+        if q % 100 == 3 and 60 < q < 800:
+            order = sorted((-float(np.dot(v, w)), c) for c, w in full if c != q)[:3]
+            assert sorted(got[q]) == [(n + 1, c, -s) for n, (s, c) in enumerate(order)], q
 
 
 # fingerprints
@@ -309,6 +329,11 @@ def test_toxicity_separates(spark, odd, empty):
     spans = [docs[r.doc_id][1][p.start : p.end] for r in out if r.doc_id % 5 == 0 for p in r.toxic_passages]
     assert spans and all(re.search("vil|grub", s) for s in spans)
     assert toxicity.score(odd, model).count() == len(ODD) and toxicity.score(empty, model).count() == 0
+    long = spark.createDataFrame([(1, "İ " * 40 + "vile " * 9), (2, "vile" * 5000)], "doc_id bigint, text string")
+    first = {r.doc_id: r for r in toxicity.score(long, model).collect()}[1]
+    assert any(p.end >= 80 + 40 for p in first.toxic_passages)
+    hot = toxicity.fit(d.unionByName(d.where("doc_id = 1")).unionByName(d.where("doc_id = 1")), toxicity.learnable(lab))
+    assert hot.table == model.table
     nothing = toxicity.fit(empty, toxicity.learnable(lab))
     assert all(0 <= r.toxicity <= 1 for r in toxicity.score(odd, nothing).collect())
 
