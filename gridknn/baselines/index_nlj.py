@@ -63,8 +63,8 @@ def index_nlj(pr: DataFrame, ps: DataFrame, n_s: int, k: int, m: Metric, exclude
         sample = np.array([x.vec for x in ps.select("vec").limit(c.sample_rows).collect()], float).reshape(-1, d)
         still = Rotation(np.zeros(d), np.eye(d), np.ones(d), "none")
         layout = Layout("packed", d, still, AxisScale(np.zeros(d), 1.0, np.zeros(d)), c.page_rows, c.bucket_rows, tree=build_tree(sample, max(1, -(-n_s // c.page_rows)), c.packing), packing=c.packing)
-        rows = prepare(ps.select("id", "vec"), n_s, layout).blocks.select("lo", "hi", "ids", "vec", "rot", "starts", "sub").collect()
-        pages = [unpack({x: bytes(r[x]) for x in ("ids", "vec", "rot", "starts", "sub")}, d) for r in rows]
+        rows = prepare(ps.select("id", "vec"), n_s, layout).blocks.select("lo", "hi", "ids", "vec", "starts", "sub").collect()
+        pages = [unpack({x: bytes(r[x]) for x in ("ids", "vec", "starts", "sub")}, layout) for r in rows]
         shared = pr.sparkSession.sparkContext.broadcast((pages, np.array([r.lo for r in rows]), np.array([r.hi for r in rows])))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

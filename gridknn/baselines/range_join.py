@@ -32,16 +32,19 @@ def range_join(r: DataFrame, s: DataFrame, eps: float, *, metric: float = 2, met
     else:
         a, b = prepare_pair(pr, ps, n_r, n_s, d, m, "grid", config, r is s, [], RunReport())
         rules = rules_for("grid", config, a.layout, exclude_self)
-        pairs = block_pairs(a, b, 1, m, schedule=False, cap=float(limit(np.array([top]), rules, m)[0]))
-        body = ["ids", "vec", "rot", "starts", "sub"]
+        c = config or GridConfig()
+        pairs = block_pairs(a.boxes, b, 1, m, schedule=False, cap=float(limit(np.array([top]), rules, m)[0]), max_boxes=c.max_boxes, nearest_only=False)
+        body = ["ids", "vec", "starts", "sub"]
         joined = pairs.select("r_block", "s_block").join(a.blocks.select(F.col("block_id").alias("r_block"), *[F.col(c).alias(f"r_{c}") for c in body]), "r_block")
         joined = joined.join(b.blocks.select(F.col("block_id").alias("s_block"), *[F.col(c).alias(f"s_{c}") for c in body]), "s_block")
 
+        layout = a.layout
+
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for batch in batches:
                 for i in range(batch.num_rows):
                     row = {n: batch.column(j)[i].as_py() for j, n in enumerate(batch.schema.names)}
-                    x, y = (unpack({c: row[f"{side}_{c}"] for c in body}, d) for side in "rs")
+                    x, y = (unpack({c: row[f"{side}_{c}"] for c in body}, layout) for side in "rs")
                     p, q, dist = within(x, y, top, rules, m)
                     yield pa.RecordBatch.from_arrays([pa.array(x.ids[p]), pa.array(y.ids[q]), pa.array(dist)], names=["r_id", "s_id", "dist"])
 

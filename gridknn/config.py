@@ -29,9 +29,12 @@ class GridConfig:
     unit_boxes: bool = False  # unbounded edges at 0 and 1 instead of the data's extent
     chunk: int = 8  # axes per early-abandon test
     seed_blocks: int = 2
+    waves: int = 2  # the first meets the seed blocks, each further one eight times as many, the last all that are left
+    r_rows: int | None = None  # rows of R that a task holds against the stream of S, whole blocks; planned if None
     blocks_per_task: int = 64  # longer lists of S blocks are split over tasks and merged
     max_boxes: int = 100_000  # so many S boxes at most are gathered; beyond, super-boxes are pruned first
     max_pairs: float | None = None  # refuse to start if more block pairs than this remain
+    max_bytes: float | None = 2.0**50  # refuse to start if more bytes of S than this would be sent
 
     def but(self, **changes) -> GridConfig:
         return replace(self, **changes)
@@ -48,6 +51,18 @@ class PagedIndexConfig:
     blocks_per_task: int = 64
 
 
+#: Bytes of R (rows, rotated rows and candidates) that a task holds, at most.
+TASK_BYTES = 64 << 20
+
+
+def r_blocks_per_task(n_r: int, d: int, k: int, rows_per_block: int, parallelism: int, r_rows: int | None = None) -> int:
+    """Consecutive blocks of R that meet the stream of S together.  S is sent once a run of R, so runs are as long as memory allows and the parallelism
+    leaves them: two a task."""
+    fits = max(1, TASK_BYTES // (16 * d + 16 * k))
+    rows = r_rows if r_rows is not None else max(1, n_r // (2 * parallelism))
+    return max(1, min(rows, fits) // max(1, rows_per_block))
+
+
 @dataclass(frozen=True)
 class BufferPlan:
     r_pages: int

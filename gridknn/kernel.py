@@ -15,6 +15,8 @@ from gridknn.functions.metric import Metric
 from gridknn.grid import GridSpec, box_from_ends, max_gaps, min_gaps, point_box_min_dist
 
 REL, ABS = 1e-9, 1e-12
+#: Rows of S that a sub-block of R meets at once, at most, unless one sub-block has more.
+BATCH_ROWS = 1024
 COUNTERS = ("n_dist", "n_drop_bound", "n_drop_exact", "n_full", "n_terms", "n_bound_block", "n_bound_sub", "n_pairs", "n_rows_sent")
 
 
@@ -29,6 +31,15 @@ class Block:
     alpha: np.ndarray  # active dimension of each sub-box, the number of axes for min/max boxes
 
 
+def merged(blocks: list[Block]) -> Block:
+    """Consecutive blocks as one."""
+    if len(blocks) == 1:
+        return blocks[0]
+    first = np.cumsum([0, *(len(b.ids) for b in blocks)])
+    starts = np.concatenate([*(b.starts[:-1] + f for b, f in zip(blocks, first, strict=False)), first[-1:]])
+    return Block(*(np.concatenate([getattr(b, c) for b in blocks]) for c in ("ids", "vec", "rot")), starts, *(np.concatenate([getattr(b, c) for b in blocks]) for c in ("lo", "hi", "alpha")))
+
+
 def sub_blocks(n: int, size: int) -> np.ndarray:
     return np.append(np.arange(0, n, max(1, size)), n)
 
@@ -92,63 +103,121 @@ def limit(theta: np.ndarray, rules: Rules, metric: Metric) -> np.ndarray:
 
 
 def join_blocks(r: Block, s: Block, state: Candidates, rules: Rules, metric: Metric, count: dict) -> None:
-    """Join all sub-blocks of two blocks, nearest first."""
+    """Join all sub-blocks of two blocks: for each of R the sub-blocks of S nearest first, in batches that double, so that pruning distances tighten early."""
     gaps = metric.terms(min_gaps(r.lo[:, None], r.hi[:, None], s.lo[None], s.hi[None]))
     near = metric.total(gaps)
     count["n_bound_sub"] += near.size
     far = metric.total(metric.terms(max_gaps(r.lo[:, None], r.hi[:, None], s.lo[None], s.hi[None]))) if rules.schedule else None
-    heads = np.concatenate([np.zeros((*near.shape, 1)), np.maximum.accumulate(gaps, -1) if metric.is_max else np.cumsum(gaps, -1)], -1)
+    heads = np.concatenate([np.zeros((*near.shape, 1)), np.maximum.accumulate(gaps, -1) if metric.is_max else np.cumsum(gaps, -1)], -1) if rules.reduced else None
+    sizes = np.diff(s.starts)
     for i in range(len(r.lo)):
         rows = np.arange(r.starts[i], r.starts[i + 1])
         order = np.lexsort((far[i], near[i])) if rules.schedule else np.arange(len(s.lo))
-        for j in order:
+        at, step = 0, 1 if rules.rule2 or rules.rule1 else len(order)
+        while at < len(order):
+            batch = order[at : at + step]
+            at, step = at + len(batch), min(2 * step, max(1, BATCH_ROWS // max(1, int(sizes.max()))))
             bound = limit(state.theta[rows], rules, metric)
-            if rules.rule2 and near[i, j] > bound.max():
-                if rules.schedule:
-                    break
-                continue
+            if rules.rule2:
+                batch = batch[near[i, batch] <= bound.max()]
+                if not len(batch):
+                    if rules.schedule:
+                        break
+                    continue
+            cols = np.concatenate([np.arange(s.starts[j], s.starts[j + 1]) for j in batch]) if len(batch) > 1 else np.arange(s.starts[batch[0]], s.starts[batch[0] + 1])
+            allowed, live = None, rows
             if rules.rule1:
-                least = point_box_min_dist(r.rot[rows], s.lo[j], s.hi[j], metric) if rules.point_rule else near[i, j]
-                live = rows[bound >= least]
-            else:
-                live = rows
-            if len(live):
-                alpha = int(min(r.alpha[i], s.alpha[j])) - 1
-                _points(r, s, live, slice(s.starts[j], s.starts[j + 1]), alpha, heads[i, j, alpha], state, rules, metric, count)
-
-
-def _points(r: Block, s: Block, rows: np.ndarray, cols: slice, alpha: int, head: float, state: Candidates, rules: Rules, metric: Metric, count: dict) -> None:
-    p, q, d = r.rot[rows], s.rot[cols], r.rot.shape[1]
-    i, j = np.divmod(np.arange(len(p) * len(q)), len(q))
+                least = point_box_min_dist(r.rot[rows][:, None], s.lo[batch][None], s.hi[batch][None], metric) if rules.point_rule else np.broadcast_to(near[i, batch], (len(rows), len(batch)))
+                meets = bound[:, None] >= least
+                some = meets.any(1)
+                if not some.any():
+                    continue
+                live, meets = rows[some], meets[some]
+                if not meets.all():
+                    allowed = np.repeat(meets, sizes[batch], axis=1)
+            alpha = int(min(r.alpha[i], s.alpha[batch].min())) - 1
+            head = np.repeat(heads[i, batch, alpha], sizes[batch]) if rules.reduced else None
+            _points(r, s, live, cols, alpha, head, state, rules, metric, count, allowed)
+
+
+def _points(r: Block, s: Block, rows: np.ndarray, cols: np.ndarray, alpha: int, head: np.ndarray, state: Candidates, rules: Rules, metric: Metric, count: dict, allowed: np.ndarray | None = None) -> None:
+    """Distances of some rows to some columns, those of the pairs that ``allowed`` names if given; ``head`` bounds each column's first ``alpha`` axes."""
     if rules.exclude_self:
-        other = r.ids[rows][i] != s.ids[cols][j]
-        i, j = i[other], j[other]
-    count["n_dist"] += len(i)
-    bound = limit(state.theta[rows], rules, metric)
-    if rules.reduced and np.isfinite(bound).any():
-        tail = np.zeros(len(i))
-        # Axes from the active one on, on top of what the box bound says of the axes before it.
-        for a in range(alpha, d, rules.chunk):
-            b = min(d, a + rules.chunk)
-            count["n_terms"] += len(i) * (b - a)
-            tail = metric.join(tail, metric.total(metric.terms(p[i, a:b] - q[j, a:b])))
-            keep = metric.join(tail, head) <= bound[i]
-            count["n_drop_bound"] += int((~keep).sum())
-            i, j, tail = i[keep], j[keep], tail[keep]
-        # Now the true terms of the leading axes take the bound's place; sums are kept apart, never subtracted.
-        front = np.zeros(len(i))
-        for a in range(0, alpha, rules.chunk):
-            b = min(alpha, a + rules.chunk)
-            count["n_terms"] += len(i) * (b - a)
-            front = metric.join(front, metric.total(metric.terms(p[i, a:b] - q[j, a:b])))
-            keep = metric.join(tail, front) <= bound[i]
-            count["n_drop_exact"] += int((~keep).sum())
-            i, j, tail, front = i[keep], j[keep], tail[keep], front[keep]
-    else:
-        count["n_terms"] += len(i) * d
+        other = r.ids[rows][:, None] != s.ids[cols][None]
+        allowed = other if allowed is None else allowed & other
+    n = len(rows) * len(cols) if allowed is None else int(allowed.sum())
+    count["n_dist"] += n
+    bound, d = limit(state.theta[rows], rules, metric), r.rot.shape[1]
+    if not rules.reduced or not np.isfinite(bound).any():
+        count["n_terms"] += n * d
+        count["n_full"] += n
+        _offer_all(r, s, rows, cols, state, metric, allowed)
+        return
+    p, q = r.rot[rows], s.rot[cols]
+    # Axes from the active one on, on top of what the box bound says of the axes before it; the first of them for all pairs at once.
+    b = min(d, alpha + rules.chunk)
+    tail = _sums(p, q, alpha, b, metric)
+    count["n_terms"] += n * (b - alpha)
+    keep = metric.join(tail, head[None]) <= bound[:, None]
+    keep = keep if allowed is None else keep & allowed
+    i, j = np.nonzero(keep)
+    count["n_drop_bound"] += n - len(i)
+    tail = tail[i, j]
+    for a in range(b, d, rules.chunk):
+        b = min(d, a + rules.chunk)
+        count["n_terms"] += len(i) * (b - a)
+        tail = metric.join(tail, metric.total(metric.terms(p[i, a:b] - q[j, a:b])))
+        keep = metric.join(tail, head[j]) <= bound[i]
+        count["n_drop_bound"] += int((~keep).sum())
+        i, j, tail = i[keep], j[keep], tail[keep]
+    # Now the true terms of the leading axes take the bound's place; sums are kept apart, never subtracted.
+    front = np.zeros(len(i))
+    for a in range(0, alpha, rules.chunk):
+        b = min(alpha, a + rules.chunk)
+        count["n_terms"] += len(i) * (b - a)
+        front = metric.join(front, metric.total(metric.terms(p[i, a:b] - q[j, a:b])))
+        keep = metric.join(tail, front) <= bound[i]
+        count["n_drop_exact"] += int((~keep).sum())
+        i, j, tail, front = i[keep], j[keep], tail[keep], front[keep]
     count["n_full"] += len(i)
     if len(i):
-        state.offer(rows[i], metric.exact(r.vec[rows[i]], s.vec[cols][j]), s.ids[cols][j])
+        dist = metric.exact(r.vec[rows[i]], s.vec[cols[j]])
+        if len(i) > 4 * state.k * len(rows):
+            whole = np.full((len(rows), len(cols)), np.inf)
+            whole[i, j] = dist
+            _offer_nearest(whole, rows, s.ids[cols], state)
+        else:
+            state.offer(rows[i], dist, s.ids[cols[j]])
+
+
+def _sums(p: np.ndarray, q: np.ndarray, a: int, b: int, metric: Metric) -> np.ndarray:
+    """Power distances on some axes, axis by axis from the left, of all rows of p to all of q."""
+    out = np.zeros((len(p), len(q)))
+    for k in range(a, b):
+        gap = p[:, k, None] - q[None, :, k]
+        if metric.p == 2:
+            gap *= gap
+            out += gap
+        else:
+            out = metric.join(out, metric.terms(gap))
+    return out
+
+
+def _offer_all(r: Block, s: Block, rows: np.ndarray, cols: np.ndarray, state: Candidates, metric: Metric, allowed: np.ndarray | None) -> None:
+    dist = _sums(r.vec[rows], s.vec[cols], 0, r.vec.shape[1], metric)
+    if allowed is not None:
+        dist[~allowed] = np.inf
+    _offer_nearest(dist, rows, s.ids[cols], state)
+
+
+def _offer_nearest(dist: np.ndarray, rows: np.ndarray, ids: np.ndarray, state: Candidates) -> None:
+    """Offer the entries of a matrix of distances that can be among a row's K best; equal distances all stay."""
+    top = state.theta[rows]
+    if dist.shape[1] > state.k:
+        top = np.minimum(top, np.partition(dist, state.k - 1, axis=1)[:, state.k - 1])
+    i, j = np.nonzero((dist <= top[:, None]) & np.isfinite(dist))
+    if len(i):
+        state.offer(rows[i], dist[i, j], ids[j])
 
 
 def within(r: Block, s: Block, eps: float, rules: Rules, metric: Metric) -> tuple[np.ndarray, np.ndarray, np.ndarray]:

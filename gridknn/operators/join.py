@@ -11,20 +11,22 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from gridknn.config import GridConfig, PagedIndexConfig
+from gridknn.config import GridConfig, PagedIndexConfig, r_blocks_per_task
 from gridknn.functions.metric import Metric, lp_distance
 from gridknn.grid import equal_grid, equidepth_grid
-from gridknn.kernel import COUNTERS, Candidates, Rules, join_blocks, limit
+from gridknn.kernel import COUNTERS, Candidates, Rules, join_blocks, limit, merged
 from gridknn.ordering import Layout, PreparedSet, prepare, unpack
 from gridknn.packing import build_tree
 from gridknn.plans.materialise import checkpointed
-from gridknn.plans.schedule import block_pairs
+from gridknn.plans.schedule import block_pairs, run_of, runs_of
 from gridknn.points import points
 from gridknn.report import RunReport
 from gridknn.rotation import AxisScale, Rotation, fit_rotation, fit_scale
 
 #: An S side of at most so many bytes may be sent to every task.
 BROADCAST_BYTES = 64 << 20
+#: Bytes of S, over all pairs of blocks, up to which one wave sends them.
+ONE_WAVE_BYTES = 1 << 28
 METHODS = ("grid", "grid_sql", "block_nlj", "paged_index", "rtree", "index_nlj", "broadcast", "brute")
 STATE = "r_block bigint, chunk int, top double, ids binary, dist binary, cand binary, counts array<bigint>, io_us bigint"
 
@@ -221,59 +223,81 @@ def prepare_pair(pr: DataFrame, ps: DataFrame, n_r: int, n_s: int, d: int, metri
 
 
 def join_prepared(r: PreparedSet, s: PreparedSet, k: int, metric: Metric, rules: Rules, config, eps: float, report: RunReport, same: bool = False) -> DataFrame:
-    """Seed wave, then all pairs that its pruning distances leave; exact whatever the waves."""
+    """Seed wave, growing waves if asked for, then all pairs that the pruning distances leave; exact whatever the waves."""
     c = config if isinstance(config, GridConfig) else GridConfig()
     per_task = config.blocks_per_task if config is not None else c.blocks_per_task
-    pruning = rules.rule2
+    pruning, d, extra = rules.rule2, r.layout.d, int(rules.exclude_self)
+    parallelism = int(r.blocks.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    run = 1 if r.group else r_blocks_per_task(r.rows, d, k, r.layout.rows_per_block, parallelism, c.r_rows)
     with report.phase("schedule"):
         cap = float(metric.scaled(eps, rules.scale)) if pruning else np.inf
-        pairs = checkpointed(block_pairs(r, s, k, metric, rules.schedule, c.static_theta and pruning, cap, c.max_boxes, int(rules.exclude_self)))
-        report.blocks_r, report.blocks_s = r.blocks.count(), s.blocks.count()
-        report.directory_bytes = (report.blocks_r + report.blocks_s) * (16 * r.layout.d + 16)
+        runs = runs_of(r, run)
+        pairs = checkpointed(block_pairs(runs, s, k, metric, rules.schedule, c.static_theta and pruning, cap, c.max_boxes, extra, pruning))
+        left, rows, longest = pairs.agg(F.count(F.lit(1)), F.coalesce(F.sum("s_rows"), F.lit(0)), F.coalesce(F.max("seq"), F.lit(0))).first()
+        report.blocks_r, report.blocks_s = (r.n_blocks if run == 1 else runs.count()), s.n_blocks
+        report.directory_bytes = (report.blocks_r + report.blocks_s) * (16 * d + 16)
         report.counts["n_bound_block"] += report.blocks_r * report.blocks_s
-        if isinstance(config, GridConfig) and config.max_pairs is not None and (left := pairs.count()) > config.max_pairs:
+        sent = rows * 8 * (d + 1)
+        if isinstance(config, GridConfig) and config.max_pairs is not None and left > config.max_pairs:
             raise ValueError(f"{left} block pairs are left, more than max_pairs={config.max_pairs}")
+        if c.max_bytes is not None and sent > c.max_bytes:
+            raise ValueError(f"{sent} bytes of S would be sent, more than max_bytes={c.max_bytes}")
     with report.phase("join"):
-        if not pruning:
-            done = _wave(pairs, r, s, k, metric, rules, per_task, None, eps, report)
-            return _result(done, None, k)
+        # Where all pairs are small, one wave costs less than what a second one would spare.
+        waves = 1 if not pruning or sent <= ONE_WAVE_BYTES and longest < per_task else max(1, c.waves)
         # As many seed blocks as hold K rows, at least seed_blocks.
         before = F.coalesce(F.sum("s_rows").over(Window.partitionBy("r_block").orderBy("seq").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
-        marked = pairs.withColumn("_seed", (F.col("seq") < c.seed_blocks) | (before < k + int(rules.exclude_self)))
-        seeds = _wave(marked.where("_seed").drop("_seed"), r, s, k, metric, rules, 1 << 30, None, eps, report)
-        left = marked.where(~F.col("_seed")).drop("_seed").join(seeds.select("r_block", "top"), "r_block").where("min_dist <= top").drop("top")
-        left = checkpointed(left)
-        if left.isEmpty():
-            return _result(seeds, None, k)
-        rest = _wave(left, r, s, k, metric, rules, per_task, seeds, eps, report)
-        return _result(rest, seeds.join(rest.select("r_block").distinct(), "r_block", "left_anti"), k)
-
-
-def _wave(pairs: DataFrame, r: PreparedSet, s: PreparedSet, k: int, metric: Metric, rules: Rules, per_task: int, seeds: DataFrame | None, eps: float, report: RunReport) -> DataFrame:
-    """Join the given block pairs.  Each (R block, stretch of its S list) is a stream in one task: the R block first, then S blocks nearest first.
+        todo = pairs.withColumn("_before", before) if waves > 1 else pairs
+        states = None
+        for wave in range(waves - 1):
+            now = (F.col("seq") < c.seed_blocks * 8**wave) | (F.col("_before") < k + extra)
+            done = _wave(todo.where(now).drop("_before"), r, s, k, metric, rules, 1 << 30, states, eps, report, run)
+            states = done if states is None else checkpointed(done.unionByName(states.join(done.select("r_block"), "r_block", "left_anti")))
+            todo = checkpointed(todo.where(~now).join(states.select("r_block", "top"), "r_block").where("min_dist <= top").drop("top"))
+            if todo.isEmpty():
+                return _result(states, None, k)
+        done = _wave(todo.drop("_before"), r, s, k, metric, rules, per_task, states, eps, report, run)
+        return _result(done, None if states is None else states.join(done.select("r_block").distinct(), "r_block", "left_anti"), k)
+
+
+def _wave(pairs: DataFrame, r: PreparedSet, s: PreparedSet, k: int, metric: Metric, rules: Rules, per_task: int, seeds: DataFrame | None, eps: float, report: RunReport, run_blocks: int = 1) -> DataFrame:
+    """Join the given pairs.  Each (run of R blocks, stretch of its S list) is a stream in one task: candidates so far, the R blocks, then S blocks nearest first.
 
     The first stretch continues from the seeds' candidates; the others start empty below the seeds' pruning distances and are merged later.
     """
-    spark, d = pairs.sparkSession, r.layout.d
+    spark, layout_r, layout_s = pairs.sparkSession, r.layout, s.layout
     rank = F.row_number().over(Window.partitionBy("r_block").orderBy("seq")) - 1
     tasks = pairs.withColumn("chunk", F.floor(rank / per_task).cast("int"))
-    body = ["ids", "vec", "rot", "starts", "sub"]
-    s_rows = tasks.join(s.blocks.select(F.col("block_id").alias("s_block"), *body), "s_block").select("r_block", "chunk", "seq", "min_dist", *body, F.lit(None).cast("binary").alias("dist"), F.lit(None).cast("binary").alias("cand"))
-    own = tasks.select("r_block", "chunk").distinct().join(r.blocks.select(F.col("block_id").alias("r_block"), *body), "r_block")
-    if seeds is None:
-        own = own.withColumn("dist", F.lit(None).cast("binary")).withColumn("cand", F.lit(None).cast("binary"))
-    else:
-        own = own.join(seeds.select("r_block", "dist", "cand"), "r_block", "left")
-    own = own.select("r_block", "chunk", F.lit(-1).alias("seq"), F.lit(0.0).alias("min_dist"), *body, "dist", "cand")
+    body, none = ["ids", "vec", "starts", "sub"], lambda c: F.lit(None).cast("binary").alias(c)
+    stream = tasks.join(s.blocks.select(F.col("block_id").alias("s_block"), *body), "s_block").select("r_block", "chunk", "seq", "min_dist", *body, none("dist"), none("cand"))
+    streams = tasks.select("r_block", "chunk").distinct()
+    own = streams.join(r.blocks.select("block_id", run_of(F.col("block_id"), run_blocks).alias("r_block"), *body), "r_block")
+    # R blocks come before all S blocks, in their order.
+    stream = stream.unionByName(own.select("r_block", "chunk", F.lit(-1).alias("seq"), F.col("block_id").cast("double").alias("min_dist"), *body, none("dist"), none("cand")))
+    if seeds is not None:
+        stream = stream.unionByName(streams.join(seeds.select("r_block", "dist", "cand"), "r_block").select("r_block", "chunk", F.lit(-2).alias("seq"), F.lit(0.0).alias("min_dist"), *map(none, body), "dist", "cand"))
     parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    stream = own.unionByName(s_rows).repartition(parts, "r_block", "chunk").sortWithinPartitions("r_block", "chunk", "seq")
+    stream = stream.repartition(parts, "r_block", "chunk").sortWithinPartitions("r_block", "chunk", "seq", "min_dist")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         key = block = state = count = None
-        waited = 0
+        pieces, start_from, waited = [], None, 0
+
+        def open_():
+            nonlocal block, state, pieces
+            block, pieces = merged(pieces), []
+            state = Candidates(len(block.ids), k, eps)
+            if start_from is not None:
+                dist = np.frombuffer(start_from[0]).reshape(-1, k)
+                if key[1] == 0:
+                    state.dist, state.ids = dist.copy(), np.frombuffer(start_from[1], np.int64).reshape(-1, k).copy()
+                else:
+                    state.max_dist = np.minimum(eps, dist[:, -1])
 
         def close():
             # "top" is the block's largest pruning distance in the rotated scale.
+            if block is None:
+                open_()
             top = float(limit(state.theta, rules, metric).max())
             return pa.RecordBatch.from_arrays([
                 pa.array([key[0]], pa.int64()), pa.array([key[1]], pa.int32()), pa.array([top]), *(pa.array([x.tobytes()], pa.binary()) for x in (block.ids, state.dist, state.ids)),
@@ -292,18 +316,18 @@ def _wave(pairs: DataFrame, r: PreparedSet, s: PreparedSet, k: int, metric: Metr
                     if key is not None:
                         yield close()
                         waited = 0
-                    key, block = (row["r_block"], row["chunk"]), unpack(row, d)
-                    state, count = Candidates(len(block.ids), k, eps), dict.fromkeys(COUNTERS, 0)
-                    if row["dist"] is not None:
-                        dist = np.frombuffer(row["dist"]).reshape(-1, k)
-                        if row["chunk"] == 0:
-                            state.dist, state.ids = dist.copy(), np.frombuffer(row["cand"], np.int64).reshape(-1, k).copy()
-                        else:
-                            state.max_dist = np.minimum(eps, dist[:, -1])
+                    key, block, pieces, start_from, count = (row["r_block"], row["chunk"]), None, [], None, dict.fromkeys(COUNTERS, 0)
+                if row["seq"] == -2:
+                    start_from = row["dist"], row["cand"]
+                    continue
+                if row["seq"] == -1:
+                    pieces.append(unpack(row, layout_r))
                     continue
+                if block is None:
+                    open_()
                 if rules.rule2 and row["min_dist"] > limit(state.theta, rules, metric).max():
                     continue
-                other = unpack(row, d)
+                other = unpack(row, layout_s)
                 count["n_pairs"] += 1
                 count["n_rows_sent"] += len(other.ids)
                 join_blocks(block, other, state, rules, metric, count)

@@ -9,6 +9,7 @@ from __future__ import annotations
 import json
 from collections.abc import Iterator
 from dataclasses import dataclass, field
+from functools import cached_property
 
 import numpy as np
 import pyarrow as pa
@@ -22,7 +23,7 @@ from gridknn.packing import PackTree, bucket_order
 from gridknn.plans.materialise import checkpointed
 from gridknn.rotation import AxisScale, Rotation
 
-PACKED = "block_id bigint, n bigint, alpha int, lo array<double>, hi array<double>, ids binary, vec binary, rot binary, starts binary, sub binary"
+PACKED = "block_id bigint, n bigint, alpha int, lo array<double>, hi array<double>, ids binary, vec binary, starts binary, sub binary"
 
 
 @dataclass(frozen=True)
@@ -42,6 +43,9 @@ class Layout:
     packing: str = "longest_axis"
 
     def turn(self, x: np.ndarray) -> np.ndarray:
+        """Rows in the rotated, scaled space; computed where they are needed, never sent."""
+        if self.rotation.kind == "none" and self.scale.factor == 1.0 and not self.scale.shift.any():
+            return x
         return self.scale.apply(self.rotation.apply(x))
 
     def keys(self, rot: np.ndarray) -> list[bytes]:
@@ -69,10 +73,18 @@ class PreparedSet:
     layout: Layout
     rows: int
     group: list[str] = field(default_factory=list)
+    _boxes: DataFrame | None = None
 
     @property
     def boxes(self) -> DataFrame:
-        return self.blocks.select("block_id", "n", "alpha", "lo", "hi", *self.group)
+        """The table of boxes, written apart at first use, so that the blocks are not read for it again."""
+        if self._boxes is None:
+            self._boxes = checkpointed(self.blocks.select("block_id", "n", "alpha", "lo", "hi", *self.group))
+        return self._boxes
+
+    @cached_property
+    def n_blocks(self) -> int:
+        return self.boxes.count()
 
     def save(self, path: str) -> None:
         """Blocks as Parquet, sorted as they are, and rotation, scale and grid as JSON beside them."""
@@ -130,7 +142,7 @@ def prepare(df: DataFrame, n: int, layout: Layout, group: list[str] | None = Non
             whole = _whole(layout, rot[o])
             cols = [
                 pa.array([(part << 32) + seq], pa.int64()), pa.array([len(o)], pa.int64()), pa.array([int(whole[2])], pa.int32()), lists(whole[0][None]), lists(whole[1][None]),
-                *(pa.array([v.tobytes()], pa.binary()) for v in (b.column(0).to_numpy()[o], vec[o], rot[o], starts.astype(np.int64), np.concatenate([lo.ravel(), hi.ravel(), alpha.astype(float)]))),
+                *(pa.array([v.tobytes()], pa.binary()) for v in (b.column(0).to_numpy()[o], vec[o], starts.astype(np.int64), np.concatenate([lo.ravel(), hi.ravel(), alpha.astype(float)]))),
             ]
             seq += 1
             yield pa.RecordBatch.from_arrays([*cols, *(b.column(b.schema.get_field_index(g)).slice(0, 1) for g in group)], names=[c.split()[0] for c in PACKED.split(", ")] + group)
@@ -174,11 +186,11 @@ def _whole(layout: Layout, rot: np.ndarray) -> tuple[np.ndarray, np.ndarray, int
     return lo[0], hi[0], int(alpha[0])
 
 
-def unpack(row: dict, d: int) -> Block:
-    """A packed row, with its columns ids, vec, rot, starts, sub, as a kernel block."""
-    starts = np.frombuffer(row["starts"], np.int64)
-    m, sub = len(starts) - 1, np.frombuffer(row["sub"])
+def unpack(row: dict, layout: Layout) -> Block:
+    """A packed row, with its columns ids, vec, starts, sub, as a kernel block."""
+    starts, d = np.frombuffer(row["starts"], np.int64), layout.d
+    m, sub, vec = len(starts) - 1, np.frombuffer(row["sub"]), np.frombuffer(row["vec"]).reshape(-1, d)
     return Block(
-        np.frombuffer(row["ids"], np.int64), np.frombuffer(row["vec"]).reshape(-1, d), np.frombuffer(row["rot"]).reshape(-1, d), starts,
+        np.frombuffer(row["ids"], np.int64), vec, layout.turn(vec), starts,
         sub[: m * d].reshape(m, d), sub[m * d : 2 * m * d].reshape(m, d), sub[2 * m * d :].astype(np.int64),
     )

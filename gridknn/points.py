@@ -6,6 +6,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from gridknn.plans.materialise import checkpointed
+
 
 def as_vector(df: DataFrame, vec: str | list[str]) -> Column:
     """An array<double> from an array, a vector of the ML library, or numeric, date, time and boolean columns."""
@@ -36,8 +38,11 @@ def from_map(col: str, vocabulary: list[str]) -> Column:
 
 
 def points(df: DataFrame, id_col: str = "id", vec: str | list[str] = "vec", on_invalid: str = "error", group: list[str] | None = None) -> tuple[DataFrame, int, int]:
-    """The point set, its number of rows and of axes.  Rows with a null or non-finite vector or a null id are an error or dropped."""
-    wanted = df.select(F.col(id_col).cast("bigint").alias("id"), as_vector(df, vec).alias("vec"), *(group or []))
+    """The point set, its number of rows and of axes.  Rows with a null or non-finite vector or a null id are an error or dropped.
+
+    The set is written once, since fitting, ordering and packing each read it.
+    """
+    wanted = checkpointed(df.select(F.col(id_col).cast("bigint").alias("id"), as_vector(df, vec).alias("vec"), *(group or [])))
     bad = F.col("id").isNull() | F.col("vec").isNull() | F.coalesce(F.exists("vec", lambda x: x.isNull() | F.isnan(x) | (F.abs(x) == float("inf"))), F.lit(False))
     n, wrong, low, high = wanted.agg(
         F.count(F.lit(1)), F.count(F.when(bad, 1)), F.min(F.when(~bad, F.size("vec"))), F.max(F.when(~bad, F.size("vec")))

@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
@@ -11,7 +10,7 @@ from pyspark.sql import functions as F
 from gridknn import cost
 from gridknn.config import GridConfig, PagedIndexConfig, plan_buffers
 from gridknn.operators.join import knn_join
-from gridknn.plans.materialise import checkpointed
+from gridknn.plans.materialise import checkpointed, shared_folder
 from gridknn.report import RunReport
 from gridknn.sources import drain
 from gridknn.workloads.features import PointSet, clustered, doc, emb, star10
@@ -154,8 +153,7 @@ def method_matrix(report: DataFrame) -> DataFrame:
 
 
 def _folder(spark: SparkSession) -> str:
-    base = spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="streams-")
-    return f"{base.rstrip('/')}/stream-{uuid.uuid4().hex}"
+    return f"{shared_folder(spark)}/stream-{uuid.uuid4().hex}"
 
 
 def replay_window_features(spark: SparkSession, sf_dir: str) -> DataFrame:

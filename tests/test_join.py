@@ -7,6 +7,7 @@ import pytest
 
 from gridknn.config import GridConfig, PagedIndexConfig
 from gridknn.functions.metric import Metric
+from gridknn.operators import join
 from gridknn.operators.join import knn_join, self_knn_join
 from gridknn.report import RunReport
 
@@ -47,13 +48,15 @@ CONFIGS = {
     "default": GridConfig(), "small": SMALL, "equidepth": SMALL.but(grid="equidepth"), "percentile": SMALL.but(grid="equidepth", cut_source="percentile"), "norotation": SMALL.but(rotation="none"),
     "nosort": SMALL.but(order="natural"), "noschedule": SMALL.but(schedule=False), "norule1": SMALL.but(rule1=False), "norule2": SMALL.but(rule2=False), "nosub": SMALL.but(sub_block=1 << 20),
     "noreduced": SMALL.but(reduced=False), "mbr": SMALL.but(box="mbr", static_theta=True), "split": SMALL.but(blocks_per_task=1, seed_blocks=1), "keyaxes": SMALL.but(key_axes=2), "unit": SMALL.but(unit_boxes=True),
-    "pyramid": SMALL.but(max_boxes=2), "wide": SMALL.but(segments=300), "sampled": SMALL.but(sample=0.5), "pointrule": SMALL.but(rule1_form="point"),
+    "pyramid": SMALL.but(max_boxes=2), "runs": SMALL.but(r_rows=90), "waves": SMALL.but(waves=4, seed_blocks=1, blocks_per_task=2), "waves_runs": SMALL.but(waves=3, seed_blocks=1, r_rows=80, max_boxes=2), "wide": SMALL.but(segments=300), "sampled": SMALL.but(sample=0.5), "pointrule": SMALL.but(rule1_form="point"),
 }
 
 
 @pytest.mark.parametrize("name", CONFIGS)
-def test_switches_keep_the_result(data, name):
+def test_switches_keep_the_result(data, name, monkeypatch):
     r, s, dr, ds = data
+    if name in ("waves", "waves_runs", "split"):
+        monkeypatch.setattr(join, "ONE_WAVE_BYTES", 0)
     assert rows(knn_join(dr, ds, 4, config=CONFIGS[name])) == brute(r, s, 4)
 
 
@@ -81,6 +84,38 @@ def test_metrics(data, p, method):
     assert np.allclose([x[2] for x in got], [x[2] for x in want])
 
 
+@pytest.mark.parametrize("max_boxes", [2, 100_000])
+def test_range_joins_on_both_sides_of_the_box_limit(data, max_boxes):
+    from gridknn.baselines.range_join import closest_pairs, range_join, with_neighbour, without_neighbour
+
+    r, s, dr, ds = data
+    dist = ((r[:, None] - s[None]) ** 2).sum(-1)
+    eps = float(np.quantile(dist, 0.05))
+    want = sorted((int(i), 1000 + int(j), float(dist[i, j])) for i, j in zip(*np.nonzero(dist <= eps)))
+    config = SMALL.but(max_boxes=max_boxes)
+    assert sorted(tuple(x) for x in range_join(dr, ds, eps, config=config).collect()) == want
+    near = {i for i, _, _ in want}
+    low = float(np.quantile(dist.min(1), 0.5))
+    close = set(np.flatnonzero(dist.min(1) <= low).tolist())
+    assert {x.id for x in with_neighbour(dr, ds, low, config=config).collect()} == close and near
+    assert {x.id for x in without_neighbour(dr, ds, low, config=config).collect()} == set(range(len(r))) - close
+    pairs = sorted((float(dist[i, j]), i, 1000 + j) for i in range(len(r)) for j in range(len(s)))[:15]
+    assert [(x.dist, x.r_id, x.s_id) for x in closest_pairs(dr, ds, 15, config=config).collect()] == pairs
+
+
+def test_the_plain_loop_compares_all_on_both_sides_of_the_box_limit(data):
+    r, s, dr, ds = data
+    for max_boxes in (2, 100_000):
+        report = RunReport()
+        assert rows(knn_join(dr, ds, 4, method="block_nlj", config=SMALL.but(max_boxes=max_boxes), report=report)) == brute(r, s, 4)
+        assert report.dist_selectivity == 1 == report.block_selectivity and report.counts["n_terms"] == len(r) * len(s) * 6
+
+
+def test_too_many_bytes_are_refused(data):
+    with pytest.raises(ValueError):
+        knn_join(data[2], data[3], 4, config=SMALL.but(max_bytes=100))
+
+
 def test_principal_axes_need_the_euclidean_metric(data):
     with pytest.raises(ValueError):
         knn_join(data[2], data[3], 1, metric=1, config=GridConfig(rotation="pca"))

@@ -32,7 +32,7 @@ def test_reduced_distance_by_hand(gap, dropped):
     one = lambda x: Block(np.array([0]), x, x, np.array([0, 1]), x, x, np.array([2]))
     state, count = Candidates(1, 1), dict.fromkeys(COUNTERS, 0)
     state.dist[0, 0] = 10_000_000
-    _points(one(p), one(q), np.array([0]), slice(0, 1), 1, 6_250_000.0, state, Rules(), L2, count)
+    _points(one(p), one(q), np.array([0]), np.array([0]), 1, np.array([6_250_000.0]), state, Rules(), L2, count)
     assert count[dropped] == 1 and count["n_dist"] == 1
 
 
