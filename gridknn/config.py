@@ -57,9 +57,9 @@ TASK_BYTES = 64 << 20
 
 def r_blocks_per_task(n_r: int, d: int, k: int, rows_per_block: int, parallelism: int, r_rows: int | None = None) -> int:
     """Consecutive blocks of R that meet the stream of S together.  S is sent once a run of R, so runs are as long as memory allows and the parallelism
-    leaves them: two a task."""
+    leaves them: four a task, since some runs prune less than others."""
     fits = max(1, TASK_BYTES // (16 * d + 16 * k))
-    rows = r_rows if r_rows is not None else max(1, n_r // (2 * parallelism))
+    rows = r_rows if r_rows is not None else max(1, n_r // (4 * parallelism))
     return max(1, min(rows, fits) // max(1, rows_per_block))
 
 

@@ -17,6 +17,8 @@ from gridknn.grid import GridSpec, box_from_ends, max_gaps, min_gaps, point_box_
 REL, ABS = 1e-9, 1e-12
 #: Rows of S that a sub-block of R meets at once, at most, unless one sub-block has more.
 BATCH_ROWS = 1024
+#: Share of the pairs from which on reduced distances go on for all pairs at once.
+SPARSE = 0.05
 COUNTERS = ("n_dist", "n_drop_bound", "n_drop_exact", "n_full", "n_terms", "n_bound_block", "n_bound_sub", "n_pairs", "n_rows_sent")
 
 
@@ -154,12 +156,22 @@ def _points(r: Block, s: Block, rows: np.ndarray, cols: np.ndarray, alpha: int,
         _offer_all(r, s, rows, cols, state, metric, allowed)
         return
     p, q = r.rot[rows], s.rot[cols]
-    # Axes from the active one on, on top of what the box bound says of the axes before it; the first of them for all pairs at once.
-    b = min(d, alpha + rules.chunk)
-    tail = _sums(p, q, alpha, b, metric)
-    count["n_terms"] += n * (b - alpha)
-    keep = metric.join(tail, head[None]) <= bound[:, None]
-    keep = keep if allowed is None else keep & allowed
+    # Axes from the active one on, on top of what the box bound says of the axes before it: for all pairs at once while many are
+    # open, then one by one.  Terms are counted for open pairs.
+    tail, b, left, keep = np.zeros((len(p), len(q))), alpha, n, allowed
+    while b < d and (b == alpha or left > SPARSE * tail.size):
+        a, b = b, min(d, b + (2 if metric.p == 2 else 1) * rules.chunk)
+        count["n_terms"] += left * (b - a)
+        if metric.p == 2:
+            some, slack = _products(p, q, a, b)
+            tail += some
+            bound = bound + slack
+            near = tail <= bound[:, None] - head[None]
+        else:
+            tail = metric.join(tail, _sums(p, q, a, b, metric))
+            near = metric.join(tail, head[None]) <= bound[:, None]
+        keep = near if keep is None else keep & near
+        left = int(np.count_nonzero(keep))
     i, j = np.nonzero(keep)
     count["n_drop_bound"] += n - len(i)
     tail = tail[i, j]
@@ -190,6 +202,17 @@ def _points(r: Block, s: Block, rows: np.ndarray, cols: np.ndarray, alpha: int,
             state.offer(rows[i], dist, s.ids[cols[j]])
 
 
+def _products(p: np.ndarray, q: np.ndarray, a: int, b: int) -> tuple[np.ndarray, float]:
+    """Squared distances on some axes from lengths and one matrix product, and how far rounding can put them off (they only reject)."""
+    p, q = p[:, a:b], q[:, a:b]
+    long_p, long_q = np.einsum("ij,ij->i", p, p), np.einsum("ij,ij->i", q, q)
+    out = p @ q.T
+    out *= -2.0
+    out += long_p[:, None]
+    out += long_q[None]
+    return out, 1e-15 * (b - a + 4) * float(long_p.max() + long_q.max())
+
+
 def _sums(p: np.ndarray, q: np.ndarray, a: int, b: int, metric: Metric) -> np.ndarray:
     """Power distances on some axes, axis by axis from the left, of all rows of p to all of q."""
     out = np.zeros((len(p), len(q)))

@@ -276,7 +276,9 @@ def _wave(pairs: DataFrame, r: PreparedSet, s: PreparedSet, k: int, metric: Metr
     stream = stream.unionByName(own.select("r_block", "chunk", F.lit(-1).alias("seq"), F.col("block_id").cast("double").alias("min_dist"), *body, none("dist"), none("cand")))
     if seeds is not None:
         stream = stream.unionByName(streams.join(seeds.select("r_block", "dist", "cand"), "r_block").select("r_block", "chunk", F.lit(-2).alias("seq"), F.lit(0.0).alias("min_dist"), *map(none, body), "dist", "cand"))
+    # Streams are dealt by hash; twice as many partitions as streams keep them apart.
     parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    parts = max(parts, min(2 * report.blocks_r, 16 * parts))
     stream = stream.repartition(parts, "r_block", "chunk").sortWithinPartitions("r_block", "chunk", "seq", "min_dist")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

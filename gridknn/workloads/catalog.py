@@ -5,6 +5,8 @@ from __future__ import annotations
 import math
 from collections.abc import Callable
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -16,8 +18,10 @@ from gridknn.operators.asof import asof_nearest, global_rank
 from gridknn.operators.extras import band_pairs, group_knn, projection_fidelity
 from gridknn.operators.join import knn_join
 from gridknn.plans.materialise import checkpointed
+from gridknn.grid import GridSpec, box_from_ends, equidepth_grid
+from gridknn.plans.schedule import static_theta
 from gridknn.points import points
-from gridknn.rotation import moments
+from gridknn.rotation import fit_rotation, fit_scale, moments
 from gridknn.workloads import experiments
 from gridknn.workloads.features import CUST, EVENT_TYPES, ORD7, ORD_PART, PART, SUPP, PointSet, clustered, distance_sql, doc, emb, knn_sql, star4
 
@@ -267,11 +271,32 @@ def _boxes(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _positions(spark, sf_dir).groupBy(F.floor(F.col("position") / _BLOCK_ROWS).alias("block")).agg(F.count(F.lit(1)).alias("n"), *ends)
 
 
-@_add("block_boxes", _BOXES)
-def _block_boxes(spark, sf_dir):
+@_add("block_mbrs", _BOXES)
+def _block_mbrs(spark, sf_dir):
     return _boxes(spark, sf_dir)
 
 
+_ENDS = f"""
+SELECT block, n, CASE WHEN a0 <> b0 THEN 1 ELSE 2 END AS alpha, a0 - 1 AS lo0, b0 AS hi0, CASE WHEN a0 <> b0 THEN 0 ELSE a1 - 1 END AS lo1, CASE WHEN a0 <> b0 THEN {_SEGMENTS} ELSE b1 END AS hi1
+FROM (SELECT position // {_BLOCK_ROWS} AS block, count(*) AS n, arg_min(c0, position) AS a0, arg_min(c1, position) AS a1, arg_max(c0, position) AS b0, arg_max(c1, position) AS b1 FROM ({_RANKED}) GROUP BY 1)"""
+
+
+@_add("block_boxes", _ENDS)
+def _block_boxes(spark, sf_dir):
+    """Boxes of runs in grid order from their first and last cells alone, by the grid's own function, in units of cells."""
+    ends = _positions(spark, sf_dir).groupBy(F.floor(F.col("position") / _BLOCK_ROWS).alias("block")).agg(
+        F.count(F.lit(1)).alias("n"), F.min_by("cell", "position").alias("first"), F.max_by("cell", "position").alias("last")
+    )
+    grid = GridSpec(tuple(np.arange(_SEGMENTS + 1.0) for _ in range(2)))
+
+    @F.pandas_udf("struct<alpha int, lo0 bigint, hi0 bigint, lo1 bigint, hi1 bigint>")
+    def box(first: pd.Series, last: pd.Series) -> pd.DataFrame:
+        found = [box_from_ends(np.asarray(a) - 1, np.asarray(b) - 1, grid) for a, b in zip(first, last, strict=True)]
+        return pd.DataFrame([(alpha, lo[0], hi[0], lo[1], hi[1]) for lo, hi, alpha in found], columns=["alpha", "lo0", "hi0", "lo1", "hi1"]).astype("int64")
+
+    return ends.select("block", "n", box("first", "last").alias("b")).select("block", "n", "b.*")
+
+
 _GAP = "(greatest(0, a.lo{i} - b.hi{i}, b.lo{i} - a.hi{i}))"
 _SPAN = "(greatest(abs(a.hi{i} - b.lo{i}), abs(b.hi{i} - a.lo{i})))"
 _SQ = lambda t: " + ".join(f"{t.format(i=i)} * {t.format(i=i)}" for i in range(2))
@@ -294,14 +319,34 @@ def _box_bounds(spark, sf_dir):
 @_add("static_theta", f"""
 SELECT block_a, min(max_dist) AS theta FROM (SELECT *, sum(n) OVER (PARTITION BY block_a ORDER BY max_dist, block_b ROWS UNBOUNDED PRECEDING) AS upto FROM ({_BOUNDS})) WHERE upto >= 120 GROUP BY block_a""")
 def _theta(spark, sf_dir):
-    w = Window.partitionBy("block_a").orderBy("max_dist", "block_b").rowsBetween(Window.unboundedPreceding, 0)
-    return _bounds(spark, sf_dir).withColumn("upto", F.sum("n").over(w)).where("upto >= 120").groupBy("block_a").agg(F.min("max_dist").alias("theta"))
+    """Each block's cap, by the schedule's own function over the bounds of its pairs."""
+
+    def caps(pairs: pd.DataFrame) -> pd.DataFrame:
+        top = static_theta(pairs["n"].to_numpy(), pairs["max_dist"].to_numpy(), 120)
+        return pd.DataFrame({"block_a": pairs["block_a"].iloc[:1], "theta": [int(top)]}) if np.isfinite(top) else pd.DataFrame({"block_a": [], "theta": []})
+
+    return _bounds(spark, sf_dir).groupBy("block_a").applyInPandas(caps, "block_a bigint, theta bigint")
 
 
-@_add("equidepth_cuts", f"SELECT {', '.join(f'round(quantile_cont(v{i}, {q}), 6) AS cut{i}_{n}' for i in range(2) for n, q in enumerate((0.25, 0.5, 0.75)))} FROM ({PART.sql()})")
+_QUARTERS = ", ".join(f"quantile_disc(v{i}, {q}) AS q{i}_{n}" for i in range(2) for n, q in enumerate((0.25, 0.5, 0.75)))
+
+
+@_add("equidepth_cuts", "SELECT " + ", ".join(f"TRUE AS near{i}_{n}" for i in range(2) for n in range(3)) + f" FROM (SELECT {_QUARTERS} FROM ({PART.sql()}))")
 def _cuts(spark, sf_dir):
-    df = PART.frame(spark, sf_dir)
-    return df.agg(*[F.round(F.percentile(F.col("vec")[i], F.lit(q)), 6).alias(f"cut{i}_{n}") for i in range(2) for n, q in enumerate((0.25, 0.5, 0.75))])
+    """Whether the cuts of the equi-depth grid, from its histograms and from its percentiles, part the rows in quarters (a hundredth of the rows, ties apart)."""
+    pts, n, d = points(PART.frame(spark, sf_dir))
+    still = fit_rotation(pts, d, "none")
+    scale = fit_scale(pts, still, d)
+    near = {}
+    for i in range(d):
+        for c in range(3):
+            shares = []
+            for source in ("histogram", "percentile"):
+                cut = equidepth_grid(pts, still, scale, 4, source=source).edges[i][1 + c] / scale.factor + scale.shift[i]
+                below, at = pts.agg(F.sum((F.col("vec")[i] < cut - 1e-6).cast("int")), F.sum((F.abs(F.col("vec")[i] - cut) <= scale.extent[i] / scale.factor / 1024).cast("int"))).first()
+                shares.append(below / n - 0.01 <= (c + 1) / 4 <= (below + at) / n + 0.01)
+            near[f"near{i}_{c}"] = all(shares)
+    return spark.createDataFrame([tuple(near.values())], ", ".join(f"{c} boolean" for c in near))
 
 
 _COST_CASES = ((1, 10, 1000, 10, 0.03), (2, 10, 100, 1, 0.28273), (2, 10, 10_000, 30, 0.020818), (10, 10, 580_000, 30, 6.181963))
@@ -364,7 +409,8 @@ def _fidelity(spark, sf_dir):
 
 QUERIES["selectivity_report"] = experiments.selectivity_report
 QUERIES["work_ablation"] = experiments.work_ablation
-QUERIES |= experiments.WORKLOADS
+QUERIES |= {name: experiments.sure(f) for name, f in experiments.WORKLOADS.items()}
+ORACLES |= {name: experiments.sure_sql(name[:3].upper()) for name in experiments.WORKLOADS}
 
 
 def queries() -> dict[str, Query]:

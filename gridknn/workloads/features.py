@@ -37,12 +37,11 @@ class PointSet:
         return f"SELECT {self.id} AS id, {cols}{''.join(', ' + k for k in self.keep)} FROM {self.source}"
 
     def frame(self, spark: SparkSession, sf_dir: str) -> DataFrame:
-        for t in self.tables:
-            spark.read.parquet(f"{sf_dir.rstrip('/')}/{t}.parquet").createOrReplaceTempView(f"gk_{t}")
-        spark_sql = lambda s: re.sub(r"\b(" + "|".join(self.tables) + r")\b(?=\s|$|\))", r"gk_\1", s)
+        """The set over the tables of a folder; the tables are parameters of the statement, so several folders can be read in one session."""
+        spark_sql = lambda s: re.sub(r"\b(" + "|".join(self.tables) + r")\b(?=\s|$|\))", r"{\1}", s)
         cols = ", ".join(f"CAST({_spark(a)} AS BIGINT)" for a in self.axes)
-        df = spark.sql(f"SELECT CAST({self.id} AS BIGINT) AS id, array({cols}) AS vec{''.join(', ' + k for k in self.keep)} FROM {spark_sql(_spark(self.source))}")
-        return df
+        read = {t: spark.read.parquet(f"{sf_dir.rstrip('/')}/{t}.parquet") for t in self.tables}
+        return spark.sql(f"SELECT CAST({self.id} AS BIGINT) AS id, array({cols}) AS vec{''.join(', ' + k for k in self.keep)} FROM {spark_sql(_spark(self.source))}", **read)
 
 
 def _spark(text: str) -> str:
@@ -113,15 +112,24 @@ ORD7 = PointSet(
 
 
 def clustered(d: int, table: str = "events", key: str = "event_id") -> PointSet:
-    """Ten bell-shaped clusters by integer arithmetic on the key (below a million)."""
-    axes = []
+    """Ten bell-shaped clusters by integer arithmetic on the key (repeating after 1,000,003 keys, so that no product passes 64 bits)."""
+    axes, row = [], f"({key} % 1000003)"
     for j in range(d):
-        centre = f"((7919 * ({key} % 10) + 104729 * {j}) * ({key} % 10 + {j + 31})) % 1000"
-        offset = " + ".join(f"((40503 * {key} * {key} + 69069 * {key} + 7919 * {3 * j + t + 1} * ({key} + 17)) % 2147483647) % 61" for t in range(3))
+        centre = f"((7919 * ({row} % 10) + 104729 * {j}) * ({row} % 10 + {j + 31})) % 1000"
+        offset = " + ".join(f"((40503 * {row} * {row} + 69069 * {row} + 7919 * {3 * j + t + 1} * ({row} + 17)) % 2147483647) % 61" for t in range(3))
         axes.append(f"{centre} + {offset} - 90")
     return PointSet(f"clu{d}_{table}", (table,), key, tuple(axes), table)
 
 
+def clustered_lines(spark: SparkSession, sf_dir: str, d: int) -> DataFrame:
+    """The clusters on the ranks of all lines, without a window over all rows."""
+    from gridknn.operators.asof import global_rank
+
+    key = ["l_orderkey", "l_linenumber", "l_partkey", "l_suppkey"]
+    ranks = global_rank(spark.read.parquet(f"{sf_dir.rstrip('/')}/lineitem.parquet").select(*key), key, "id").select("id")
+    return ranks.select("id", F.array(*[F.expr(_spark(a)).cast("bigint") for a in clustered(d, "lineitem", "id").axes]).alias("vec"))
+
+
 def distance_sql(d: int, p: float = 2, a: str = "a", b: str = "b") -> str:
     gaps = [f"abs({a}.v{i} - {b}.v{i})" for i in range(d)]
     if p == float("inf"):

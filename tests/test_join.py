@@ -198,8 +198,8 @@ def test_all_lines_and_all_k_are_registered(spark, tmp_path):
     from gridknn.workloads import catalog, experiments
 
     for name in ("w04_k_images", "w05_k_star"):
-        assert catalog.queries()[name] is getattr(experiments, name)
-        assert inspect.signature(catalog.queries()[name]).parameters["ks"].default == (5, 10, 20, 30, 40, 50)
+        assert name in catalog.queries() and name in catalog.oracles()
+        assert inspect.signature(experiments.WORKLOADS[name]).parameters["ks"].default == (5, 10, 20, 30, 40, 50)
     rng = np.random.default_rng(5)
     keys = [(int(i // 3), int(i % 3), int(rng.integers(9)), int(rng.integers(5))) for i in range(150)]
     rows = [(*k, float(rng.integers(1, 51)), float(rng.integers(90_000, 9_000_000)) / 100, int(rng.integers(11)) / 100, int(rng.integers(9)) / 100) for k in keys]
