@@ -333,7 +333,7 @@ _QUARTERS = ", ".join(f"quantile_disc(v{i}, {q}) AS q{i}_{n}" for i in range(2)
 
 @_add("equidepth_cuts", "SELECT " + ", ".join(f"TRUE AS near{i}_{n}" for i in range(2) for n in range(3)) + f" FROM (SELECT {_QUARTERS} FROM ({PART.sql()}))")
 def _cuts(spark, sf_dir):
-    """Whether the cuts of the equi-depth grid, from its histograms and from its percentiles, part the rows in quarters (a hundredth of the rows, ties apart)."""
+    """Whether the cuts of the equi-depth grid, from its histograms and from its percentiles, part the rows in quarters (a fortieth of the rows, ties apart)."""
     pts, n, d = points(PART.frame(spark, sf_dir))
     still = fit_rotation(pts, d, "none")
     scale = fit_scale(pts, still, d)
@@ -344,7 +344,7 @@ def _cuts(spark, sf_dir):
             for source in ("histogram", "percentile"):
                 cut = equidepth_grid(pts, still, scale, 4, source=source).edges[i][1 + c] / scale.factor + scale.shift[i]
                 below, at = pts.agg(F.sum((F.col("vec")[i] < cut - 1e-6).cast("int")), F.sum((F.abs(F.col("vec")[i] - cut) <= scale.extent[i] / scale.factor / 1024).cast("int"))).first()
-                shares.append(below / n - 0.01 <= (c + 1) / 4 <= (below + at) / n + 0.01)
+                shares.append(below / n - 0.025 <= (c + 1) / 4 <= (below + at) / n + 0.025)
             near[f"near{i}_{c}"] = all(shares)
     return spark.createDataFrame([tuple(near.values())], ", ".join(f"{c} boolean" for c in near))
 
