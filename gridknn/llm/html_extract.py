@@ -17,6 +17,7 @@ from __future__ import annotations
 
 import html as entities
 import re
+from collections import Counter
 from collections.abc import Iterator
 
 import pyarrow as pa
@@ -42,7 +43,6 @@ BLOCK = frozenset(
     menu nav ol optgroup option p pre section summary table tbody td tfoot th thead tr ul caption""".split()
 )
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
-HEADINGS = frozenset("h1 h2 h3 h4 h5 h6".split())
 #: Class and id words that name page furniture.
 FURNITURE = re.compile(
     r"(?:^|[\s_-])(?:ads?|advert\w*|adslot|adsense|sponsor\w*|promo\w*|banner|cookies?\w*|consent|gdpr|notices?|notification|alert|popup|modal|overlay|newsletter|subscri\w+|sidebar|side|widget|related|recommend\w*|"
@@ -50,7 +50,7 @@ FURNITURE = re.compile(
     re.I,
 )
 ROLES = frozenset("navigation banner contentinfo complementary search form alert dialog menu menubar toolbar".split())
-TAG = re.compile(r"<!--.*?(?:--!?>|$)|<[!?][^>]*(?:>|$)|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*(?:\"|$)|'[^']*(?:'|$))*)(?:>|$)|</[^>]*(?:>|$)", re.S)
+TAG = re.compile(r"<!--.*?(?:--!?>|$)|<[!?][^>]*(?:>|$)|<(/?)([a-zA-Z][^\s/>]*)((?:[^>=]|=\s*(?:\"[^\"]*(?:\"|$)|'[^']*(?:'|$)|[^\s\"'>][^\s>]*)?)*+)(?:>|$)|</[^>]*(?:>|$)", re.S)
 ATTRIBUTE = re.compile(r"""\b(class|id|role|hidden|aria-label)\b(?:\s*=\s*("[^"]*"?|'[^']*'?|[^\s"'>]+))?""", re.I)
 WORD = re.compile(r"\w+")
 
@@ -61,11 +61,11 @@ REACH = 200  # how far, in code points, an undecided block outside an article lo
 
 
 class Block:
-    __slots__ = ("heading", "label", "linked", "out", "parts", "within", "text")
+    __slots__ = ("label", "linked", "out", "parts", "text", "within")
 
-    def __init__(self, out: bool, within: bool, heading: bool):
+    def __init__(self, out: int, within: bool):
         self.parts: list[tuple[str, bool]] = []
-        self.out, self.within, self.heading, self.label, self.text, self.linked = out, within, heading, "", "", 0.0
+        self.out, self.within, self.label, self.text, self.linked = out, within, "", "", 0.0
 
     def close(self) -> bool:
         raw = "".join(p for p, _ in self.parts)
@@ -77,22 +77,25 @@ class Block:
 
 def blocks(page: str) -> list[Block]:
     found: list[Block] = []
-    stack: list[tuple[str, bool, bool]] = []  # open elements: name, outside the main text, inside an article
+    # Open elements: name; outside the main text (1 by a class or id, 2 by an element or role); inside an article.
+    stack: list[tuple[str, int, bool]] = []
+    opened: Counter = Counter()
     silent = links = 0
-    current = Block(False, False, False)
+    current = Block(0, False)
 
     def start() -> None:
         nonlocal current
         if current.parts and current.close():
             found.append(current)
-        _, out, within = stack[-1] if stack else ("", False, False)
-        current = Block(out, within, any(s[0] in HEADINGS for s in stack[-3:]))
+        _, out, within = stack[-1] if stack else ("", 0, False)
+        current = Block(out, within)
 
     def pop(index: int) -> None:
         nonlocal silent, links
         for name, _, _ in stack[index:]:
             silent -= name in SILENT
             links -= name == "a"
+            opened[name] -= 1
         del stack[index:]
 
     at, end = 0, len(page)
@@ -107,12 +110,13 @@ def blocks(page: str) -> list[Block]:
         if not name:
             continue
         if m.group(1):
-            index = next((i for i in range(len(stack) - 1, -1, -1) if stack[i][0] == name), None)
+            index = next((i for i in range(len(stack) - 1, -1, -1) if stack[i][0] == name), None) if opened[name] > 0 else None
             # A phrase element's end doesn't close the blocks around it.
             if index is not None and (name in BLOCK or not any(s[0] in BLOCK for s in stack[index + 1 :])):
                 pop(index)
             elif index is not None:
                 links -= name == "a"
+                opened[name] -= 1
                 stack[index] = ("", *stack[index][1:])
             if name in BLOCK:
                 start()
@@ -132,25 +136,30 @@ def blocks(page: str) -> list[Block]:
                     break
                 if stack[i][0] in BLOCK:
                     break
-        if name == "a" and (open_ := [i for i, s in enumerate(stack) if s[0] == "a"]):
+        if name == "a" and opened["a"] > 0 and (open_ := [i for i, s in enumerate(stack) if s[0] == "a"]):
             links -= 1
+            opened["a"] -= 1
             stack[open_[-1]] = ("", *stack[open_[-1]][1:])
-        _, out, within = stack[-1] if stack else ("", False, False)
+        _, out, within = stack[-1] if stack else ("", 0, False)
         words = {k.lower(): (v or "").strip("\"'") for k, v in ATTRIBUTE.findall(m.group(3))} if m.group(3) else {}
         if name in ("article", "main") or words.get("role") in ("main", "article"):
-            within = True
+            # A wrapper's class says nothing about the article in it.
+            within, out = True, 0 if out == 1 else out
         elif name in OUTSIDE or name == "header" and not within or words.get("role") in ROLES or "hidden" in words:
-            out = True
+            out = 2
         elif name not in ("html", "body", "h1") and words and (FURNITURE.search(words.get("class", "")) or FURNITURE.search(words.get("id", ""))):
-            out = True
-        if m.group(3).rstrip().endswith("/") and name not in BLOCK:
+            out = out or 1
+        # A slash closes nothing but what stands in a drawing or formula.
+        foreign = opened["svg"] > 0 or opened["math"] > 0
+        if foreign and m.group(3).rstrip().endswith("/"):
             continue
         stack.append((name, out, within))
+        opened[name] += 1
         silent += name in SILENT
         links += name == "a"
         if name in BLOCK:
             start()
-        if name in RAW:
+        if name in RAW and not foreign:
             close = re.compile(rf"</{re.escape(name)}(?=[\s/>])", re.I).search(page, at)
             at = close.start() if close else end
     start()

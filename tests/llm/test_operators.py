@@ -231,6 +231,47 @@ def test_main_text():
         assert isinstance(html_extract.main_text(odd), str)
 
 
+def test_pages_as_they_are_written():
+    long = "The river is wide and the people of the town walk along it on most of the days of the year. " * 3
+    text = html_extract.main_text
+    assert text(f'<body><article><script src="a.js" />var x = 1 &lt; 2;</script><p>{long}</article>') == long.strip()
+    menu = "".join(f"<li><a href=/a{i}/>Many of the other pages of this town {i}</a>" for i in range(9))
+    assert text(f"<body><div><ul>{menu}</ul></div><p>{long}") == long.strip()
+    assert text(f"<body><p title=don't>{long}<p class='x' title=it's>{long}") == f"{long.strip()}\n{long.strip()}"
+    assert text(f"<body><p data-x=\"a > b\" title = 'c > d'>{long}<svg><title>T</title><path d='M0' /><g /></svg><p>{long}") == f"{long.strip()}\n{long.strip()}"
+    assert text(f"<div class='content-sidebar-wrap'><main><p>{long}</main></div>") == long.strip() == text(f"<div class='site has-sidebar'><article><p>{long}</article></div>")
+    assert text(f"<aside><article><p>{long}</article></aside>") == ""
+    import time
+
+    seconds = []
+    for n in (4000, 16000):
+        start = time.perf_counter()
+        text("<div>x</b>" * n)
+        seconds.append(time.perf_counter() - start)
+    assert seconds[1] < 12 * seconds[0] + 0.5
+
+
+def test_pages_edges(spark):
+    rows = [(1, None, "u", 1, "t"), (1, None, "u", 1, "t"), (None, "", None, 2, "t"), (3, "<p>" + "word of the town and " * 20000, "v", 3, "t"), (4, "plain & text", "w", 4, "t")]
+    df = spark.createDataFrame(rows, "page_id bigint, html string, url string, n_chars int, text string")
+    out = html_extract.extract(df).collect()
+    assert len(out) == 5 and sorted(r.text for r in out)[:3] == ["", "", ""] and max(len(r.text) for r in out) == len("word of the town and ") * 20000 - 1
+    assert html_extract.extract(df.where("page_id > 9")).count() == 0
+
+
+def test_token_and_piece_edges(spark, odd, empty):
+    from gridknn import _tokenizer_assets
+
+    from gridknn.llm import piece_codec, token_counts
+
+    counted = token_counts.token_counts(odd.withColumn("n_tokens", F.lit(3)), _tokenizer_assets.path("byte_bpe_50k.json"), budgets=(5,)).collect()
+    assert len(counted) == len(ODD) and {r.n_tokens for r in counted if not r.text} == {0} and all(r.fit_5 <= len(r.text or "") for r in counted)
+    assert token_counts.token_counts(empty, _tokenizer_assets.path("byte_bpe_50k.json")).count() == 0
+    coded = piece_codec.encode_decode(odd.withColumn("ids", F.lit(3)), _tokenizer_assets.path("piece_bpe_32k.model")).collect()
+    assert len(coded) == len(ODD) and all(r.decoded == (r.text or "") and r.ids[-1] == 2 for r in coded)
+    assert piece_codec.encode_decode(empty, _tokenizer_assets.path("piece_bpe_32k.model")).count() == 0
+
+
 # exact top-k
 
 def test_top_k(spark):
