@@ -24,8 +24,9 @@ def measure(r: DataFrame, s: DataFrame, k: int, method: str, config, points: str
     report = RunReport()
     found = knn_join(r, s, k, method=method, config=config, report=report)
     with report.phase("emit"):
-        pairs, total = found.agg(F.count(F.lit(1)), F.sum("dist")).first()
-    row = report.row(points=points, parameter=float(parameter), k=k, rows_r=report.rows_r, rows_s=report.rows_s, pairs=pairs, dist_sum=total or 0.0, **labels)
+        # Added up as decimals, so that the sum does not depend on the order of the rows.
+        pairs, total = found.agg(F.count(F.lit(1)), F.sum(F.col("dist").cast("decimal(28,4)"))).first()
+    row = report.row(points=points, parameter=float(parameter), k=k, rows_r=report.rows_r, rows_s=report.rows_s, pairs=pairs, dist_sum=float(total or 0), **labels)
     return {k: float(v) if isinstance(v, float) else v for k, v in row.items()}
 
 
