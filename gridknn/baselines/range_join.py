@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Iterator
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -72,3 +73,9 @@ def knn_query(s: DataFrame, vec: list[float], k: int, metric: float = 2) -> Data
     """The K nearest rows of S to one vector, by one scan: (s_id, dist)."""
     q = F.array(*[F.lit(float(x)) for x in vec])
     return s.select(F.col("id").alias("s_id"), lp_distance(F.col("vec").cast("array<double>"), q, metric, root=False).alias("dist")).orderBy("dist", "s_id").limit(k)
+
+
+def knn_queries(s: DataFrame, queries: dict[int, list[float]], k: int, metric: float = 2) -> DataFrame:
+    """The point-at-a-time baseline: one scan of S for each query point given, (r_id, s_id, dist)."""
+    found = [knn_query(s, vec, k, metric).select(F.lit(q).cast("bigint").alias("r_id"), "s_id", "dist") for q, vec in queries.items()]
+    return reduce(DataFrame.unionByName, found)

@@ -54,7 +54,7 @@ def equal_grid(extent: np.ndarray, segments: int = 32, unit: bool = False) -> Gr
 
 
 def equidepth_grid(df: DataFrame, rotation: Rotation, scale: AxisScale, segments: int, bins: int = 1024, source: str = "histogram") -> GridSpec:
-    """Cuts at equal counts, from an equi-width histogram per axis (interpolated) or from approximate percentiles; equal cuts fall together."""
+    """Cuts at equal counts, from an equi-width histogram per axis (interpolated) or from approximate percentiles or a quantile sketch; equal cuts fall together."""
     d = len(scale.extent)
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -69,13 +69,17 @@ def equidepth_grid(df: DataFrame, rotation: Rotation, scale: AxisScale, segments
 
     shares = np.arange(1, segments) / segments
     edges = []
-    if source == "percentile":
+    if source in ("percentile", "kll"):
         def turn(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for batch in batches:
                 yield pa.RecordBatch.from_arrays([lists(scale.apply(rotation.apply(matrix(batch.column(0), d))))], names=["vec"])
 
         turned = df.select("vec").mapInArrow(turn, "vec array<double>")
-        row = turned.agg(*[F.percentile_approx(F.col("vec")[k], shares.tolist(), 10_000).alias(f"a{k}") for k in range(d)]).first()
+        cut_of = {
+            "percentile": lambda x: F.percentile_approx(x, shares.tolist(), 10_000),
+            "kll": lambda x: F.kll_sketch_get_quantile_double(F.kll_sketch_agg_double(x, F.lit(1024)), F.array(*map(F.lit, shares.tolist()))),
+        }[source]
+        row = turned.agg(*[cut_of(F.col("vec")[k]).alias(f"a{k}") for k in range(d)]).first()
         inner = [np.array(row[k] or [], dtype=float) for k in range(d)]
     else:
         counts = np.zeros((d, bins))

@@ -2,27 +2,48 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 
 def asof_nearest(left: DataFrame, right: DataFrame, on: str, by: list[str], left_id: str, right_id: str, direction: str = "backward") -> DataFrame:
     """For each left row, the id and time of the right row with equal ``by`` nearest in ``on``: the last not after it, or (nearest) the closer of both sides.
 
     Both inputs are merged and scanned in order; among right rows at one time the largest id counts, and of two equally near the earlier.
+    The scan of one ``by`` is cut at quantiles of ``on`` over all rows, so that no task holds a frequent key whole: each slice starts with the last
+    right row of the slices before it (and, for nearest, ends with the first of those after it).  Right rows without ``on`` count nowhere; left rows without it get null.
     """
-    both = left.select(*by, on, F.col(left_id).alias("l"), F.lit(None).cast(right.schema[right_id].dataType).alias("r"), F.lit(1).alias("side")).unionByName(
-        right.select(*by, on, F.lit(None).cast(left.schema[left_id].dataType).alias("l"), F.col(right_id).alias("r"), F.lit(0).alias("side"))
+    kind = left.schema[on].dataType
+    timed = isinstance(kind, (T.TimestampType, T.TimestampNTZType, T.DateType))
+    at = F.unix_micros(F.col(on).cast("timestamp")) if timed else F.col(on).cast("double")
+    none = lambda df, c: F.lit(None).cast(df.schema[c].dataType)
+    both = left.select(*by, on, at.alias("_x"), F.col(left_id).alias("_l"), none(right, right_id).alias("_r"), F.lit(1).alias("_side")).unionByName(
+        right.where(F.col(on).isNotNull()).select(*by, on, at.alias("_x"), none(left, left_id).alias("_l"), F.col(right_id).alias("_r"), F.lit(0).alias("_side"))
     )
-    hit = F.when(F.col("side") == 0, F.struct(F.col(on).alias("t"), "r"))
-    before = Window.partitionBy(*by).orderBy(on, "side", "r").rowsBetween(Window.unboundedPreceding, 0)
-    after = Window.partitionBy(*by).orderBy(F.col(on).desc(), "side", F.col("r").asc()).rowsBetween(Window.unboundedPreceding, 0)
-    out = both.withColumn("_b", F.last(hit, ignorenulls=True).over(before))
+    slices = int(left.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    cuts = sorted(set(both.agg(F.percentile_approx("_x", [i / slices for i in range(1, slices)], 100 * slices)).first()[0] or [])) if slices > 1 else []
+    both = both.withColumn("_slice", F.size(F.filter(F.array(*map(F.lit, cuts)), lambda c: c <= F.col("_x"))) if cuts else F.lit(0))
+    hit = lambda sign: F.when(F.col("_side") == 0, F.struct((F.col("_x") * sign).alias("x"), F.col("_r").alias("r"), F.col(on).alias("t")))
+
+    own = Window.partitionBy(*by, "_slice").rowsBetween(Window.unboundedPreceding, 0)
+    order = Window.partitionBy(*by).orderBy("_slice")
+    ends = both.groupBy(*by, "_slice").agg(F.max(hit(1)).alias("_last"), F.max(hit(-1)).alias("_first"))
+    ends = ends.select(*[F.col(c).alias(f"_by{i}") for i, c in enumerate(by)], F.col("_slice").alias("_of"),
+                       F.last("_last", ignorenulls=True).over(order.rowsBetween(Window.unboundedPreceding, -1)).alias("_before"),
+                       F.first("_first", ignorenulls=True).over(order.rowsBetween(1, Window.unboundedFollowing)).alias("_after"))
+    same = reduce(lambda a, b: a & b, [F.col(c).eqNullSafe(F.col(f"_by{i}")) for i, c in enumerate(by)], F.col("_slice") == F.col("_of"))
+    out = both.join(ends, same).withColumn("_b", F.coalesce(F.last(hit(1), ignorenulls=True).over(own.orderBy("_x", "_side", "_r")), "_before"))
     if direction == "nearest":
-        out = out.withColumn("_a", F.last(hit, ignorenulls=True).over(after))
-        gap = lambda c: F.abs(F.unix_micros(F.col(on).cast("timestamp")) - F.unix_micros(F.col(c)["t"].cast("timestamp")))
-        out = out.withColumn("_b", F.when(F.col("_b").isNull() | (gap("_a") < gap("_b")), F.coalesce("_a", "_b")).otherwise(F.col("_b")))
-    return out.where("side = 1").select(*by, F.col("l").alias(left_id), F.col("_b")["r"].alias("nearest_id"), F.col("_b")["t"].alias("nearest_at"))
+        out = out.withColumn("_a", F.coalesce(F.last(hit(-1), ignorenulls=True).over(own.orderBy(F.col("_x").desc(), "_side", "_r")), "_after"))
+        closer = F.col("_b").isNull() | (-F.col("_a")["x"] - F.col("_x") < F.col("_x") - F.col("_b")["x"])
+        pick = lambda c: F.when(closer, F.coalesce(F.col("_a")[c], F.col("_b")[c])).otherwise(F.col("_b")[c])
+    else:
+        pick = lambda c: F.col("_b")[c]
+    known = lambda c: F.when(F.col("_x").isNotNull(), pick(c))
+    return out.where("_side = 1").select(*by, F.col("_l").alias(left_id), known("r").alias("nearest_id"), known("t").alias("nearest_at"))
 
 
 def interval_join(left: DataFrame, right: DataFrame, on: str, by: list[str], seconds: int, left_id: str, right_id: str) -> DataFrame:

@@ -8,6 +8,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from gridknn.functions.metric import lp_distance
+from gridknn.operators.join import knn_join
+from gridknn.plans.materialise import checkpointed
 
 
 def projection_fidelity(pairs: DataFrame, ks: list[int]) -> DataFrame:
@@ -26,20 +28,39 @@ def band_pairs(r: DataFrame, s: DataFrame, width: float, axis: int = 0) -> DataF
     return a.join(b, "bin").withColumn("gap", F.abs(F.col("x") - F.col("y"))).where(F.col("gap") <= width).select("r_id", "s_id", "gap")
 
 
-def group_knn(r: DataFrame, s: DataFrame, by: str, k: int) -> DataFrame:
-    """K nearest within equal ``by``, each group of both sides in one task: for many small groups (knn_join(within=...) splits large ones)."""
+GROUP_ROWS = 50_000
+
+
+def group_knn(r: DataFrame, s: DataFrame, by: str, k: int, group_rows: int = GROUP_ROWS) -> DataFrame:
+    """K nearest within equal ``by``, each group of both sides in one task: for many small groups.
+
+    Groups of more than ``group_rows`` rows on either side go to knn_join(within=...), which splits them.  Rows without a group have no neighbours.
+    """
 
     def run(a: pd.DataFrame, b: pd.DataFrame) -> pd.DataFrame:
         if not len(a) or not len(b):
             return pd.DataFrame({"r_id": [], "s_id": [], "dist": [], "rank": []})
         x, y, ids = np.stack(a["vec"]).astype(float), np.stack(b["vec"]).astype(float), b["id"].to_numpy()
-        dist = ((x[:, None] - y[None]) ** 2).sum(-1)
-        order = np.stack([np.lexsort((ids, d))[:k] for d in dist])
-        rows = np.repeat(np.arange(len(x)), order.shape[1])
-        return pd.DataFrame({"r_id": a["id"].to_numpy()[rows], "s_id": ids[order.ravel()], "dist": dist[rows, order.ravel()], "rank": np.tile(np.arange(1, order.shape[1] + 1), len(x))})
-
-    left, right = r.select("id", "vec", by).groupBy(by), s.select("id", "vec", by).groupBy(by)
-    return left.cogroup(right).applyInPandas(run, "r_id bigint, s_id bigint, dist double, rank int")
+        order = np.argsort(ids, kind="stable")
+        y, ids, top = y[order], ids[order], min(k, len(b))
+        step = max(1, (1 << 21) // y.size)
+        best, far = np.empty((len(x), top), np.int64), np.empty((len(x), top))
+        for i in range(0, len(x), step):
+            dist = ((x[i : i + step, None] - y[None]) ** 2).sum(-1)
+            best[i : i + step] = np.argsort(dist, axis=1, kind="stable")[:, :top]
+            far[i : i + step] = np.take_along_axis(dist, best[i : i + step], 1)
+        return pd.DataFrame({"r_id": np.repeat(a["id"].to_numpy(), top), "s_id": ids[best.ravel()], "dist": far.ravel(), "rank": np.tile(np.arange(1, top + 1), len(x))})
+
+    own = lambda df: df.select(*[F.col(c).alias(c) for c in ("id", "vec", by)])  # noqa: E731  columns of its own, so that a set can meet itself
+    r, s = (own(df).where(F.col(by).isNotNull()) for df in (r, s))
+    sizes = r.select(by, F.lit(1).alias("_r"), F.lit(0).alias("_s")).unionByName(s.select(by, F.lit(0).alias("_r"), F.lit(1).alias("_s"))).groupBy(by)
+    large = checkpointed(sizes.agg(F.sum("_r").alias("_r"), F.sum("_s").alias("_s")).where(F.greatest("_r", "_s") > group_rows).select(by))
+    some = not large.isEmpty()
+    small = [own(df.join(large, by, "left_anti")) if some else df for df in (r, s)]
+    found = small[0].groupBy(by).cogroup(small[1].groupBy(by)).applyInPandas(run, "r_id bigint, s_id bigint, dist double, rank int")
+    if not some:
+        return found
+    return found.unionByName(knn_join(*[own(df.join(large, by, "left_semi")) for df in (r, s)], k, within=[by]).select("r_id", "s_id", "dist", "rank"))
 
 
 def approx_hubness(found: DataFrame) -> DataFrame:

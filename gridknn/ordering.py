@@ -99,15 +99,21 @@ class PreparedSet:
 
     @staticmethod
     def load(spark: SparkSession, path: str) -> PreparedSet:
-        m = json.loads(spark.read.text(f"{path}/meta").first()[0])
-        mean, axes, variances, kind = m["rotation"]
-        shift, factor, extent = m["scale"]
-        grid = GridSpec(tuple(np.array(e) for e in json.loads(m["grid"]))) if m["grid"] else None
-        layout = Layout(
-            m["kind"], m["d"], Rotation(np.array(mean), np.array(axes), np.array(variances), kind), AxisScale(np.array(shift), factor, np.array(extent)),
-            m["rows_per_block"], m["sub_rows"], grid, m["box"], m["key_axes"],
-        )
-        return PreparedSet(spark.read.parquet(f"{path}/blocks"), layout, m["rows"], m["group"])
+        text = spark.read.text(f"{path}/meta").first()[0]
+        m = json.loads(text)
+        return PreparedSet(spark.read.parquet(f"{path}/blocks"), layout_from(text), m["rows"], m["group"])
+
+
+def layout_from(text: str) -> Layout:
+    """The layout of a saved set from its JSON."""
+    m = json.loads(text)
+    mean, axes, variances, kind = m["rotation"]
+    shift, factor, extent = m["scale"]
+    grid = GridSpec(tuple(np.array(e) for e in json.loads(m["grid"]))) if m["grid"] else None
+    return Layout(
+        m["kind"], m["d"], Rotation(np.array(mean), np.array(axes), np.array(variances), kind), AxisScale(np.array(shift), factor, np.array(extent)),
+        m["rows_per_block"], m["sub_rows"], grid, m["box"], m["key_axes"],
+    )
 
 
 def prepare(df: DataFrame, n: int, layout: Layout, group: list[str] | None = None) -> PreparedSet:

@@ -37,6 +37,23 @@ def from_map(col: str, vocabulary: list[str]) -> Column:
     return F.array(*[F.coalesce(F.element_at(F.col(col), k), F.lit(0.0)).cast("double") for k in vocabulary])
 
 
+def one_hot(c: str, domain: list, weight: float = 1.0) -> list[Column]:
+    """One axis for each value of a small domain: ``weight`` where the column equals it, else 0 (null and other values: all 0)."""
+    return [F.when(F.col(c) == F.lit(v), F.lit(float(weight))).otherwise(F.lit(0.0)) for v in domain]
+
+
+def from_json(c: str, fields: list[str], missing: float = 0.0) -> list[Column]:
+    """One axis for each numeric field of a column of JSON objects; null, unreadable or absent: ``missing``."""
+    row = F.from_json(F.col(c), ", ".join(f"`{f}` double" for f in fields))
+    return [F.coalesce(row[f], F.lit(float(missing))) for f in fields]
+
+
+def assemble(df: DataFrame, id_col: str, specs: list[str | list[Column]]) -> DataFrame:
+    """(id, vec) from column names (numeric, date, time, boolean) and lists of axes such as ``one_hot`` and ``from_json`` give, in this order."""
+    axes = [a for s in specs for a in ([_number(df, s)] if isinstance(s, str) else s)]
+    return df.select(F.col(id_col).cast("bigint").alias("id"), F.array(*axes).alias("vec"))
+
+
 def points(df: DataFrame, id_col: str = "id", vec: str | list[str] = "vec", on_invalid: str = "error", group: list[str] | None = None) -> tuple[DataFrame, int, int]:
     """The point set, its number of rows and of axes.  Rows with a null or non-finite vector or a null id are an error or dropped.
 

@@ -1,31 +1,34 @@
-"""The engine in SQL: distance and top-K functions, and a table function that compares each row with a small S given in the call.
-
-The survey's table function that probes a saved set by its path is missing.
-"""
+"""The engine in SQL: distance and top-K functions, and table functions that probe a small S given in the call or a saved set."""
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from gridknn.functions.metric import Metric
+from gridknn.kernel import Candidates
 
+#: Rows of R that meet the blocks of a saved set together.
+PROBE_ROWS = 4096
 
-def register(spark: SparkSession) -> None:
-    """gk_distance(a, b, p), gk_topk(id, dist, k) and gk_knn(TABLE, rows, k)."""
 
-    @F.pandas_udf("double")
-    def gk_distance(a: pd.Series, b: pd.Series, p: pd.Series) -> pd.Series:
-        m = [Metric(float(x)) for x in p]
-        return pd.Series([float(q.rooted(q.total(q.terms(np.asarray(x, float) - np.asarray(y, float))))) for q, x, y in zip(m, a, b, strict=True)])
+def register(spark: SparkSession) -> None:
+    """gk_distance(a, b, p), gk_topk(id, dist, k), gk_knn(TABLE, rows, k) and gk_knn_saved(TABLE, path, k)."""
+    gaps, total = "zip_with(a, b, (x, y) -> {})", "aggregate({}, 0D, (t, x) -> t + x)"
+    by_power = {p: total.format(gaps.format(t)) for p, t in (("1", "abs(x - y)"), ("2", "(x - y) * (x - y)"), ("p", "power(abs(x - y), p)"))}
+    spark.sql(f"""
+        CREATE OR REPLACE TEMPORARY FUNCTION gk_distance(a ARRAY<DOUBLE>, b ARRAY<DOUBLE>, p DOUBLE) RETURNS DOUBLE RETURN
+        CASE WHEN p = double('infinity') THEN coalesce(array_max({gaps.format("abs(x - y)")}), 0D)
+             WHEN p = 1 THEN {by_power["1"]} WHEN p = 2 THEN sqrt({by_power["2"]}) ELSE power({by_power["p"]}, 1 / p) END""")
 
     @F.pandas_udf("array<bigint>")
     def gk_topk(ids: pd.Series, dist: pd.Series, k: pd.Series) -> list:
         return [int(i) for _, i in sorted(zip(dist, ids, strict=True))[: int(k.iloc[0])]] if len(k) else []
 
-    spark.udf.register("gk_distance", gk_distance)
     spark.udf.register("gk_topk", gk_topk)
 
     @F.udtf(returnType="r_id bigint, s_id bigint, dist double, rank int")
@@ -38,7 +41,54 @@ def register(spark: SparkSession) -> None:
             for i, (dist, sid) in enumerate(near):
                 yield row["id"], sid, dist, i + 1
 
+    @F.udtf(returnType="r_id bigint, s_id bigint, dist double, rank int")
+    class GkKnnSaved:
+        """gk_knn_saved(TABLE(r), path, k): the K nearest of a set saved by ``PreparedSet.save`` in a folder that the workers can read, by squared Euclidean distance."""
+
+        def __init__(self):
+            self.ids, self.rows, self.args = [], [], None
+
+        def eval(self, row, path, k):
+            self.args = path, k
+            self.ids.append(row["id"])
+            self.rows.append(row["vec"])
+            if len(self.ids) == PROBE_ROWS:
+                yield from self.terminate()
+
+        def terminate(self):
+            if self.ids:
+                yield from probe_saved(np.array(self.ids), np.array(self.rows, float), *self.args)
+                self.ids, self.rows = [], []
+
     spark.udtf.register("gk_knn", GkKnn)
+    spark.udtf.register("gk_knn_saved", GkKnnSaved)
+
+
+def probe_saved(ids: np.ndarray, rows: np.ndarray, path: str, k: int) -> Iterator[tuple]:
+    """The K nearest rows of a saved set, read block by block; a block is compared only with the rows that its box may still improve."""
+    import pyarrow.dataset as ds
+    from pyarrow import fs
+
+    from gridknn.ordering import layout_from, unpack
+
+    files, base = fs.FileSystem.from_uri(path) if "://" in path else (fs.LocalFileSystem(), path.removeprefix("file:"))
+    parts = [f.path for f in files.get_file_info(fs.FileSelector(f"{base}/meta")) if f.base_name.startswith("part-")]
+    layout = layout_from("".join(files.open_input_file(f).read().decode() for f in parts))
+    best, turned, metric = Candidates(len(ids), int(k)), layout.turn(rows), Metric(2)
+    for batch in ds.dataset(f"{base}/blocks", format="parquet", filesystem=files).to_batches(columns=["lo", "hi", "ids", "vec", "starts", "sub"], batch_size=16):
+        for block in batch.to_pylist():
+            lo, hi = np.array(block["lo"]), np.array(block["hi"])
+            bound = (np.maximum(0, np.maximum(lo - turned, turned - hi)) ** 2).sum(1)
+            # Boxes are of rotated and scaled rows: a little slack for their rounding.
+            open_ = np.flatnonzero(bound <= metric.scaled(best.theta, layout.scale.factor) * (1 + 1e-9) + 1e-12)
+            found = unpack(block, layout)
+            step = max(1, (1 << 18) // max(1, len(found.ids)))
+            for i in range(0, len(open_), step):
+                p, q = (x.ravel() for x in np.meshgrid(open_[i : i + step], np.arange(len(found.ids)), indexing="ij"))
+                best.offer(p, metric.exact(rows[p], found.vec[q]), found.ids[q])
+    for i, r_id in enumerate(ids):
+        for j in np.flatnonzero(np.isfinite(best.dist[i])):
+            yield int(r_id), int(best.ids[i, j]), float(best.dist[i, j]), int(j) + 1
 
 
 def lateral_knn(r: DataFrame, s: DataFrame, k: int) -> DataFrame:

@@ -22,8 +22,8 @@ from gridknn.grid import GridSpec, box_from_ends, equidepth_grid
 from gridknn.plans.schedule import static_theta
 from gridknn.points import points
 from gridknn.rotation import fit_rotation, fit_scale, moments
-from gridknn.workloads import experiments
-from gridknn.workloads.features import CUST, EVENT_TYPES, ORD7, ORD_PART, PART, SUPP, PointSet, clustered, distance_sql, doc, emb, knn_sql, star4
+from gridknn.workloads import experiments, surroundings
+from gridknn.workloads.features import CUST, EVENT_TYPES, EVT, ORD7, ORD_PART, PART, SUPP, PointSet, clustered, distance_sql, doc, emb, knn_sql, star4
 
 Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
@@ -333,7 +333,7 @@ _QUARTERS = ", ".join(f"quantile_disc(v{i}, {q}) AS q{i}_{n}" for i in range(2)
 
 @_add("equidepth_cuts", "SELECT " + ", ".join(f"TRUE AS near{i}_{n}" for i in range(2) for n in range(3)) + f" FROM (SELECT {_QUARTERS} FROM ({PART.sql()}))")
 def _cuts(spark, sf_dir):
-    """Whether the cuts of the equi-depth grid, from its histograms and from its percentiles, part the rows in quarters (a fortieth of the rows, ties apart)."""
+    """Whether the cuts of the equi-depth grid, from its histograms, percentiles and quantile sketch, part the rows in quarters (a fortieth of the rows, ties apart)."""
     pts, n, d = points(PART.frame(spark, sf_dir))
     still = fit_rotation(pts, d, "none")
     scale = fit_scale(pts, still, d)
@@ -341,7 +341,7 @@ def _cuts(spark, sf_dir):
     for i in range(d):
         for c in range(3):
             shares = []
-            for source in ("histogram", "percentile"):
+            for source in ("histogram", "percentile", "kll"):
                 cut = equidepth_grid(pts, still, scale, 4, source=source).edges[i][1 + c] / scale.factor + scale.shift[i]
                 below, at = pts.agg(F.sum((F.col("vec")[i] < cut - 1e-6).cast("int")), F.sum((F.abs(F.col("vec")[i] - cut) <= scale.extent[i] / scale.factor / 1024).cast("int"))).first()
                 shares.append(below / n - 0.025 <= (c + 1) / 4 <= (below + at) / n + 0.025)
@@ -407,6 +407,9 @@ def _fidelity(spark, sf_dir):
     return projection_fidelity(pairs, [2, 4, 8])
 
 
+_join("selfknn_evt", EVT, EVT, 5)
+QUERIES |= surroundings.QUERIES
+ORACLES |= surroundings.ORACLES
 QUERIES["selectivity_report"] = experiments.selectivity_report
 QUERIES["work_ablation"] = experiments.work_ablation
 QUERIES |= {name: experiments.sure(f) for name, f in experiments.WORKLOADS.items()}

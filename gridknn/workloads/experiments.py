@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import uuid
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -221,24 +222,27 @@ def _folder(spark: SparkSession) -> str:
     return f"{shared_folder(spark)}/stream-{uuid.uuid4().hex}"
 
 
-def replay_window_features(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The events read as a stream into daily features per user, complete at the end of the input."""
+def replay_events(spark: SparkSession, sf_dir: str, transform, copies: int = 1) -> DataFrame:
+    """``transform`` of the events read as a stream, its rows appended to files; a row far in the future lets the watermark pass every event."""
+    place, events = _folder(spark), spark.read.parquet(f"{sf_dir}/events.parquet").withColumn("ts", F.col("ts").cast("timestamp"))
+    end = events.agg(*[(F.max("ts") + F.expr("INTERVAL 30 DAYS") if c == "ts" else F.lit(None).cast(t)).alias(c) for c, t in events.dtypes])
+    reduce(DataFrame.unionByName, [events] * copies + [end]).write.parquet(f"{place}/in")
+    out = transform(spark.readStream.schema(events.schema).parquet(f"{place}/in"))
+    query = out.writeStream.format("parquet").option("path", f"{place}/out").outputMode("append").option("checkpointLocation", f"{place}/state").trigger(availableNow=True).start()
+    query.awaitTermination()
+    return spark.read.schema(out.schema).parquet(f"{place}/out")
+
+
+def replay_window_features(spark: SparkSession, sf_dir: str, **windows) -> DataFrame:
+    """The events read as a stream into features per user and window."""
     from gridknn.streaming import window_features
 
-    place, events = _folder(spark), spark.read.parquet(f"{sf_dir}/events.parquet")
-    events.write.parquet(f"{place}/in")
-    stream = spark.readStream.schema(events.schema).parquet(f"{place}/in").withColumn("ts", F.col("ts").cast("timestamp"))
-    name = f"features_{uuid.uuid4().hex}"
-    query = window_features(stream, "1 day").writeStream.format("memory").queryName(name).outputMode("complete").option("checkpointLocation", f"{place}/state").trigger(availableNow=True).start()
-    query.awaitTermination()
-    kept = spark.table(name)
+    kept = replay_events(spark, sf_dir, lambda stream: window_features(stream, **windows)).where("user_id IS NOT NULL")
     return kept.select("user_id", F.col("start").cast("timestamp_ntz").alias("start"), *[F.col("vec")[i].cast("bigint").alias(n) for i, n in enumerate(("n0", "n1", "n2", "n3", "n4", "cents"))])
 
 
 def replay_stream_knn(spark: SparkSession, sf_dir: str, r: PointSet, s: PointSet, k: int) -> DataFrame:
     """R read as a stream of files against a prepared S."""
-    import math
-
     from gridknn.functions.metric import Metric
     from gridknn.operators.join import prepare_pair
     from gridknn.points import points
@@ -249,7 +253,6 @@ def replay_stream_knn(spark: SparkSession, sf_dir: str, r: PointSet, s: PointSet
     arriving.repartition(3).write.parquet(f"{place}/in")
     ps, n, d = points(s.frame(spark, sf_dir))
     prepared, _ = prepare_pair(ps, ps, n, n, d, Metric(2), "grid", None, True, [], RunReport())
-    assert not math.isnan(n)
     stream = spark.readStream.schema(arriving.schema).option("maxFilesPerTrigger", 2).parquet(f"{place}/in")
     stream_knn(stream, prepared, k, f"{place}/out", f"{place}/state").awaitTermination()
     return spark.read.parquet(f"{place}/out").drop("batch")
