@@ -4,7 +4,7 @@ A document is the multiset of its paragraphs (runs between line feeds).  Every p
 the document's fingerprint is the sum of these vectors, entry by entry, modulo a power of two:
 
 * four dense entries modulo 2**60, cut from the paragraph's SHA-256: they decide equality;
-* ``LANES`` sparse entries modulo 2**16: each clause of the paragraph adds +1 or -1 to one entry that its MD5 names.
+* ``LANES`` sparse entries modulo 2**16: each clause of the paragraph (long ones cut further) adds +1 or -1 to one entry that its MD5 names.
   The inner product of two such sums estimates the inner product of the clause multisets, so their cosine is the likeness.
 
 Sums commute, so paragraphs may come in any order, and a paragraph is inserted or deleted by adding or subtracting its vector
@@ -27,6 +27,11 @@ DENSE, DENSE_MOD = 4, 1 << 60
 LANES, LANE_MOD = 128, 1 << 16
 #: Where a paragraph is cut into clauses: after punctuation and blanks (not line feeds, so that a paragraph's clauses are its own).
 CLAUSE_END = r"[.!?,;:|][ \t\r]+"
+#: Clauses of more characters are cut further: before words that start with one of these, so that the cuts come back into step after a
+#: change, and after 12 words (a word: up to 32 characters), so that units stay short in any script.
+LONG_CLAUSE = 120
+INNER_CUT = r"[ \t\r]+([aouAOU0-9])"
+UNIT = r"(?:[^ \t\r]{1,32}[ \t\r]*){1,12}"
 
 
 def _let(value: Column, body) -> Column:
@@ -49,6 +54,11 @@ def dense_vector(text: Column) -> Column:
     return _let(digests, lambda d: F.array(*[_sum_mod(F.transform(d, _entry(i)), DENSE_MOD) for i in range(DENSE)]))
 
 
+def _units(clause: Column) -> Column:
+    """The units of a long clause; a clause holds no line feed, so one can mark the cuts."""
+    return F.flatten(F.transform(F.split(F.regexp_replace(clause, INNER_CUT, "\n$1"), "\n"), lambda u: F.regexp_extract_all(u, F.lit(UNIT), F.lit(0))))
+
+
 def lane_vector(text: Column) -> Column:
     """``LANES`` signed sums over the clauses, reduced to 0 .. 2**16 - 1, as array<bigint>.
 
@@ -56,6 +66,7 @@ def lane_vector(text: Column) -> Column:
     string, in which each byte value is then counted by what its removal shortens.
     """
     clauses = F.filter(F.split(text, CLAUSE_END + "|\n"), lambda c: F.trim(c) != "")
+    clauses = F.flatten(F.transform(clauses, lambda c: F.when(F.length(c) > LONG_CLAUSE, _units(c)).otherwise(F.array(c))))
     marks = F.concat(F.array_join(F.transform(clauses, lambda c: F.substring(F.md5(c), 1, 2)), " "), F.lit(" "))
     signs = F.array(*[F.struct(F.lit(f"{2 * j:02x} ").alias("plus"), F.lit(f"{2 * j + 1:02x} ").alias("minus")) for j in range(LANES)])
     left = lambda m, mark: F.length(F.replace(m, mark, F.lit("")))
