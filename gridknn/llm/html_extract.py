@@ -7,7 +7,7 @@ thresholds, stay undecided.  In the second pass these inherit the label of their
 nearest on both sides are good, or if the only ones in reach or the nearer one is.
 
 Inside an article or main element the prior is reversed: a block there needs a reason to go, none to stay, so prose without
-stop words is kept.
+stop words is kept.  A block there that is mostly links is undecided: it stays only between good blocks.
 
 Edge cases: a null or empty page gives an empty text; unclosed and stray tags, comments and a page that ends inside a tag are
 read as browsers do; repeated rows give equal texts; other columns are carried through untouched.
@@ -167,10 +167,12 @@ def blocks(page: str) -> list[Block]:
 
 
 def first_pass(b: Block) -> str:
-    """good, bad, or undecided: near (leaning good) and short."""
-    if b.out or b.linked > LINK_HIGH and len(b.text) > 20:
+    """good, bad, or undecided: near (leaning good), short, and linked (in an article, mostly links)."""
+    if b.out or b.linked > LINK_HIGH and len(b.text) > 20 and not b.within:
         return "bad"
     if b.within:
+        if b.linked > LINK_HIGH and len(b.text) > 20:
+            return "linked"
         return "good" if len(b.text) >= LENGTH_LOW else "short"
     if b.text.startswith(("©", "&copy")):
         return "bad"
@@ -207,7 +209,9 @@ def second_pass(found: list[Block]) -> None:
         if decided[i]:
             continue
         (left, far_left), (right, far_right) = before[i], after[i]
-        if b.within:
+        if b.label == "linked":
+            inherit[i] = "good" if left == right == "good" else "bad"
+        elif b.within:
             inherit[i] = "good" if "good" in (left, right) or not (left or right) else "bad"
         elif left == right:
             inherit[i] = left or ("good" if b.label == "near" else "bad")

@@ -231,6 +231,16 @@ def test_main_text():
         assert isinstance(html_extract.main_text(odd), str)
 
 
+def test_long_clauses_are_cut(spark):
+    words = [f"{'bcdfghaou'[i * 7 % 9]}{i * 7919 % 997}x#" for i in range(240)]
+    text, changed, other = " ".join(words), " ".join([*words[:100], "new", *words[101:]]), " ".join(f"z{i}y" for i in range(240))
+    row = spark.createDataFrame([(text, changed, other)], "a string, b string, c string").select(
+        fingerprint.likeness(fingerprint.fingerprint(F.col("a")), fingerprint.fingerprint(F.col("b"))).alias("near"),
+        fingerprint.likeness(fingerprint.fingerprint(F.col("a")), fingerprint.fingerprint(F.col("c"))).alias("far"),
+    ).first()
+    assert row.near > 0.8 and row.far < 0.4
+
+
 def test_pages_as_they_are_written():
     long = "The river is wide and the people of the town walk along it on most of the days of the year. " * 3
     text = html_extract.main_text
@@ -241,6 +251,9 @@ def test_pages_as_they_are_written():
     assert text(f"<body><p data-x=\"a > b\" title = 'c > d'>{long}<svg><title>T</title><path d='M0' /><g /></svg><p>{long}") == f"{long.strip()}\n{long.strip()}"
     assert text(f"<div class='content-sidebar-wrap'><main><p>{long}</main></div>") == long.strip() == text(f"<div class='site has-sidebar'><article><p>{long}</article></div>")
     assert text(f"<aside><article><p>{long}</article></aside>") == ""
+    source = "<p><a href=x>One of the works that the text names, with a long title</a>"
+    lines = lambda *parts: len(text(f"<article>{''.join(parts)}</article>").split("\n"))
+    assert lines(f"<p>{long}", source, f"<p>{long}") == 3 and lines(f"<p>{long}", source, source) == 1 == lines(source, f"<p>{long}")
     import time
 
     seconds = []
