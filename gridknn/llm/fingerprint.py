@@ -30,7 +30,7 @@ CLAUSE_END = r"[.!?,;:|][ \t\r]+"
 #: Clauses of more characters are cut further: before words that start with one of these, so that the cuts come back into step after a
 #: change, and after 12 words (a word: up to 32 characters), so that units stay short in any script.
 LONG_CLAUSE = 120
-INNER_CUT = r"[ \t\r]+([aouAOU0-9])"
+INNER_CUT = r"[ \t\r]([aouAOU0-9])"
 UNIT = r"(?:[^ \t\r]{1,32}[ \t\r]*){1,12}"
 
 

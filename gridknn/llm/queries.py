@@ -121,7 +121,7 @@ SELECT doc_id, size, source_size, target, copies * size AS taken, copies FROM co
 def _vector_sql(text: str, by: str) -> str:
     """Dense and lane vectors of a text column, as DuckDB lists."""
     clauses = f"[c for c in regexp_split_to_array({text}, '[.!?,;:|][ \\t\\r]+|\\n') if trim(c, ' ') <> '']"
-    units = r"flatten([regexp_extract_all(u, '(?:[^ \t\r]{1,32}[ \t\r]*){1,12}') for u in string_split(regexp_replace(c, '[ \t\r]+([aouAOU0-9])', chr(10) || '\1', 'g'), chr(10))])"
+    units = r"flatten([regexp_extract_all(u, '(?:[^ \t\r]{1,32}[ \t\r]*){1,12}') for u in string_split(regexp_replace(c, '[ \t\r]([aouAOU0-9])', chr(10) || '\1', 'g'), chr(10))])"
     marks = f"array_to_string([substr(md5(u), 1, 2) for u in flatten([CASE WHEN length(c) > 120 THEN {units} ELSE [c] END for c in {clauses}])], ' ') || ' '"
     return rf"""
   SELECT {by}, [list_reduce(list_prepend(0::HUGEINT, [('0x' || substr(sha256(p), 1 + 15 * i, 15))::HUGEINT for p in string_split({text}, chr(10)) if trim(p, ' ') <> '']),
