@@ -72,3 +72,31 @@ def test_far_blocks_are_not_read(spark):
     near = rows(knn_join(frame(spark, x), frame(spark, x), 1, config=SMALL.but(segments=64), report=report))
     assert [(a, b) for a, b, _, _ in near] == [(i, i) for i in range(2000)]
     assert report.counts["n_rows_sent"] < 10 * 2000
+
+
+def test_cells_of_the_sql_grid_follow_the_size_of_s(data):
+    r, s, dr, ds = data
+    assert join.sql_side(1000, 10, 2) == 8 and join.sql_side(60_000, 10, 2) == 39 and join.sql_side(10**9, 1, 2) == 64
+    assert rows(knn_join(dr, ds, 1, method="grid_sql")) == brute(r, s, 1)
+
+
+def test_the_cost_table_reads_its_points_from_tables(spark, tmp_path):
+    import duckdb
+
+    from gridknn.workloads import catalog
+
+    con = duckdb.connect()
+    for i, (_, _, _, table, column) in enumerate(catalog._COST_CASES):
+        spark.range(600 + 100 * i).selectExpr(f"IF(id % 100 = 0, NULL, CAST(id AS DOUBLE)) AS {column}").write.parquet(str(tmp_path / f"{table}.parquet"))
+        con.execute(f"CREATE VIEW {table} AS SELECT * FROM '{tmp_path}/{table}.parquet/*.parquet'")
+    got = catalog.queries()["cost_model_table"](spark, str(tmp_path)).collect()
+    assert [x.points for x in got] == [594 + 99 * i for i in range(5)]
+    assert sorted(map(tuple, got)) == sorted(con.execute(catalog.oracles()["cost_model_table"]).fetchall())
+
+
+def test_sql_methods_rank_only_what_can_be_near(data):
+    r, s, dr, ds = data
+    plan = knn_join(dr, ds, 2, method="brute")._jdf.queryExecution().analyzed().toString()
+    assert "cap" in plan and "zip_with" not in plan.lower()
+    for method in ("brute", "grid_sql"):
+        assert [x[:2] for x in rows(knn_join(dr, dr, 3, method=method, exclude_self=True))] == [x[:2] for x in brute(r, r, 3, exclude=True, first=0)]
