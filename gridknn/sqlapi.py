@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 
 from gridknn.functions.metric import Metric
 from gridknn.kernel import Candidates
+from gridknn.plans.materialise import checkpointed
 
 #: Rows of R that meet the blocks of a saved set together.
 PROBE_ROWS = 4096
@@ -69,33 +70,71 @@ def probe_saved(ids: np.ndarray, rows: np.ndarray, path: str, k: int) -> Iterato
     import pyarrow.dataset as ds
     from pyarrow import fs
 
+    from gridknn.kernel import offer_nearest, sums
     from gridknn.ordering import layout_from, unpack
 
     files, base = fs.FileSystem.from_uri(path) if "://" in path else (fs.LocalFileSystem(), path.removeprefix("file:"))
     parts = [f.path for f in files.get_file_info(fs.FileSelector(f"{base}/meta")) if f.base_name.startswith("part-")]
     layout = layout_from("".join(files.open_input_file(f).read().decode() for f in parts))
     best, turned, metric = Candidates(len(ids), int(k)), layout.turn(rows), Metric(2)
-    for batch in ds.dataset(f"{base}/blocks", format="parquet", filesystem=files).to_batches(columns=["lo", "hi", "ids", "vec", "starts", "sub"], batch_size=16):
-        for block in batch.to_pylist():
-            lo, hi = np.array(block["lo"]), np.array(block["hi"])
-            bound = (np.maximum(0, np.maximum(lo - turned, turned - hi)) ** 2).sum(1)
-            # Boxes are of rotated and scaled rows: a little slack for their rounding.
-            open_ = np.flatnonzero(bound <= metric.scaled(best.theta, layout.scale.factor) * (1 + 1e-9) + 1e-12)
-            found = unpack(block, layout)
-            step = max(1, (1 << 18) // max(1, len(found.ids)))
-            for i in range(0, len(open_), step):
-                p, q = (x.ravel() for x in np.meshgrid(open_[i : i + step], np.arange(len(found.ids)), indexing="ij"))
-                best.offer(p, metric.exact(rows[p], found.vec[q]), found.ids[q])
+    blocks = ds.dataset(f"{base}/blocks", format="parquet", filesystem=files)
+    body = ["ids", "vec", "starts", "sub"]
+    boxes = lambda batch: zip(*(batch.column(c).to_pylist() for c in ("lo", "hi")), strict=True)
+
+    def bound(lo: list, hi: list) -> np.ndarray:
+        return (np.maximum(0, np.maximum(np.array(lo) - turned, turned - np.array(hi))) ** 2).sum(1)
+
+    # Boxes first: each row's nearest block, which it meets before all others, so that its pruning distance is small from then on.
+    nearest, place, n = np.full(len(ids), np.inf), np.full(len(ids), -1), 0
+    for batch in blocks.to_batches(columns=["lo", "hi"]):
+        for lo, hi in boxes(batch):
+            here = bound(lo, hi)
+            closer = here < nearest
+            nearest[closer], place[closer] = here[closer], n
+            n += 1
+    for own in (True, False):
+        n = 0
+        for batch in blocks.to_batches(columns=["lo", "hi", *body], batch_size=16):
+            for x, (lo, hi) in enumerate(boxes(batch)):
+                if own:
+                    open_ = np.flatnonzero(place == n)
+                else:
+                    # Boxes are of rotated and scaled rows: a little slack for their rounding.
+                    open_ = np.flatnonzero((place != n) & (bound(lo, hi) <= metric.scaled(best.theta, layout.scale.factor) * (1 + 1e-9) + 1e-12))
+                n += 1
+                if not len(open_):
+                    continue
+                found = unpack({c: batch.column(c)[x].as_py() for c in body}, layout)
+                step = max(1, (1 << 18) // max(1, len(found.ids)))
+                for i in range(0, len(open_), step):
+                    p = open_[i : i + step]
+                    offer_nearest(sums(rows[p], found.vec, 0, rows.shape[1], metric), p, found.ids, best)
     for i, r_id in enumerate(ids):
         for j in np.flatnonzero(np.isfinite(best.dist[i])):
             yield int(r_id), int(best.ids[i, j]), float(best.dist[i, j]), int(j) + 1
 
 
 def lateral_knn(r: DataFrame, s: DataFrame, k: int) -> DataFrame:
-    """The same join as a correlated lateral subquery: a second, independent statement of the result."""
+    """The same join as a correlated lateral subquery: a second, independent statement of the result.
+
+    ``cap`` is a distance within which K rows of S lie for certain, so that few pairs are ranked; short vectors' squares are written out and compiled.
+    """
+    from gridknn.operators.join import SQL_CAP_K, capped
+
     spark = r.sparkSession
-    r.createOrReplaceTempView("gk_r")
+    n_s, d = s.agg(F.count(F.lit(1)), F.max(F.size("vec"))).first()
+    # Where a distance can be null or not a number, or is of vectors of unequal lengths, no cap holds.
+    bad = f"id IS NULL OR vec IS NULL OR size(vec) <> {int(d or 0)} OR exists(vec, x -> x IS NULL OR isnan(x) OR abs(x) = double('infinity'))"
+    use = k <= SQL_CAP_K and 0 < (d or 0) <= 32 and s.where(bad).isEmpty() and r.where(bad).isEmpty()
+    left = r.select("id", "vec")
+    if use:
+        left = checkpointed(capped(left.withColumnRenamed("vec", "r_vec"), s, n_s, k, 2).withColumnRenamed("r_vec", "vec"))
+        dist = " + ".join(["0D", *(f"(r.vec[{i}] - s.vec[{i}]) * (r.vec[{i}] - s.vec[{i}])" for i in range(d))])
+    else:
+        dist = "aggregate(zip_with(r.vec, s.vec, (x, y) -> (x - y) * (x - y)), 0D, (a, t) -> a + t)"
+    left.createOrReplaceTempView("gk_r")
     s.createOrReplaceTempView("gk_s")
+    where = f"WHERE {dist} <= r.cap" if use else ""
     return spark.sql(f"""
         SELECT r.id AS r_id, n.s_id, n.dist FROM gk_r r, LATERAL (
-          SELECT s.id AS s_id, aggregate(zip_with(r.vec, s.vec, (x, y) -> (x - y) * (x - y)), 0D, (a, t) -> a + t) AS dist FROM gk_s s ORDER BY dist, s_id LIMIT {int(k)}) n""")
+          SELECT s.id AS s_id, {dist} AS dist FROM gk_s s {where} ORDER BY dist, s_id LIMIT {int(k)}) n""")

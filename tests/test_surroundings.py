@@ -69,3 +69,39 @@ def test_stream_windows_leave_no_row_out(spark, tmp_path):
     events.write.parquet(str(tmp_path / "events.parquet"))
     got = replay_window_features(spark, str(tmp_path), length="1 day").collect()
     assert len(got) == 15 and sum(r.n1 + r.n3 for r in got) == 60 and sum(r.cents for r in got) == 6000
+
+
+def test_saved_set_rows_meet_their_nearest_block_first(spark, tmp_path, monkeypatch):
+    from gridknn import kernel, sqlapi
+    from gridknn.config import GridConfig
+    from gridknn.functions.metric import Metric
+    from gridknn.operators.join import prepare_pair
+    from gridknn.points import points
+    from gridknn.report import RunReport
+
+    rng = np.random.default_rng(3)
+    vec = np.floor(rng.random((3000, 2)) * 5000)
+    df = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(vec)], "id bigint, vec array<double>")
+    ps, n, d = points(df)
+    prepared, _ = prepare_pair(ps, ps, n, n, d, Metric(2), "grid", GridConfig(rows_per_block=50), True, [], RunReport())
+    prepared.save(str(tmp_path / "s"))
+    met, sums = [], kernel.sums
+    monkeypatch.setattr(kernel, "sums", lambda p, q, *rest: met.append(len(p) * len(q)) or sums(p, q, *rest))
+    got = [(a, b, r) for a, b, _, r in sqlapi.probe_saved(np.arange(3000), vec, str(tmp_path / "s"), 4)]
+    dist = ((vec[:, None] - vec[None]) ** 2).sum(2)
+    assert got == [(i, j, r + 1) for i in range(3000) for r, j in enumerate(np.lexsort((np.arange(3000), dist[i]))[:4].tolist())]
+    assert 0 < sum(met) < 3000 * 3000 / 6
+
+
+def test_lateral_join_ranks_only_what_can_be_near(spark):
+    from gridknn.sqlapi import lateral_knn
+
+    r, s = ([(i, [float(i * a % 101), float(i * b % 97)]) for i in range(n)] for a, b, n in ((7, 11, 80), (13, 5, 300)))
+    kinds = "id bigint, vec array<double>"
+    found = lateral_knn(spark.createDataFrame(r, kinds), spark.createDataFrame(s, kinds), 3)
+    near = lambda v: sorted((sum((x - y) ** 2 for x, y in zip(v, w, strict=True)), j) for j, w in s)[:3]
+    assert sorted((x.r_id, x.dist, x.s_id) for x in found.collect()) == sorted((i, d, j) for i, v in r for d, j in near(v))
+    assert "cap" in found._jdf.queryExecution().optimizedPlan().toString()
+    # Without a vector there is no distance, and no cap either; all rows of R have their K.
+    odd = lateral_knn(spark.createDataFrame(r, kinds), spark.createDataFrame([*s, (999, None)], kinds), 3)
+    assert odd.count() == 240
