@@ -100,3 +100,21 @@ def test_sql_methods_rank_only_what_can_be_near(data):
     assert "cap" in plan and "zip_with" not in plan.lower()
     for method in ("brute", "grid_sql"):
         assert [x[:2] for x in rows(knn_join(dr, dr, 3, method=method, exclude_self=True))] == [x[:2] for x in brute(r, r, 3, exclude=True, first=0)]
+
+
+def test_stored_points_are_compressed_and_go_with_their_checkpoint(spark):
+    from pyspark.sql import functions as F
+
+    from gridknn.plans.materialise import stored
+
+    df = spark.range(20000).select("id", F.transform(F.sequence(F.lit(0), F.lit(9)), lambda x: (F.col("id") % 50 + x).cast("double")).alias("vec"))
+    size = lambda x: sum(p.stat().st_size for p in Path(folder_of(x).removeprefix("file:")).rglob("*") if p.is_file())
+    with released():
+        kept = stored(df)
+        assert sorted(tuple(r) for r in kept.collect()) == sorted(tuple(r) for r in df.collect()) and kept.dtypes == df.dtypes
+        from gridknn.plans import materialise
+
+        folders = [path.removeprefix("file:") for _, path in materialise._HELD[-1]]
+        stored_size = sum(p.stat().st_size for f in folders for p in Path(f).rglob("*") if p.is_file())
+        assert stored_size * 4 < size(checkpointed(df))
+    assert not any(Path(f).exists() for f in folders)
