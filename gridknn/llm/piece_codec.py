@@ -28,8 +28,8 @@ from gridknn.llm.common import tidy
 MARK = "▁"
 NEVER = np.int32(2**31 - 1)
 CACHE_ENTRIES = 250_000
-#: Code points that are encoded at once; only bounds memory.
-SLICE_CHARS = 4_000_000
+#: Code points that are encoded at once; only bounds memory (words and arrays take some hundred bytes for each).
+SLICE_CHARS = 500_000
 
 
 class PieceCodec:

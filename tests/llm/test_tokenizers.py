@@ -61,3 +61,12 @@ def test_decoding_any_ids():
     for _ in range(500):
         ids = [rng.choice([rng.randrange(32000), rng.randrange(3, 259), 259, 29871, 1, 2]) for _ in range(rng.randrange(12))]
         assert codec.decode(np.array(ids, dtype=np.int32)) == lib.decode(ids), ids
+
+
+def test_piece_codec_encodes_few_characters_at_once():
+    from gridknn.llm import piece_codec
+
+    texts = [f"{i} " * 20_000 for i in range(40)]
+    parts = [*piece_codec._slices(texts)]
+    assert [i for a, b in parts for i in range(a, b)] == [*range(40)]
+    assert max(sum(len(t) for t in texts[a:b]) for a, b in parts) <= 1 << 19
