@@ -419,3 +419,13 @@ def test_components_of_paths_stars_and_loops(spark, monkeypatch):
     for size in (50, 500_000):
         monkeypatch.setattr(graph, "TASK_EDGES", size)
         assert {r.node: r.component for r in graph.connected_components(df).collect()} == {n: min(c) for n, c in want.items()}
+
+
+def test_alignment_leaves_gaps_that_share_nothing(monkeypatch):
+    from gridknn.llm import line_dedup
+
+    tried, patience = [], line_dedup.patience
+    monkeypatch.setattr(line_dedup, "patience", lambda own, other: tried.append((own, other)) or patience(own, other))
+    own, other = [1, 2, 3, 10, 11, 12, 4, 5], [6, 7, 10, 11, 12, 8, 9]
+    assert line_dedup.align(own, other) == [(3, 2), (4, 3), (5, 4)]
+    assert tried == [(own, other)]
