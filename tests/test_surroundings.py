@@ -105,3 +105,14 @@ def test_lateral_join_ranks_only_what_can_be_near(spark):
     # Without a vector there is no distance, and no cap either; all rows of R have their K.
     odd = lateral_knn(spark.createDataFrame(r, kinds), spark.createDataFrame([*s, (999, None)], kinds), 3)
     assert odd.count() == 240
+
+
+def test_letters_are_counted_as_their_expressions_say(spark, tmp_path):
+    from gridknn.workloads.features import PointSet, doc
+
+    texts = ["", None, "The tenth EEL, ThThat", "ÄÖ İstanbul ΣΑΣ ß sesese", "eee\u0000tt\U0001f600Er", "İİ th"]
+    spark.createDataFrame([*enumerate(texts)], "doc_id int, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    for d in (16, 64):
+        rows = doc(d).frame(spark, str(tmp_path))
+        assert sorted(rows.collect()) == sorted(PointSet.frame(doc(d), spark, str(tmp_path)).collect())
+        assert "replace" not in rows._jdf.queryExecution().toString()
