@@ -58,3 +58,18 @@ def test_empty_tables(spark, tmp_path):
     empty.write.parquet(str(tmp_path / "documents.parquet"))
     spark.createDataFrame([], "doc_id bigint, quality int, toxic int").write.parquet(str(tmp_path / "labels.parquet"))
     assert corpus_pipeline.run(spark, str(tmp_path)).count() == 0
+
+
+def test_line_ends_fall_at_one_look_ahead():
+    """The pattern that finds lines' ends skips most white space early and finds what trying every alternative finds."""
+    import random
+    import re
+
+    from gridknn.llm.line_dedup import END
+
+    plain = re.compile(r"\s(?:(?<=[\n])\s*|(?<=[.!?]\s)\s*|\s*\n\s*|\s*(?=[A-ZÀ-ÖØ-Þ]))")
+    rnd = random.Random(5)
+    for _ in range(2000):
+        text = "".join(rnd.choice("aB.! \n\t À?9\r é") for _ in range(60))
+        assert [m.span() for m in END.finditer(text)] == [m.span() for m in plain.finditer(text)]
+    assert END.pattern.count(r"(?=[\sA-Z") == 1
