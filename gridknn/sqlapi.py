@@ -108,7 +108,7 @@ def probe_saved(ids: np.ndarray, rows: np.ndarray, path: str, k: int) -> Iterato
                 step = max(1, (1 << 18) // max(1, len(found.ids)))
                 for i in range(0, len(open_), step):
                     p = open_[i : i + step]
-                    offer_nearest(sums(rows[p], found.vec, 0, rows.shape[1], metric), p, found.ids, best)
+                    offer_nearest(sums(rows[p], found.vec, 0, rows.shape[1], metric), p, found, np.arange(len(found.ids)), best)
     for i, r_id in enumerate(ids):
         for j in np.flatnonzero(np.isfinite(best.dist[i])):
             yield int(r_id), int(best.ids[i, j]), float(best.dist[i, j]), int(j) + 1

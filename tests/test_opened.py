@@ -118,3 +118,46 @@ def test_stored_points_are_compressed_and_go_with_their_checkpoint(spark):
         stored_size = sum(p.stat().st_size for f in folders for p in Path(f).rglob("*") if p.is_file())
         assert stored_size * 4 < size(checkpointed(df))
     assert not any(Path(f).exists() for f in folders)
+
+
+@pytest.fixture(scope="module")
+def copied(spark):
+    """Few different points, each many times and in different blocks."""
+    rng = np.random.default_rng(3)
+    kinds = np.floor(clustered(12, 4, 5, False))
+    r, s = kinds[rng.integers(0, 12, 260)], kinds[rng.integers(2, 12, 230)]
+    s[::29] += 1
+    return r, s, frame(spark, r).cache(), frame(spark, s, 1000).cache()
+
+
+@pytest.mark.parametrize(("k", "lazy"), [(3, False), (300, True)])
+def test_equal_rows_meet_once_and_all_their_ids_return(copied, k, lazy, monkeypatch):
+    r, s, dr, ds = copied
+    if lazy:
+        monkeypatch.setattr(join, "STATE_BYTES", 0)
+        monkeypatch.setattr(join, "EMIT_ROWS", 50)
+    report = RunReport()
+    found = rows(knn_join(dr, ds, k, config=SMALL.but(rule2=False, rule1=False), report=report))
+    assert found == brute(r, s, k)
+    # Both sides fall to a few points a block, so that less than a tenth of the pairs is computed.
+    rows_of = len(r) * len(s)
+    assert report.counts["n_dist"] * 10 < rows_of
+    assert rows(knn_join(dr, ds, k, metric=1)) == brute(r, s, k, 1)
+    assert rows(knn_join(dr, dr, k, exclude_self=True)) == brute(r, r, k, exclude=True, first=0)
+
+
+def test_copies_become_one_row_in_its_box():
+    from gridknn.kernel import Block, distinct, mbr_boxes, merged, sub_blocks
+
+    x = np.floor(np.random.default_rng(1).random((7, 3)) * 9)[np.arange(70) % 7]
+    starts = sub_blocks(70, 5)
+    plain = Block(np.arange(70)[::-1].copy(), x, x / 9, starts, *mbr_boxes(x / 9, starts))
+    one = distinct(plain, 4)
+    assert (one.vec == x[:7]).all() and (np.diff(one.first) == 4).all() and one.ids[:4].tolist() == [6, 13, 20, 27]
+    for a, b, lo, hi in zip(one.starts, one.starts[1:], one.lo, one.hi, strict=False):
+        assert b > a and (one.rot[a:b] >= lo).all() and (one.rot[a:b] <= hi).all()
+    assert one.starts[-1] == 7 and len(distinct(plain).ids) == 70
+    few = Block(np.arange(9), x[:9], x[:9], sub_blocks(9, 5), *mbr_boxes(x[:9], sub_blocks(9, 5)))
+    assert distinct(few) is few
+    both = merged([few, one])
+    assert both.first.tolist() == [*range(9), *range(9, 38, 4)] and len(both.vec) == 16
