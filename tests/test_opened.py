@@ -102,6 +102,26 @@ def test_sql_methods_rank_only_what_can_be_near(data):
         assert [x[:2] for x in rows(knn_join(dr, dr, 3, method=method, exclude_self=True))] == [x[:2] for x in brute(r, r, 3, exclude=True, first=0)]
 
 
+def test_brute_ranks_few_pairs_a_row(spark, monkeypatch):
+    """Caps from growing shares of S leave some 16 K pairs a row to rank; every pair is compared, and ties stay."""
+    rng = np.random.default_rng(11)
+    x = rng.integers(0, 3000, (4000, 2)).astype(float)
+    x[100:200] = x[300:400]
+    s = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "id long, vec array<double>")
+    met, ranked = [], join.ranked
+    monkeypatch.setattr(join, "ranked", lambda pairs, *rest: met.append(pairs.count()) or ranked(pairs, *rest))
+    for exclude in (False, True):
+        got = {(a.r_id, a.rank): (a.s_id, a.dist) for a in knn_join(s.limit(300), s, 2, method="brute", exclude_self=exclude).collect()}
+        assert len(got) == 600
+        for r, _ in list(got)[::25]:
+            dist = ((x - x[r]) ** 2).sum(1)
+            if exclude:
+                dist[r] = np.inf
+            want = np.lexsort((np.arange(len(x)), dist))[:2]
+            assert [got[r, 1], got[r, 2]] == [(j, dist[j]) for j in want]
+    assert max(met) < 40 * 300
+
+
 def test_stored_points_are_compressed_and_go_with_their_checkpoint(spark):
     from pyspark.sql import functions as F
 
